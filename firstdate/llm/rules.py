@@ -26,6 +26,8 @@ BUCKETS = 1 << 14
 SMOOTHING = 0.5
 #: Documents whose mean log ratio is below this are dropped.
 THRESHOLD = -0.12
+#: Least words of a document that is trusted by rule.
+TRUSTED_WORDS = 20
 
 
 def _buckets(data, off, buckets):
@@ -37,23 +39,29 @@ def _buckets(data, off, buckets):
     return starts, ends, first, words, (words & mask).astype(np.int64), (two & mask).astype(np.int64), before
 
 
-def fit(docs: DataFrame, trusted: DataFrame, text: str = "text", key: str = "doc_id", buckets: int = BUCKETS) -> np.ndarray:
-    """Log ratio of each bucket; ``trusted`` has the keys of the trusted documents.
+def fit(docs: DataFrame, text: str = "text", trusted: str | None = None, buckets: int = BUCKETS) -> np.ndarray:
+    """Log ratio of each bucket.
 
-    The trusted flag comes from a left join on the key, so the text side is streamed when ``trusted`` is
-    small and shuffled by key otherwise; both counts are taken in the same scan.
+    ``trusted`` names a boolean column that marks the trusted documents; without it those are trusted that
+    break no base rule at all: TRUSTED_WORDS words or more, no symbol, no repeated line, no repeated window.
+    Both counts are taken in one scan that moves no text.
     """
-    mark = trusted.select(F.col(key).alias("_t")).where("_t is not null").distinct().withColumn("_m", F.lit(True))
-    rows = docs.select(F.col(key).alias("_k"), F.col(text).alias("_x")).where("_x is not null").join(mark, F.col("_k") == F.col("_t"), "left").select("_x", F.coalesce("_m", F.lit(False)).alias("_m"))
+    rows = docs.select(F.col(text).alias("_x"), (F.col(trusted) if trusted else F.lit(None)).cast("boolean").alias("_m")).where("_x is not null")
+    by_rule = trusted is None
 
     def add(batch: pa.RecordBatch, total: np.ndarray) -> None:
         data, off = K.utf8(batch.column(0))
-        good = np.asarray(batch.column(1).to_numpy(zero_copy_only=False), bool)
+        good = np.asarray(batch.column(1).fill_null(False).to_numpy(zero_copy_only=False), bool)
         for i, j in K.slabs(off):
-            _, _, first, _, one, two, before = _buckets(data[off[i] : off[j]], off[i : j + 1] - off[i], buckets)
-            for b, run in ((one, first), (two, before)):
+            own, at = data[off[i] : off[j]], off[i : j + 1] - off[i]
+            cut = _buckets(own, at, buckets)
+            flag = good[i:j]
+            if by_rule:
+                n, _, symbols, dup, rep = _statistics(own, at, cut)
+                flag = (n >= TRUSTED_WORDS) & (symbols + dup + rep == 0)
+            for b, run in ((cut[4], cut[2]), (cut[5], cut[6])):
                 total[:buckets] += np.bincount(b, minlength=buckets)
-                total[buckets:] += np.bincount(b[np.repeat(good[i:j], np.diff(run))], minlength=buckets)
+                total[buckets:] += np.bincount(b[np.repeat(flag, np.diff(run))], minlength=buckets)
 
     counts = summed(rows, 2 * buckets, add)
     raw, trust = counts[:buckets].astype(float), counts[buckets:].astype(float)
@@ -85,8 +93,8 @@ def apply(docs: DataFrame, ratio: np.ndarray, text: str = "text", key: str = "do
     return docs.select(key, text).mapInArrow(run, shape)
 
 
-def _measure(data, off, table, buckets):
-    starts, ends, first, words, one, two, before2 = _buckets(data, off, buckets)
+def _statistics(data, off, cut):
+    starts, _, first, words = cut[:4]
     n = np.diff(first)
     head = (data & 0xC0) != 0x80
     doc_sum = lambda mask: np.diff(np.concatenate(([0], np.cumsum(mask)))[off])
@@ -112,6 +120,13 @@ def _measure(data, off, table, buckets):
     twice = K.repeated(K.mix(five + K.owner(before5).astype(np.uint64) * K.U64(0xD6E8FEB86659FD93)))
     at = np.arange(before5[-1]) + np.repeat(first[:-1] - before5[:-1], np.diff(before5))
     rep = K.per_doc(K.covered(at[twice], 5, len(words)), first)
+    return n, chars, symbols, dup, rep
+
+
+def _measure(data, off, table, buckets):
+    cut = _buckets(data, off, buckets)
+    _, _, first, _, one, two, before2 = cut
+    n, chars, symbols, dup, rep = _statistics(data, off, cut)
     total = lambda b, run: np.diff(np.concatenate(([0.0], np.cumsum(table[b])))[run])
     grams = n + np.diff(before2)
     score = (total(one, first) + total(two, before2)) / np.maximum(grams, 1)
