@@ -1,0 +1,27 @@
+"""Connected components of an edge table, by label propagation with pointer jumping."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .storage import stored
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """(node, comp) for every node of ``edges`` (a, b); comp is the smallest node of its component.
+
+    Each round takes the smallest label among the neighbours, then the label of that label; all steps are
+    joins and partial aggregates, so a hub with many neighbours is pre-aggregated, and a round is written
+    to the shared folder before the next.
+    """
+    both = stored(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), "edges")
+    labels = stored(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("m")).select("node", F.least("node", "m").alias("comp")), "labels")
+    while True:
+        near = both.join(labels.select(F.col("node").alias("b"), F.col("comp").alias("c")), "b").groupBy(F.col("a").alias("node")).agg(F.min("c").alias("c"))
+        step = labels.join(near, "node").select("node", F.col("comp").alias("old"), F.least("comp", "c").alias("comp"))
+        jump = labels.select(F.col("node").alias("comp"), F.col("comp").alias("c"))
+        now = stored(step.join(jump, "comp", "left").select("node", "old", F.least("comp", F.coalesce("c", "comp")).alias("comp")), "labels")
+        labels = now.select("node", "comp")
+        if now.where("comp <> old").isEmpty():
+            return labels

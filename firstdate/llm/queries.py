@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import rules
+from . import jaccard, rules
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -13,11 +13,15 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Trusted target: documents labelled as of good quality; raw corpus: all documents."""
+    """Trusted target: documents that break no base rule at all; raw corpus: all documents."""
     docs = _table(spark, sf_dir, "documents")
-    ratio = rules.fit(docs, _table(spark, sf_dir, "labels").where("quality = 1"))
-    return rules.apply(docs, ratio)
+    return rules.apply(docs, rules.fit(docs))
 
 
-QUERIES = {"op4_quality_rules": op4_quality_rules}
+def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Classes of documents linked by four-word shingles at 85 percent."""
+    return jaccard.classes(_table(spark, sf_dir, "documents"))
+
+
+QUERIES = {"op4_quality_rules": op4_quality_rules, "op10_ngram_jaccard_join": op10_ngram_jaccard_join}
 SQL: dict[str, str] = {}
