@@ -34,7 +34,8 @@ FRAGMENTS = 8
 #: Bits of the filter that spares most documents without candidates from sending their sets; the later join is exact.
 FILTER_BITS = 1 << 24
 #: Rounds in which pivots are compared, before all pairs of different components are.
-PIVOT_ROUNDS = 2
+PIVOT_ROUNDS = 1
+DEBUG = False
 
 
 def _lower(column):
@@ -70,20 +71,23 @@ def _count(docs: DataFrame, text: str, n: int) -> np.ndarray:
 
 
 def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order: Order) -> DataFrame:
-    """doc, cls (null without shingles), n and the prefix of each document."""
+    """doc, cls (null without shingles), n, the prefix of each document and the place of its last shingle in the order."""
 
     def run(batches):
         for batch in batches:
             data, off = _lower(batch.column(1))
-            ids, sizes, heads, head_sizes = [], [], [], []
+            ids, sizes, heads, head_sizes, lasts = [], [], [], [], []
             for i, j in K.slabs(off):
                 h, before, _ = K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)
                 m = np.diff(before)
                 ids.append(_digests(h, before))
                 sizes.append(m)
                 doc = K.owner(before)
-                h = h[K.by_doc((order.of(h).astype(np.uint64) << K.U64(58)) | (h >> K.U64(6)), doc)]
+                place = (order.of(h).astype(np.uint64) << K.U64(58)) | (h >> K.U64(6))
+                o = K.by_doc(place, doc)
+                h, place = h[o], place[o]
                 take = np.where(m > 0, m + (-percent * m) // 100 + 1, 0)
+                lasts.append(place[np.minimum(np.maximum(before[:-1] + take - 1, 0), max(len(h) - 1, 0))] if len(h) else np.zeros(len(m), np.uint64))
                 rank = np.arange(len(h)) - before[doc]
                 heads.append(h[rank < take[doc]])
                 head_sizes.append(take)
@@ -92,10 +96,10 @@ def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order:
             size = np.concatenate(sizes)
             run_ = np.concatenate(([0], np.cumsum(np.concatenate(head_sizes))))
             cls = pa.array(np.concatenate(ids), mask=size == 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), cls, pa.array(size.astype(np.int64)), K.lists(np.concatenate(heads).view(np.int64), run_)], ["doc", "cls", "n", "prefix"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), cls, pa.array(size.astype(np.int64)), K.lists(np.concatenate(heads).view(np.int64), run_), pa.array(np.concatenate(lasts).view(np.int64))], ["doc", "cls", "n", "prefix", "last"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.select(key, text).mapInArrow(run, f"doc {kind}, cls long, n long, prefix array<long>")
+    return docs.select(key, text).mapInArrow(run, f"doc {kind}, cls long, n long, prefix array<long>, last long")
 
 
 def _filter_of(classes: DataFrame) -> np.ndarray:
@@ -168,6 +172,48 @@ def _sets(docs: DataFrame, text: str, n: int, order: Order, wanted: np.ndarray)
     return docs.select(text).mapInArrow(run, "cls long, n long, parts array<array<long>>").dropDuplicates(["cls"])
 
 
+def _posts(base: DataFrame) -> DataFrame:
+    """tok, cls, n and place of every shingle that stands in the prefixes of two classes or more; copies are one member.
+
+    Rows sorted by shingle and class stream through with one row of memory.
+    """
+    rows = base.where("cls is not null").select(F.posexplode("prefix").alias("pos", "tok"), "cls", F.col("n").cast("int").alias("n")).select("tok", "cls", "n", "pos")
+
+    def run(batches):
+        pending, sent = None, False
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            full = batch if pending is None else pa.concat_batches([pending, batch])
+            tok, cls = (full.column(i).to_numpy() for i in (0, 1))
+            fresh = np.ones(len(tok), bool)
+            fresh[1:] = (tok[1:] != tok[:-1]) | (cls[1:] != cls[:-1])
+            full = full.filter(pa.array(fresh))
+            tok = tok[fresh]
+            several = np.zeros(len(tok), bool)
+            several[1:] |= tok[1:] == tok[:-1]
+            several[:-1] |= tok[1:] == tok[:-1]
+            out = several.copy()
+            out[0] &= not sent
+            if out.any():
+                yield full.filter(pa.array(out))
+            sent = bool(several[-1]) or (sent and len(tok) == 1)
+            pending = full.slice(len(tok) - 1)
+
+    return rows.repartition("tok").sortWithinPartitions("tok", "cls").mapInArrow(run, "tok long, cls long, n int, pos int")
+
+
+def promising(pairs: DataFrame, heads: DataFrame, percent: int) -> DataFrame:
+    """Pairs whose overlap can still reach the bound, by the shingles that their prefixes share.
+
+    Of the two prefixes take the one that ends first in the global order: what of it is not in the other
+    prefix is not in the other document.  ``pairs`` has a, b; ``heads`` has cls, n, prefix, last.
+    """
+    cut = lambda c: heads.select(F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("prefix").alias(f"p_{c}"), F.col("last").alias(f"l_{c}"))
+    met = pairs.join(cut("a"), "a").join(cut("b"), "b").select("a", "b", "n_a", "n_b", F.size(F.array_intersect("p_a", "p_b")).alias("shared"), F.when(F.col("l_a") <= F.col("l_b"), F.col("n_a") - F.size("p_a")).otherwise(F.col("n_b") - F.size("p_b")).alias("rest"))
+    return met.where(f"{100 + percent} * (rest + shared) >= {percent} * (n_a + n_b)").select("a", "b")
+
+
 def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """a, b, n_a, n_b and the shared shingles of each pair, counted by fragment and summed."""
     cut = lambda c, x: sets.select(F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.posexplode("parts").alias("frag", x)).where(F.size(x) > 0)
@@ -177,14 +223,16 @@ def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4, percent: int = 85) -> tuple[DataFrame, DataFrame]:
-    """(members, comps): doc, cls and n of each document; cls and comp of each class that has a link."""
+    """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
     order = Order(_count(docs, text, n))
     base = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
-    posts = base.where("cls is not null").select(F.explode("prefix").alias("tok"), "cls", "n")
-    shared = posts.groupBy("tok").agg(F.min("cls").alias("lo"), F.max("cls").alias("hi")).where("lo <> hi")
-    posts = stored(posts.join(shared.select("tok"), "tok").groupBy("tok", "cls").agg(F.first("n").alias("n")), "postings")
-    sets = stored(_sets(docs, text, n, order, _filter_of(posts.select("cls").distinct())), "sets")
-    close = f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b)"
+    posts = stored(_posts(base), "postings")
+    # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
+    met = stored(posts.groupBy("cls").agg((F.first("n") - F.count("*")).alias("own")), "met")
+    posts = posts.join(met, "cls")
+    heads = stored(base.select("cls", "n", "prefix", "last").join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
+    # sizes that can reach the bound, and a shared shingle early enough to be the first shared one
+    close = f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b) and {100 + percent} * least(n_a - i, n_b - j) >= {percent} * (n_a + n_b)"
     found = done = comps = None
     for turn in range(PIVOT_ROUNDS + 1):
         if comps is None:
@@ -192,25 +240,27 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
         else:
             held = posts.join(comps.withColumnRenamed("node", "cls"), "cls", "left").withColumn("comp", F.coalesce("comp", "cls"))
         if turn < PIVOT_ROUNDS:
-            pivot = held.groupBy("tok").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct(F.xxhash64("comp", F.lit(turn)).alias("u"), F.col("cls"), F.col("n"), F.col("comp"))).alias("p")).where("lo <> hi")
-            pairs = held.join(pivot.select("tok", "p"), "tok").where("comp <> p.comp").select(F.least("cls", "p.cls").alias("a"), F.greatest("cls", "p.cls").alias("b"), F.col("n").alias("n_a"), F.col("p.n").alias("n_b"))
+            pivot = held.groupBy("tok").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct((F.col("own") if turn == 0 else F.xxhash64("comp", F.lit(turn))).alias("u"), F.col("own"), F.col("cls"), F.col("n"), F.col("pos"), F.col("comp"))).alias("p")).where("lo <> hi")
+            pairs = held.join(pivot.select("tok", "p"), "tok").where("comp <> p.comp").select(F.least("cls", "p.cls").alias("a"), F.greatest("cls", "p.cls").alias("b"), F.col("n").alias("n_a"), F.col("p.n").alias("n_b"), F.col("pos").alias("i"), F.col("p.pos").alias("j"))
         else:
-            # every pair of components in a posting, then their members: pairs inside a component never arise
-            mixed = held.groupBy("tok").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi")
-            held = stored(held.join(mixed.select("tok"), "tok"), "mixed")
-            kinds = held.select("tok", "comp").distinct()
-            two = kinds.withColumnRenamed("comp", "c").join(kinds.withColumnRenamed("comp", "d"), "tok").where("c < d")
-            one = held.select("tok", F.col("comp").alias("c"), F.col("cls").alias("x"), F.col("n").alias("n_a"))
-            other = held.select("tok", F.col("comp").alias("d"), F.col("cls").alias("y"), F.col("n").alias("n_b"))
-            pairs = two.join(one, ["tok", "c"]).join(other, ["tok", "d"]).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "n_a", "n_b")
+            # all pairs of different components in a posting; its largest component is never paired with itself
+            sizes = held.groupBy("tok", "comp").agg(F.count("*").alias("m")).groupBy("tok").agg(F.max_by("comp", F.struct("m", "comp")).alias("major"), F.count("*").alias("k")).where("k > 1")
+            mixed = stored(held.join(sizes.select("tok", "major"), "tok"), "mixed")
+            side = lambda c, i: mixed.select("tok", "major", F.col("comp").alias(f"c_{c}"), F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("pos").alias(i))
+            pairs = side("a", "i").where("c_a <> major").join(side("b", "j").drop("major"), "tok").where("c_a <> c_b and (c_b = major or a < b)").where(close)
+            pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "n_a", "n_b", "i", "j")
         pairs = pairs.where(close).select("a", "b").distinct()
         if done is not None:
             pairs = pairs.join(done, ["a", "b"], "left_anti")
-        seen = stored(overlaps(pairs, sets).withColumn("linked", F.expr(f"100 * shared >= {percent} * (n_a + n_b - shared)")), "pairs")
-        done = seen.select("a", "b") if done is None else done.unionByName(seen.select("a", "b"))
-        new = seen.where("linked").select("a", "b")
+        pairs = stored(pairs, "pairs")
+        done = pairs if done is None else done.unionByName(pairs)
+        likely = stored(promising(pairs, heads, percent), "likely")
+        sets = _sets(docs, text, n, order, _filter_of(likely.select(F.explode(F.array("a", "b")))))
+        new = stored(overlaps(likely, stored(sets, "sets")).where(f"100 * shared >= {percent} * (n_a + n_b - shared)").select("a", "b"), "links")
         found = new if found is None else found.unionByName(new)
         comps = components(found)
+        if DEBUG:
+            print(turn, "posts", held.count(), "pairs", pairs.count(), "likely", likely.count(), "links", new.count(), "comps", comps.select("comp").distinct().count(), "nodes", comps.count())
     return base.select("doc", "cls", "n"), comps
 
 
