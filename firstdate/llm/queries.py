@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import jaccard, rules
+from . import decontaminate, jaccard, rules, spans
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,10 +18,20 @@ def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.apply(docs, rules.fit(docs))
 
 
+def op3_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words of every document inside ten-word windows of benchmark items."""
+    return decontaminate.report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
+def op7_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of every document inside 200-byte strings that start anywhere else; every copy goes."""
+    return spans.report(_table(spark, sf_dir, "documents"), keep="none")
+
+
 def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Classes of documents linked by four-word shingles at 85 percent."""
     return jaccard.classes(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op4_quality_rules": op4_quality_rules, "op10_ngram_jaccard_join": op10_ngram_jaccard_join}
+QUERIES = {"op3_benchmark_decontamination": op3_benchmark_decontamination, "op4_quality_rules": op4_quality_rules, "op7_suffix_array_dedup": op7_suffix_array_dedup, "op10_ngram_jaccard_join": op10_ngram_jaccard_join}
 SQL: dict[str, str] = {}
