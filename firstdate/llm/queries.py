@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, jaccard, rules, spans
+from . import decontaminate, jaccard, language, quality, rules, spans, tokens
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -18,11 +18,36 @@ def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rules.apply(docs, rules.fit(docs))
 
 
+def _remainder(n: int):
+    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(n))
+
+
+def op1_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality of every document; labels with remainder 0 by 5 are held out."""
+    docs = _table(spark, sf_dir, "documents")
+    machine = quality.fit(docs, _table(spark, sf_dir, "labels").where(_remainder(5) != 0))
+    return quality.score(docs, machine).select("doc_id", (_remainder(5) == 0).alias("held_out"), "score", "predicted")
+
+
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of every document; rows with remainder 1 by 3 are held out."""
+    docs = _table(spark, sf_dir, "documents")
+    net = language.fit(docs.where(_remainder(3) != 1))
+    return language.predict(docs, net).select("doc_id", (_remainder(3) == 1).alias("held_out"), "lang_pred", "score")
+
+
 def op3_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of every document inside ten-word windows of benchmark items."""
     return decontaminate.report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
 
+def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens of every document by the byte-level vocabulary of 50k entries."""
+    from firstdate import _tokenizer_assets
+
+    return tokens.counts(_table(spark, sf_dir, "documents"), tokens.Transducer(_tokenizer_assets.path("byte_bpe_50k.json")))
+
+
 def op7_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bytes of every document inside 200-byte strings that start anywhere else; every copy goes."""
     return spans.report(_table(spark, sf_dir, "documents"), keep="none")
@@ -33,5 +58,5 @@ def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.classes(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op3_benchmark_decontamination": op3_benchmark_decontamination, "op4_quality_rules": op4_quality_rules, "op7_suffix_array_dedup": op7_suffix_array_dedup, "op10_ngram_jaccard_join": op10_ngram_jaccard_join}
+QUERIES = {"op1_quality_classifier": op1_quality_classifier, "op2_language_id": op2_language_id, "op3_benchmark_decontamination": op3_benchmark_decontamination, "op4_quality_rules": op4_quality_rules, "op5_token_counts": op5_token_counts, "op7_suffix_array_dedup": op7_suffix_array_dedup, "op10_ngram_jaccard_join": op10_ngram_jaccard_join}
 SQL: dict[str, str] = {}
