@@ -172,10 +172,11 @@ def _sets(docs: DataFrame, text: str, n: int, order: Order, wanted: np.ndarray)
     return docs.select(text).mapInArrow(run, "cls long, n long, parts array<array<long>>").dropDuplicates(["cls"])
 
 
-def _posts(base: DataFrame) -> DataFrame:
+def _posts(base: DataFrame, percent: int) -> DataFrame:
     """tok, cls, n and place of every shingle that stands in the prefixes of two classes or more; copies are one member.
 
-    Rows sorted by shingle and class stream through with one row of memory.
+    Rows sorted by shingle and class stream through with one row of memory.  A posting of just two classes
+    whose sizes or places cannot belong to a link is left out at once.
     """
     rows = base.where("cls is not null").select(F.posexplode("prefix").alias("pos", "tok"), "cls", F.col("n").cast("int").alias("n")).select("tok", "cls", "n", "pos")
 
@@ -195,6 +196,14 @@ def _posts(base: DataFrame) -> DataFrame:
             several[:-1] |= tok[1:] == tok[:-1]
             out = several.copy()
             out[0] &= not sent
+            head = np.flatnonzero(np.concatenate(([True], tok[1:] != tok[:-1])))
+            size = np.diff(np.append(head, len(tok)))
+            two = head[1:-1][size[1:-1] == 2]  # postings that end in this batch and began in it
+            n, pos = (full.column(i).to_numpy().astype(np.int64) for i in (2, 3))
+            small, large = np.minimum(n[two], n[two + 1]), np.maximum(n[two], n[two + 1])
+            room = np.minimum(n[two] - pos[two], n[two + 1] - pos[two + 1])
+            lost = two[(100 * small < percent * large) | ((100 + percent) * room < percent * (small + large))]
+            out[lost] = out[lost + 1] = False
             if out.any():
                 yield full.filter(pa.array(out))
             sent = bool(several[-1]) or (sent and len(tok) == 1)
@@ -226,7 +235,7 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
     """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
     order = Order(_count(docs, text, n))
     base = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
-    posts = stored(_posts(base), "postings")
+    posts = stored(_posts(base, percent), "postings")
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
     met = stored(posts.groupBy("cls").agg((F.first("n") - F.count("*")).alias("own")), "met")
     posts = posts.join(met, "cls")
@@ -270,3 +279,23 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4
     group = base.join(comps.withColumnRenamed("node", "cls"), "cls", "left").select("doc", "n", F.coalesce("comp", "cls").alias("comp"))
     first = group.where("comp is not null").groupBy("comp").agg(F.min("doc").alias("component_id"))
     return group.join(first, "comp", "left").select(F.col("doc").alias(key), F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc").alias("component_id"))
+
+
+SQL = r"""
+with recursive w as materialized (
+  select row_number() over () as r, doc_id,
+    regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as ws
+  from documents),
+s as materialized (
+  select r, doc_id, list_sort(list_distinct(case when len(ws) >= 4 then list_transform(range(1, len(ws) - 2), lambda i: array_to_string(ws[i:i+3], ' '))
+    when len(ws) > 0 then [array_to_string(ws, ' ')] else [] end)) as sh
+  from w),
+u as materialized (select r, len(sh) as n, unnest(sh) as x from s),
+p as materialized (
+  select a.r as a, b.r as b from u a join u b on a.x = b.x and a.r < b.r
+  group by a.r, b.r, a.n, b.n having 100 * count(*) >= 85 * (a.n + b.n - count(*))),
+e as materialized (select a, b from p union all select b, a from p),
+reach(r, t) as (select r, r from w union select reach.r, e.b from reach join e on e.a = reach.t)
+select s.doc_id, cast(len(any_value(s.sh)) as bigint) as n_shingles, min(t.doc_id) as component_id
+from s join reach on reach.r = s.r join s t on t.r = reach.t group by s.r, s.doc_id
+"""

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, jaccard, language, quality, rules, spans, tokens
+from . import chat, decontaminate, jaccard, language, licences, mixing, quality, rules, spans, tokens
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -48,15 +48,50 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.counts(_table(spark, sf_dir, "documents"), tokens.Transducer(_tokenizer_assets.path("byte_bpe_50k.json")))
 
 
+def op6_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licence notices of every document."""
+    docs = _table(spark, sf_dir, "documents")
+    return licences.scan(docs, licences.idf(docs))
+
+
 def op7_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bytes of every document inside 200-byte strings that start anywhere else; every copy goes."""
     return spans.report(_table(spark, sf_dir, "documents"), keep="none")
 
 
+def op8_chat_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every conversation from the view of each of its participants."""
+    return chat.digests(_table(spark, sf_dir, "conversations"))
+
+
+def op9_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Half of all words, by weights over domain, language and source, at most two epochs of each leaf."""
+    return mixing.mix(_table(spark, sf_dir, "documents"), mixing.domain_of(F.col("source")), mixing.WEIGHTS)
+
+
 def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Classes of documents linked by four-word shingles at 85 percent."""
     return jaccard.classes(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_quality_classifier": op1_quality_classifier, "op2_language_id": op2_language_id, "op3_benchmark_decontamination": op3_benchmark_decontamination, "op4_quality_rules": op4_quality_rules, "op5_token_counts": op5_token_counts, "op7_suffix_array_dedup": op7_suffix_array_dedup, "op10_ngram_jaccard_join": op10_ngram_jaccard_join}
-SQL: dict[str, str] = {}
+QUERIES = {
+    q.__name__: q
+    for q in (
+        op1_quality_classifier,
+        op2_language_id,
+        op3_benchmark_decontamination,
+        op4_quality_rules,
+        op5_token_counts,
+        op6_licence_scan,
+        op7_suffix_array_dedup,
+        op8_chat_perspectives,
+        op9_source_mixing,
+        op10_ngram_jaccard_join,
+    )
+}
+#: Operators that SQL cannot express at the size of the oracle's tables are tested against brute force instead.
+SQL: dict[str, str] = {
+    "op8_chat_perspectives": chat.SQL,
+    "op9_source_mixing": mixing.SQL.replace("{docs}", "documents"),
+    "op10_ngram_jaccard_join": jaccard.SQL,
+}
