@@ -1,7 +1,7 @@
 """N-gram Jaccard join by vertical partitioning.
 
-The shingles of all documents have one global order: light before heavy, as estimated by a fixed-size
-counter table over the whole corpus, then by hash.  Its first part, each document's prefix, gives candidate
+The shingles of all documents have one global order: light before heavy, then by hash; heavy are those that
+repeat often within the Arrow batches of the whole corpus.  Its first part, each document's prefix, gives candidate
 pairs; the whole order is cut into fragments, overlaps are counted fragment by fragment and summed per pair.
 
 Documents of equal shingle sets form one class, so copies cost one member.  Within the posting of a shingle
@@ -26,10 +26,11 @@ from pyspark.sql import functions as F
 from . import kernel as K
 from .graph import components
 from .storage import stored
-from .vectors import summed
 
-#: Counters of the order's frequency table, and fragments of the order.
-COUNTERS = 1 << 19
+#: Least repeats of a heavy shingle, and most shingles that are told apart from light ones; it bounds what is broadcast.
+HEAVY = 8
+HEAVY_MOST = 1 << 20
+#: Fragments of the order.
 FRAGMENTS = 8
 #: Bits of the filter that spares most documents without candidates from sending their sets; the later join is exact.
 FILTER_BITS = 1 << 24
@@ -52,22 +53,50 @@ def _digests(h, before):
 class Order:
     """The global order: a level of 0 for light shingles, more for heavier ones."""
 
-    def __init__(self, counters: np.ndarray):
-        least = max(16, 4 * int(counters.sum()) // max(len(counters), 1))
-        self.level = np.ceil(np.log2(np.maximum(counters // least, 0) + 1)).astype(np.uint8)
+    def __init__(self, heavy: np.ndarray, level: np.ndarray):
+        o = np.argsort(heavy)
+        self.heavy, self.level = heavy[o], level[o].astype(np.uint8)
+        self.maybe = np.zeros(1 << 22, bool)
+        self.maybe[self._slot(heavy)] = True
+
+    def _slot(self, h: np.ndarray) -> np.ndarray:
+        return (h >> K.U64(17)).astype(np.int64) & ((1 << 22) - 1)
 
     def of(self, h: np.ndarray) -> np.ndarray:
-        return self.level[(h >> K.U64(17)).astype(np.int64) & (len(self.level) - 1)]
+        out = np.zeros(len(h), np.uint8)
+        look = np.flatnonzero(self.maybe[self._slot(h)])
+        if len(look):
+            at = np.minimum(np.searchsorted(self.heavy, h[look]), len(self.heavy) - 1)
+            out[look] = np.where(self.heavy[at] == h[look], self.level[at], 0)
+        return out
 
 
-def _count(docs: DataFrame, text: str, n: int) -> np.ndarray:
-    def add(batch, total):
-        data, off = _lower(batch.column(0))
-        for i, j in K.slabs(off):
-            h, _, _ = K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)
-            total += np.bincount((h >> K.U64(17)).astype(np.int64) & (COUNTERS - 1), minlength=COUNTERS)
+def _order(docs: DataFrame, text: str, n: int) -> Order:
+    """Order by the repeats of each shingle inside Arrow batches, summed over all of them.
+
+    Only shingles that repeat in some batch are shuffled, so the job moves little; what repeats in no batch is
+    light.  Levels are powers of two; if more than HEAVY_MOST shingles are heavy, the lower levels count as light.
+    """
+
+    def run(batches):
+        for batch in batches:
+            data, off = _lower(batch.column(0))
+            found = [K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)[0] for i, j in K.slabs(off)]
+            if not found:
+                continue
+            h, m = np.unique(np.concatenate(found), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(h[m > 1].view(np.int64)), pa.array(m[m > 1].astype(np.int64))], ["tok", "m"])
 
-    return summed(docs.select(text), COUNTERS, add)
+    sums = docs.select(text).mapInArrow(run, "tok long, m long").groupBy("tok").agg(F.sum("m").alias("m")).where(F.col("m") >= HEAVY)
+    sums = stored(sums.select("tok", F.floor(F.log2("m")).cast("int").alias("level")), "heavy")
+    least, total = 99, 0
+    for row in sums.groupBy("level").count().orderBy(F.desc("level")).collect():
+        total += row["count"]
+        if total > HEAVY_MOST:
+            break
+        least = row["level"]
+    table = sums.where(F.col("level") >= least).toArrow()
+    return Order(table.column(0).to_numpy().view(np.uint64), table.column(1).to_numpy())
 
 
 def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order: Order) -> DataFrame:
@@ -233,7 +262,7 @@ def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4, percent: int = 85) -> tuple[DataFrame, DataFrame]:
     """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
-    order = Order(_count(docs, text, n))
+    order = _order(docs, text, n)
     base = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
     posts = stored(_posts(base, percent), "postings")
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
