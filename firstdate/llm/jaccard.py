@@ -310,6 +310,22 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4
     return group.join(first, "comp", "left").select(F.col("doc").alias(key), F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc").alias("component_id"))
 
 
+def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, percent: int = 80) -> DataFrame:
+    """The rows of ``docs``, with all their columns: one of each component, of smallest key, and all without shingles.
+
+    Rows of a component that share the smallest key are told apart by a digest of the whole row; of rows that
+    agree in every column one stays.  Only keys, digests and components are compared; the texts are joined to
+    the chosen digests once.
+    """
+    mark = F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns])
+    base, comps = links(docs.withColumn("__mark", F.struct(F.col(key).alias("k"), mark.alias("h"))), "__mark", text, n, percent)
+    group = base.where("cls is not null").join(comps.withColumnRenamed("node", "cls"), "cls", "left").select("doc", F.coalesce("comp", "cls").alias("comp"))
+    # null keys come last
+    chosen = group.groupBy("comp").agg(F.min(F.struct(F.col("doc.k").isNull().alias("z"), F.col("doc.k").alias("k"), F.col("doc.h").alias("h"))).alias("m")).select(F.col("m.h").alias("__h"))
+    empty = base.where("cls is null").select(F.col("doc.h").alias("__h")).distinct()
+    return docs.withColumn("__h", mark).dropDuplicates(["__h"]).join(chosen.unionByName(empty).distinct(), "__h", "left_semi").drop("__h")
+
+
 SQL = r"""
 with recursive w as materialized (
   select row_number() over () as r, doc_id,
