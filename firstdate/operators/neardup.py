@@ -9,6 +9,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .textops import bound
+
 #: Prime modulus of the hash family h -> (a h + b) mod PRIME.
 PRIME = 2**31 - 1
 
@@ -90,7 +92,8 @@ def duplicates(df: DataFrame, key: str = "record_id", shingles: str = "shingles"
 
 def exact_jaccard(df: DataFrame, key: str = "record_id", shingles: str = "shingles", at_least: float = 0.3) -> DataFrame:
     """Pairs by brute force over shared shingles: a, b, inter, jaccard, containment."""
-    rows = df.select(F.col(key).alias("k"), F.size(shingles).alias("n"), F.explode(shingles).alias("s"))
+    sized = bound(F.col(shingles), lambda a: F.transform(a, lambda s: F.struct(F.size(a).alias("n"), s.alias("s"))))
+    rows = df.select(F.col(key).alias("k"), F.explode(sized).alias("e")).select("k", "e.n", "e.s")
     left, right = rows.toDF("a", "na", "s"), rows.toDF("b", "nb", "s")
     met = left.join(right, "s").where("a < b").groupBy("a", "b", "na", "nb").agg(F.count("*").alias("inter"))
     return met.select("a", "b", "inter", F.round(F.col("inter") / (F.col("na") + F.col("nb") - F.col("inter")), 6).alias("jaccard"), F.round(F.col("inter") / F.least("na", "nb"), 6).alias("containment")).where(F.col("jaccard") >= at_least)

@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .textops import bound
+
 
 def build(df: DataFrame, year: str = "epoch_year", words: str = "tokens", n_max: int = 5, n_min: int = 1, dedupe: str | None = None) -> DataFrame:
     """n, ngram, year and cnt; all orders from one explode, counted before the shuffle.
@@ -15,11 +17,11 @@ def build(df: DataFrame, year: str = "epoch_year", words: str = "tokens", n_max:
     if dedupe:
         df = df.groupBy(dedupe).agg(F.min_by(F.struct(year, words), F.col(year)).alias("_r")).select(f"_r.{year}", f"_r.{words}")
 
-    def of(n: int) -> Column:
-        starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(words))), lambda i: i + n - 1 <= F.size(words))
-        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), F.array_join(F.slice(words, i, n), " ").alias("ngram")))
+    def of(n: int, w: Column) -> Column:
+        starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(w))), lambda i: i + n - 1 <= F.size(w))
+        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), F.array_join(F.slice(w, i, n), " ").alias("ngram")))
 
-    grams = F.flatten(F.array(*[of(n) for n in range(n_min, n_max + 1)]))
+    grams = bound(F.col(words), lambda w: F.flatten(F.array(*[of(n, w) for n in range(n_min, n_max + 1)])))
     return df.select(F.col(year).alias("year"), F.explode(grams).alias("g")).groupBy("g.n", "g.ngram", "year").agg(F.count("*").alias("cnt")).select("n", "ngram", "year", "cnt")
 
 

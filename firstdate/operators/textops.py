@@ -37,7 +37,16 @@ def small_hash(c: Column, digits: int = 7) -> Column:
     return F.conv(F.substring(F.md5(c), 1, digits), 16, 10).cast("long")
 
 
+def bound(value: Column, use) -> Column:
+    """use(value) with ``value`` evaluated once; an expression inlined into a lambda would run for each element."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
 def shingles(df: DataFrame, n: int = 3, words: str = "tokens", name: str = "shingles", digits: int = 7) -> DataFrame:
     """Set of hashed word n-grams, in-row."""
-    grams = F.transform(F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(words) - n + 1)), lambda i: i + n - 1 <= F.size(words)), lambda i: small_hash(F.array_join(F.slice(words, i, n), " "), digits))
-    return df.withColumn(name, F.array_sort(F.array_distinct(grams)))
+
+    def grams(w: Column) -> Column:
+        starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(w) - n + 1)), lambda i: i + n - 1 <= F.size(w))
+        return F.array_sort(F.array_distinct(F.transform(starts, lambda i: small_hash(F.array_join(F.slice(w, i, n), " "), digits))))
+
+    return df.withColumn(name, bound(F.col(words), grams))

@@ -168,8 +168,10 @@ def w05_catalogue_mae(spark, sf_dir):
     return rows.groupBy("method").agg(F.count("*").alias("n"), F.round(F.avg("d"), 6).alias("mae"))
 
 
-_SHINGLES = """, sh as (select record_id, list_distinct(list_transform(range(1, len(tokens) - 1), lambda i: ('0x' || substr(md5(array_to_string(tokens[i:i+2], ' ')), 1, 7))::bigint)) as s from {t}),
-one as (select record_id, unnest(s) as h from sh),
+# trigrams by windows over unnested tokens: slices of a captured list would cost the square of its length
+_TRIGRAMS = """tri as (select distinct record_id, ('0x' || substr(md5(t || ' ' || u || ' ' || v), 1, 7))::bigint as h from (
+    select record_id, t, lead(t, 1) over w as u, lead(t, 2) over w as v from (select record_id, unnest(tokens) as t, generate_subscripts(tokens, 1) as i from {t}) window w as (partition by record_id order by i)) where v is not null)"""
+_SHINGLES = ", " + _TRIGRAMS + """, one as (select record_id, h from tri),
 family as (select i, 1 + ('0x' || substr(md5('a' || i), 1, 7))::bigint as a, ('0x' || substr(md5('b' || i), 1, 7))::bigint as b from range({m}) r(i)),
 sig as materialized (select record_id, i, min((a * h + b) % 2147483647) as v from one, family group by record_id, i),
 bucket as (select x.record_id, x.i // 2 as band, x.v as v1, y.v as v2 from sig x join sig y on x.record_id = y.record_id and y.i = x.i + 1 and x.i % 2 = 0),
@@ -331,8 +333,8 @@ def document_shingles(spark, sf_dir) -> DataFrame:
     return textops.shingles(textops.tokens(table(spark, sf_dir, "documents").select(F.col("doc_id").alias("record_id"), "text").repartition("record_id"))).select("record_id", "shingles")
 
 
-_EXACT = f"""with {_DOC_TOKENS}, sh as (select record_id, list_distinct(list_transform(range(1, len(tokens) - 1), lambda i: ('0x' || substr(md5(array_to_string(tokens[i:i+2], ' ')), 1, 7))::bigint)) as s from docs),
-one as (select record_id, len(s) as n, unnest(s) as h from sh),
+_EXACT = f"""with {_DOC_TOKENS}, {_TRIGRAMS.format(t='docs')}, sh as (select record_id, count(*) as n from tri group by record_id),
+one as (select record_id, n, h from tri join sh using (record_id)),
 exact as (select l.record_id as a, r.record_id as b, count(*) as inter, round(count(*) / (any_value(l.n) + any_value(r.n) - count(*)), 6) as jaccard, round(count(*) / least(any_value(l.n), any_value(r.n)), 6) as containment
   from one l join one r on l.h = r.h and l.record_id < r.record_id group by l.record_id, r.record_id)"""
 
@@ -364,7 +366,7 @@ def w21_containment(spark, sf_dir):
 
 
 @query(f"""{_EXACT}, bench as (select item_id, text from benchmark), inside as (select doc_id as whole, item_id as part, 'passage' as kind from documents, bench where contains(documents.text, bench.text)),
-held as (select case when x.n >= y.n then a else b end as whole, case when x.n >= y.n then b else a end as part, 'document' as kind from exact join (select record_id, len(s) as n from sh) x on x.record_id = a join (select record_id, len(s) as n from sh) y on y.record_id = b where containment >= 0.8 and jaccard < 0.5),
+held as (select case when x.n >= y.n then a else b end as whole, case when x.n >= y.n then b else a end as part, 'document' as kind from exact join sh x on x.record_id = a join sh y on y.record_id = b where containment >= 0.8 and jaccard < 0.5),
 contained as (select * from inside union all select * from held),
 r as (select doc_id, unnest(list_filter([case when lang is distinct from 'en' then 'non_english' end,
   case when length(regexp_replace(text, '[^\\p{{L}}]', '', 'g')) < 0.6 * length(text) or len(regexp_extract_all(text, '[\\p{{L}}]+')) < 3 then 'non_text' end, case when source is null or source = '' then 'no_author' end], lambda x: x is not null)) as reason from documents
