@@ -56,18 +56,30 @@ def slabs(off: np.ndarray, limit: int = SLAB_BYTES):
         i = j
 
 
-_powers = [np.ones(1, U64), np.ones(1, U64)]
+class _Powers:
+    """Powers of the base, made where they are needed; they never travel with a function."""
+
+    def __init__(self):
+        self.tables = [np.ones(1, U64), np.ones(1, U64)]
+
+    def __reduce__(self):
+        return _Powers, ()
+
+    def upto(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(self.tables[0]) < n:
+            for k, base in enumerate((BASE, BASE_INV)):
+                p = np.full(max(n, SLAB_BYTES + 4096), base, U64)
+                p[0] = 1
+                self.tables[k] = np.multiply.accumulate(p)
+        return self.tables[0][:n], self.tables[1][:n]
+
+
+_powers = _Powers()
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """BASE**i and BASE**-i mod 2**64 for i < n."""
-    if len(_powers[0]) < n:
-        size = max(n, SLAB_BYTES + 4096)
-        for k, base in enumerate((BASE, BASE_INV)):
-            p = np.full(size, base, U64)
-            p[0] = 1
-            _powers[k] = np.multiply.accumulate(p)
-    return _powers[0][:n], _powers[1][:n]
+    return _powers.upto(n)
 
 
 def mix(h: np.ndarray) -> np.ndarray:
