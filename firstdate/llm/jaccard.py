@@ -30,8 +30,9 @@ from .storage import stored
 #: Least repeats of a heavy shingle, and most shingles that are told apart from light ones; it bounds what is broadcast.
 HEAVY = 8
 HEAVY_MOST = 1 << 20
-#: Fragments of the order.
+#: Fragments of the order, and the finer cells whose sizes bound the overlap of two sets.
 FRAGMENTS = 8
+CELLS = 256
 #: Bits of the filter that spares most documents without candidates from sending their sets; the later join is exact.
 FILTER_BITS = 1 << 24
 #: Rounds in which pivots are compared, before all pairs of different components are.
@@ -100,18 +101,19 @@ def _order(docs: DataFrame, text: str, n: int) -> Order:
 
 
 def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order: Order) -> DataFrame:
-    """doc, cls (null without shingles), n, the prefix of each document and the place of its last shingle in the order."""
+    """doc, cls (null without shingles), n, the prefix of each document, the place of its last shingle in the order, and the sizes of its cells."""
 
     def run(batches):
         for batch in batches:
             data, off = _lower(batch.column(1))
-            ids, sizes, heads, head_sizes, lasts = [], [], [], [], []
+            ids, sizes, heads, head_sizes, lasts, cells = [], [], [], [], [], []
             for i, j in K.slabs(off):
                 h, before, _ = K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)
                 m = np.diff(before)
                 ids.append(_digests(h, before))
                 sizes.append(m)
                 doc = K.owner(before)
+                cells.append(np.minimum(np.bincount(doc * CELLS + ((h >> K.U64(40)).astype(np.int64) & (CELLS - 1)), minlength=len(m) * CELLS), 127).astype(np.int8))
                 place = (order.of(h).astype(np.uint64) << K.U64(58)) | (h >> K.U64(6))
                 o = K.by_doc(place, doc)
                 h, place = h[o], place[o]
@@ -125,10 +127,10 @@ def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order:
             size = np.concatenate(sizes)
             run_ = np.concatenate(([0], np.cumsum(np.concatenate(head_sizes))))
             cls = pa.array(np.concatenate(ids), mask=size == 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), cls, pa.array(size.astype(np.int64)), K.lists(np.concatenate(heads).view(np.int64), run_), pa.array(np.concatenate(lasts).view(np.int64))], ["doc", "cls", "n", "prefix", "last"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), cls, pa.array(size.astype(np.int64)), K.lists(np.concatenate(heads).view(np.int64), run_), pa.array(np.concatenate(lasts).view(np.int64)), K.lists(np.concatenate(cells), np.arange(0, len(size) * CELLS + 1, CELLS), pa.int8())], ["doc", "cls", "n", "prefix", "last", "cells"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.select(key, text).mapInArrow(run, f"doc {kind}, cls long, n long, prefix array<long>, last long")
+    return docs.select(key, text).mapInArrow(run, f"doc {kind}, cls long, n long, prefix array<long>, last long, cells array<tinyint>")
 
 
 def _filter_of(classes: DataFrame) -> np.ndarray:
@@ -242,14 +244,16 @@ def _posts(base: DataFrame, percent: int) -> DataFrame:
 
 
 def promising(pairs: DataFrame, heads: DataFrame, percent: int) -> DataFrame:
-    """Pairs whose overlap can still reach the bound, by the shingles that their prefixes share.
+    """Pairs whose overlap can still reach the bound, by the shingles that their prefixes share and the sizes of their cells.
 
     Of the two prefixes take the one that ends first in the global order: what of it is not in the other
-    prefix is not in the other document.  ``pairs`` has a, b; ``heads`` has cls, n, prefix, last.
+    prefix is not in the other document.  And what one set has more of in a cell is not in the other set.
+    ``pairs`` has a, b; ``heads`` has cls, n, prefix, last, cells.
     """
-    cut = lambda c: heads.select(F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("prefix").alias(f"p_{c}"), F.col("last").alias(f"l_{c}"))
-    met = pairs.join(cut("a"), "a").join(cut("b"), "b").select("a", "b", "n_a", "n_b", F.size(F.array_intersect("p_a", "p_b")).alias("shared"), F.when(F.col("l_a") <= F.col("l_b"), F.col("n_a") - F.size("p_a")).otherwise(F.col("n_b") - F.size("p_b")).alias("rest"))
-    return met.where(f"{100 + percent} * (rest + shared) >= {percent} * (n_a + n_b)").select("a", "b")
+    cut = lambda c: heads.select(F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("prefix").alias(f"p_{c}"), F.col("last").alias(f"l_{c}"), F.col("cells").alias(f"c_{c}"))
+    apart = F.aggregate(F.zip_with("c_a", "c_b", lambda x, y: F.abs(x.cast("int") - y.cast("int"))), F.lit(0), lambda t, d: t + d)
+    met = pairs.join(cut("a"), "a").join(cut("b"), "b").select("a", "b", "n_a", "n_b", F.size(F.array_intersect("p_a", "p_b")).alias("shared"), F.when(F.col("l_a") <= F.col("l_b"), F.col("n_a") - F.size("p_a")).otherwise(F.col("n_b") - F.size("p_b")).alias("rest"), apart.alias("apart"))
+    return met.where(f"{100 + percent} * (rest + shared) >= {percent} * (n_a + n_b) and {100 + percent} * apart <= {100 - percent} * (n_a + n_b)").select("a", "b")
 
 
 def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -268,7 +272,7 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
     met = stored(posts.groupBy("cls").agg((F.first("n") - F.count("*")).alias("own")), "met")
     posts = posts.join(met, "cls")
-    heads = stored(base.select("cls", "n", "prefix", "last").join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
+    heads = stored(base.select("cls", "n", "prefix", "last", "cells").join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
     # sizes that can reach the bound, and a shared shingle early enough to be the first shared one
     close = f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b) and {100 + percent} * least(n_a - i, n_b - j) >= {percent} * (n_a + n_b)"
     found = done = comps = None
