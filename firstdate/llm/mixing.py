@@ -91,7 +91,7 @@ def mix(docs: DataFrame, domain: Column, weights: dict[str, dict[str, int]], bud
     keyed = keyed.join(edge, LEVELS, "left")
     inside = keyed.where("edge is null or b < edge").withColumn("extra", F.expr(f"whole < {epochs}"))
     at = W.partitionBy(*LEVELS).orderBy("u", "n").rowsBetween(W.unboundedPreceding, 0)
-    border = keyed.where("b = edge").withColumn("extra", (F.col("before") + F.sum("n").over(at)) <= F.col("left"))
+    border = keyed.where("b = edge").withColumn("extra", (F.col("whole") < epochs) & ((F.col("before") + F.sum("n").over(at)) <= F.col("left")))
     out = inside.unionByName(border).unionByName(keyed.where("b > edge").withColumn("extra", F.lit(False)))
     epochs_of = F.expr("whole + cast(extra as int)")
     out = out.where(epochs_of > 0).withColumn("epoch", F.explode(F.sequence(F.lit(0), epochs_of - 1)))
