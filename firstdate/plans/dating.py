@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators import evidence, measures, metadate, neardup, sampling, textops, validate
@@ -228,6 +227,14 @@ def w05_mae_table(spark, sf_dir):
     return measures.reduction(mae_table(spark, sf_dir), "rights", [])
 
 
+@query(f"with {C.PLANTED_EDITIONS}{_SHINGLES.format(t='lib', m=M, k=K)}{_COMBINED} select abs(dedup_year - gold) <= 5 as a_good, abs(content_year - gold) <= 5 as b_good, count(*) as n from combined where record_id in (select record_id from test_records) group by all")
+def w26_error_overlap(spark, sf_dir):
+    """Whether metadata and content dates fail on the same records."""
+    rows = combined(spark, sf_dir)
+    rows = rows.join(test_records(rows), "record_id", "left_semi")
+    return measures.error_overlap(rows.select(*[F.abs(F.col(c) - F.col("gold")).alias(c) for c in ("dedup_year", "content_year")]), "dedup_year", "content_year", 5)
+
+
 GRID = [10, 20, 40, 60, 80, 100, 140, 180]
 
 

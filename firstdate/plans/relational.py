@@ -392,6 +392,13 @@ def o50_sample(spark, sf_dir):
     return _t(spark, sf_dir, "documents").where(u % 10 < 3).select("doc_id")
 
 
+@query()
+def o50_random_sample(spark, sf_dir):
+    """A seeded tenth, and a share by language."""
+    docs = _t(spark, sf_dir, "documents").select("doc_id", "lang")
+    return docs.sample(0.1, seed=7).unionByName(docs.sampleBy("lang", {"en": 0.05, "de": 0.2}, seed=7))
+
+
 @query("select s_suppkey as k, s_name as name, null::double as x from supplier union all select c_custkey, c_name, c_acctbal from customer")
 def o51_union(spark, sf_dir):
     s, c = _t(spark, sf_dir, "supplier", "customer")
