@@ -2,7 +2,7 @@
 
 Templates are short licence notices; their words and places form the index, which has a fixed size.  The words
 of the vocabulary are weighed by inverse document frequency over the whole corpus.  Of each file the RARE
-highest-IDF licence words are looked up; each occurrence votes for (template, file place - template place), so
+highest-IDF words of each template are looked up; each occurrence votes for (template, file place - template place), so
 votes for one template at one relative position are the intersection of the postings there; a template is a
 label of the file if enough of its looked-up words agree at one position and its key phrase stands at the place
 that this position gives.  Base phrases are counted wherever their words stand consecutively.
@@ -31,7 +31,7 @@ TEMPLATES = [
 ]
 #: Base phrases and their labels.
 PHRASES = [("mit license", "mit"), ("apache license", "apache"), ("general public license", "gpl")]
-#: Looked-up words of a file, and the share of a template's looked-up words that must agree.
+#: Looked-up words of a template in a file, and the share of a template's looked-up words that must agree.
 RARE = 12
 SHARE = 0.6
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -92,8 +92,13 @@ def _base(words: Column) -> Column:
     return F.flatten(F.array(*[places(phrase.split(), label) for phrase, label in PHRASES]))
 
 
+def _bind(value: Column, body) -> Column:
+    """body(value) with the value worked out once; inlined, lambdas would do it for each element."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def _votes(words: Column, weight: dict[str, float]) -> Column:
-    """Agreeing votes as (share, template, offset), of the file's rarest licence words."""
+    """Agreeing votes as (share, template, offset), of each template's rarest words in the file."""
     ranked = sorted(weight, key=lambda w: (-weight[w], w))
     postings: dict[str, list[tuple[int, int]]] = {w: [] for w in ranked}
     for t, (_, notice, _) in enumerate(TEMPLATES):
@@ -101,30 +106,33 @@ def _votes(words: Column, weight: dict[str, float]) -> Column:
             postings[w].append((t, p))
     index = F.create_map(*[c for w in ranked for c in (F.lit(w), F.array(*[F.struct(F.lit(t).alias("t"), F.lit(p).alias("p")) for t, p in postings[w]]))])
     sizes = _literal([len(n.split()) for _, n, _ in TEMPLATES])
-    rare = F.slice(F.array_intersect(_literal(ranked), words), 1, RARE)
+    own = [_literal([w for w in ranked if w in n.split()]) for _, n, _ in TEMPLATES]
+
+    def chosen(present: Column) -> Column:
+        """(word, places) of the looked-up words; a template's choice does not hang on what other notices stand in the file."""
+        rare = F.array(*[F.slice(F.array_intersect(o, present), 1, RARE) for o in own])
+        places = lambda r: F.transform(present, lambda w: F.struct(w.alias("w"), F.filter(F.element_at(index, w), lambda q: F.array_contains(F.get(r, q["t"]), w)).alias("at")))
+        return F.filter(_bind(rare, places), lambda e: F.size(e["at"]) > 0)
+
+    def tally(entries: Column) -> Column:
+        return _bind(F.struct(F.map_from_entries(entries).alias("at"), entries["w"].alias("w"), _most(entries).alias("most")), count)
 
-    def tally(chosen: Column) -> Column:
-        hits = F.filter(F.transform(words, lambda w, i: F.when(F.array_contains(chosen, w), F.struct(w.alias("w"), i.alias("i")))), lambda h: h.isNotNull())
-        votes = F.array_sort(F.flatten(F.transform(hits, lambda h: F.transform(F.element_at(index, h["w"]), lambda q: F.struct(q["t"].alias("t"), (h["i"] - q["p"]).alias("o"))))))
-        # words of each template among the chosen ones: as many votes as one position can get
-        most = _literal_counts(chosen, postings)
+    def count(known: Column) -> Column:
+        hits = F.filter(F.transform(words, lambda w, i: F.when(F.array_contains(known["w"], w), F.struct(w.alias("w"), i.alias("i")))), lambda h: h.isNotNull())
+        votes = F.array_sort(F.flatten(F.transform(hits, lambda h: F.transform(F.element_at(known["at"], h["w"]), lambda q: F.struct(q["t"].alias("t"), (h["i"] - q["p"]).alias("o"))))))
 
         def runs(v: Column) -> Column:
             heads = F.filter(F.sequence(F.lit(0), F.size(v) - 1), lambda i: (i == 0) | (F.get(v, i) != F.get(v, i - 1)))
-            return F.transform(heads, lambda h, k: F.struct((F.coalesce(F.get(heads, k + 1), F.size(v)) - h).alias("m"), F.get(v, h)["t"].alias("t"), F.get(v, h)["o"].alias("o")))
+            return _bind(heads, lambda h: F.transform(h, lambda i, k: F.struct((F.coalesce(F.get(h, k + 1), F.size(v)) - i).alias("m"), F.get(v, i)["t"].alias("t"), F.get(v, i)["o"].alias("o"))))
 
-        return F.transform(F.array(votes), lambda v: F.when(F.size(v) > 0, F.transform(runs(v), lambda r: F.struct((r["m"] / F.greatest(F.get(most, r["t"]), F.least(F.get(sizes, r["t"]), F.lit(3)))).alias("share"), r["t"].alias("t"), r["o"].alias("o")))))
+        return _bind(votes, lambda v: F.when(F.size(v) > 0, F.transform(runs(v), lambda r: F.struct((r["m"] / F.greatest(F.get(known["most"], r["t"]), F.least(F.get(sizes, r["t"]), F.lit(3)))).alias("share"), r["t"].alias("t"), r["o"].alias("o")))))
 
-    return F.coalesce(F.get(F.get(F.transform(F.array(rare), tally), F.lit(0)), F.lit(0)), F.array().cast("array<struct<share:double,t:int,o:int>>"))
+    return F.coalesce(_bind(F.array_intersect(_literal(ranked), words), lambda present: _bind(chosen(present), tally)), F.array().cast("array<struct<share:double,t:int,o:int>>"))
 
 
-def _literal_counts(chosen: Column, postings) -> Column:
-    """Places of the chosen words in each template."""
-    counts = []
-    for t in range(len(TEMPLATES)):
-        per = {w: sum(1 for x, _ in q if x == t) for w, q in postings.items()}
-        counts.append(sum((F.when(F.array_contains(chosen, w), n).otherwise(0) for w, n in per.items() if n), F.lit(0)))
-    return F.array(*counts)
+def _most(entries: Column) -> Column:
+    """Places of the looked-up words in each template: as many votes as one position can get."""
+    return _bind(F.flatten(entries["at"]), lambda q: F.transform(F.sequence(F.lit(0), F.lit(len(TEMPLATES) - 1)), lambda t: F.size(F.filter(q, lambda x: x["t"] == t))))
 
 
 def scan(docs: DataFrame, weight: dict[str, float], key: str = "doc_id", text: str = "text") -> DataFrame:

@@ -261,6 +261,23 @@ def test_licences(docs, nothing):
     assert licences.scan(nothing, licences.idf(nothing)).isEmpty()
 
 
+def test_no_notice_starves_another(spark):
+    """Every label of a bundle is found, whatever other full notices stand in the file."""
+    notices = {
+        "mit": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files",
+        "gpl": "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License",
+        "cc-by-nc": "Licensed under CC BY-NC 4.0.",
+        "bsd": "Redistribution and use in source and binary forms, with or without modification, are permitted",
+        "all-rights-reserved": "All rights reserved.",
+        "apache": "Licensed under the Apache License, Version 2.0",
+    }
+    bundles = [list(notices), list(notices)[::-1], ["all-rights-reserved", "mit"], ["mit", "cc-by-nc"], *([n] for n in notices)]
+    docs = spark.createDataFrame([(i, "\n\nand so on\n".join(notices[n] for n in b)) for i, b in enumerate(bundles)], "doc_id long, text string")
+    for weight in (licences.idf(docs), {w: 1.0 for w in licences.vocabulary()}):
+        got = {r["doc_id"]: r["labels"] for r in licences.scan(docs, weight).collect()}
+        assert got == {i: ",".join(sorted(b)) for i, b in enumerate(bundles)}
+
+
 def test_licence_scan_runs_no_python(docs):
     import io
     from contextlib import redirect_stdout
