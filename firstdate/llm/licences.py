@@ -67,7 +67,7 @@ def idf(docs: DataFrame, text: str = "text") -> dict[str, float]:
     """IDF of each word of the vocabulary over all documents; the result has at most that many rows."""
     known = vocabulary()
     total = docs.count()
-    seen = docs.where(F.col(text).rlike(CUES)).select(F.explode(F.array_intersect(_words(F.translate(text, UPPER, LOWER)), _literal(known))).alias("w")).groupBy("w").count()
+    seen = docs.select(F.explode(F.array_intersect(_words(F.translate(text, UPPER, LOWER)), _literal(known))).alias("w")).groupBy("w").count()
     df = {r["w"]: r["count"] for r in seen.collect()}
     return {w: math.log((total + 1) / (df.get(w, 0) + 1)) for w in known}
 

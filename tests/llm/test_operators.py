@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import random
 import re
 
@@ -278,6 +279,15 @@ def test_no_notice_starves_another(spark):
         assert got == {i: ",".join(sorted(b)) for i, b in enumerate(bundles)}
 
 
+def test_idf_counts_every_document(spark):
+    """Words are counted in documents without a notice too."""
+    texts = ["it is free or not", "free of it", None, "the mit license", "nothing"]
+    got = licences.idf(spark.createDataFrame([(t,) for t in texts], "text string"))
+    for w in licences.vocabulary():
+        n = sum(w in ALNUM.findall((t or "").translate(LOW)) for t in texts)
+        assert abs(got[w] - math.log((len(texts) + 1) / (n + 1))) < 1e-12, w
+
+
 def test_licence_scan_runs_no_python(docs):
     import io
     from contextlib import redirect_stdout
