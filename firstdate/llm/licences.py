@@ -37,8 +37,8 @@ SHARE = 0.6
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: What stands between words before lower-casing: `[^\x00-\x2F\x3A-\x60\x7B-\x7F]+` are the words after it.
 BETWEEN = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-#: Letters that stand in every phrase and key phrase; a text without any of these has no licence words worth a look.
-CUES = r"(?i)licen|rights|permi|\bcc\b|redistribution"
+#: Letters that stand in every phrase and key phrase, 'cc' between the same borders as words; a text without any of these has no licence words worth a look.
+CUES = r"(?i)licen|rights|permi|redistribution|(^|[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F])cc([\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]|$)"
 
 
 def vocabulary() -> list[str]:

@@ -288,6 +288,13 @@ def test_idf_counts_every_document(spark):
         assert abs(got[w] - math.log((len(texts) + 1) / (n + 1))) < 1e-12, w
 
 
+def test_the_gate_has_the_borders_of_words(spark):
+    texts = {"cc_by_nc_4_0": "cc-by-nc", "x\ncc_by_nc_4_0": "cc-by-nc", "_CC_BY_NC_4_0_": "cc-by-nc", "cc by nc 4 0": "cc-by-nc", "acc by nc 4 0": "", "\u00e9cc by nc 4 0": "", "cc9 by nc 4 0": ""}
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["labels"] for r in licences.scan(docs, licences.idf(docs)).collect()}
+    assert got == dict(enumerate(texts.values()))
+
+
 def test_licence_scan_runs_no_python(docs):
     import io
     from contextlib import redirect_stdout
