@@ -198,13 +198,13 @@ def o24_asof(spark, sf_dir):
     return R.asof_join(views, buys, "user_id", "ts", "at", ["value"]).select("view_id", F.col("value").alias("last_value"))
 
 
-_SPANS = "select p_partkey, cast(p_size * 10 as int) as lo, cast(p_size * 10 + p_partkey % 25 as int) as hi from part where p_partkey <= 300"
+_SPANS = "select p_partkey, cast(p_size * 10 as int) as lo, cast(p_size * 10 + p_partkey % 25 as int) as hi from part"
 
 
 @query(f"with s as ({_SPANS}) select a.p_partkey as a, b.p_partkey as b from s a join s b on a.lo <= b.hi and b.lo <= a.hi and a.p_partkey < b.p_partkey")
 def o25_interval(spark, sf_dir):
     """Overlapping label ranges."""
-    s = _t(spark, sf_dir, "part").where("p_partkey <= 300").select("p_partkey", (F.col("p_size") * 10).cast("int").alias("lo"), (F.col("p_size") * 10 + F.col("p_partkey") % 25).cast("int").alias("hi"))
+    s = _t(spark, sf_dir, "part").select("p_partkey", (F.col("p_size") * 10).cast("int").alias("lo"), (F.col("p_size") * 10 + F.col("p_partkey") % 25).cast("int").alias("hi"))
     return R.interval_join(s.toDF("a", "lo", "hi"), s.toDF("b", "lo2", "hi2"), "lo", "hi", "lo2", "hi2", 25).where("a < b").select("a", "b")
 
 
@@ -502,12 +502,12 @@ def o71_arrow_interval(spark, sf_dir):
     return rows.select("o_orderpriority", F.round(F.col("i")[0], 2).alias("lo"), F.round(F.col("i")[1], 2).alias("hi"))
 
 
-@query(r"select doc_id, count(*) as n, max(p) as pages from (select doc_id, len(regexp_extract_all(lower(block), '[\p{L}]+')) as k, i - 1 as p, unnest(regexp_extract_all(lower(block), '[\p{L}]+')) as w from (select doc_id, unnest(string_split(text, chr(10))) as block, generate_subscripts(string_split(text, chr(10)), 1) as i from documents where doc_id < 200)) group by doc_id")
+@query(r"select doc_id, count(*) as n, max(p) as pages from (select doc_id, len(regexp_extract_all(lower(block), '[\p{L}]+')) as k, i - 1 as p, unnest(regexp_extract_all(lower(block), '[\p{L}]+')) as w from (select doc_id, unnest(string_split(text, chr(10))) as block, generate_subscripts(string_split(text, chr(10)), 1) as i from documents)) group by doc_id")
 def o72_table_function(spark, sf_dir):
     from ..functions.arrow import positions
 
     spark.udtf.register("word_positions", positions())
-    docs = _t(spark, sf_dir, "documents").where("doc_id < 200")
+    docs = _t(spark, sf_dir, "documents")
     return spark.sql("select doc_id, count(*) as n, cast(max(page) as bigint) as pages from {d}, lateral word_positions(text) group by doc_id", d=docs)
 
 
