@@ -3,6 +3,7 @@
 import re
 
 from firstdate.plans import QUERIES
+from firstdate.sources import catalogue
 
 
 def put(spark, folder, **tables):
@@ -32,3 +33,21 @@ def test_words_of_every_document(spark, tmp_path):
         if pages:
             want.append((k, len(pages), max(pages)))
     assert got(spark, tmp_path, "o72_table_function") == sorted(want)
+
+
+def test_editions_of_every_long_document(spark, tmp_path):
+    """Each document of 50 words or more gives five editions, whatever its id; two copies lend each other their dates."""
+    long = " ".join(f"word{'abcdefghij'[i % 10]}{'klmnopqrst'[i // 10]}" for i in range(60))
+    other = " ".join(f"term{'abcdefghij'[i % 10]}{'klmnopqrst'[i // 10]}" for i in range(50))
+    texts = {1: long, 2: other, 3: "too short", 5: long, 6: other + " end", 7: None}
+    put(spark, tmp_path, documents=([(k, t, f"src{k}") for k, t in texts.items()], "doc_id long, text string, source string"))
+    works = [1, 2, 5, 6]
+    editions = catalogue.planted_editions(spark, str(tmp_path)).collect()
+    assert sorted(r["record_id"] for r in editions) == sorted(10 * k + e for k in works for e in range(5))
+    for name in ("w05_rights", "w05_early", "w05_metadata_dedup", "w05_content_dedup", "w05_combined"):
+        assert sorted(r["work_id"] for r in QUERIES[name](spark, str(tmp_path)).collect()) == works, name
+    held = [r for r in editions if r["held"]]
+    content = {r["work_id"]: r["estimate"] for r in QUERIES["w05_content_dedup"](spark, str(tmp_path)).collect()}
+    for group in ((1, 5), (2, 6)):
+        first = min(r["year"] for r in held if r["work_id"] in group)
+        assert {content[k] for k in group} == {first}
