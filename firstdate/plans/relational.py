@@ -456,10 +456,10 @@ def o56_math(spark, sf_dir):
     return _t(spark, sf_dir, "part").select("p_partkey", F.abs(s - 25).alias("a"), F.floor("p_retailprice").alias("f"), F.ceil("p_retailprice").alias("c"), F.round(F.log(s), 6).alias("l"), F.round(F.exp(s / 50.0), 6).alias("e"), F.round(F.pow(s, F.lit(1.5)), 6).alias("p"), F.round(F.sqrt(s), 6).alias("s"), F.greatest(s, F.lit(25)).alias("g"), F.least(s, F.lit(25)).alias("m"), F.pmod("p_partkey", F.lit(7)).cast("long").alias("r"))
 
 
-@query("""with a as (select doc_id, string_split(left(text, 60), ' ') as w from documents)
+@query("""with a as (select doc_id, string_split(text, ' ') as w from documents)
 select doc_id, array_to_string(list_transform(w, lambda x: lower(x)), ' ') as low, len(list_filter(w, lambda x: length(x) > 4)) as long_words, cast(list_sum(list_transform(w, lambda x: length(x))) as bigint) as chars, array_to_string(w[1:2], ' ') as head, len(list_distinct(w)) as kinds, list_min(w) as least, array_to_string(list_sort(list_distinct(w)), ' ') as sorted, list_has_any(w, ['the', 'der', 'la']) as has from a""")
 def o57_array(spark, sf_dir):
-    rows = _t(spark, sf_dir, "documents").select("doc_id", F.split(F.left(F.col("text"), F.lit(60)), " ").alias("w"))
+    rows = _t(spark, sf_dir, "documents").select("doc_id", F.split(F.col("text"), " ").alias("w"))
     return rows.select("doc_id", F.array_join(F.transform("w", F.lower), " ").alias("low"), F.size(F.filter("w", lambda x: F.length(x) > 4)).cast("long").alias("long_words"), F.aggregate("w", F.lit(0).cast("long"), lambda a, x: a + F.length(x)).alias("chars"), F.array_join(F.slice("w", 1, 2), " ").alias("head"), F.size(F.array_distinct("w")).cast("long").alias("kinds"), F.array_min("w").alias("least"), F.array_join(F.array_sort(F.array_distinct("w")), " ").alias("sorted"), F.arrays_overlap("w", F.array(F.lit("the"), F.lit("der"), F.lit("la"))).alias("has"))
 
 

@@ -51,3 +51,13 @@ def test_editions_of_every_long_document(spark, tmp_path):
     for group in ((1, 5), (2, 6)):
         first = min(r["year"] for r in held if r["work_id"] in group)
         assert {content[k] for k in group} == {first}
+
+
+def test_arrays_of_whole_texts(spark, tmp_path):
+    texts = {1: "the short one", 2: " ".join(f"word{i % 13}" for i in range(40)) + " la", 3: ""}
+    put(spark, tmp_path, documents=(list(texts.items()), "doc_id long, text string"))
+    want = []
+    for k, t in texts.items():
+        w = t.split(" ")
+        want.append((k, t.lower(), sum(len(x) > 4 for x in w), sum(map(len, w)), " ".join(w[:2]), len(set(w)), min(w), " ".join(sorted(set(w))), bool({"the", "der", "la"} & set(w))))
+    assert got(spark, tmp_path, "o57_array") == sorted(want)
