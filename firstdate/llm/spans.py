@@ -3,17 +3,22 @@
 The windows of ``length`` bytes of all documents are dealt to groups by content: each window belongs to the
 smallest hash among its ``seed``-byte strings, and consecutive windows with the same smallest string travel as
 one piece.  Equal windows always meet in one group.  Pieces whose whole content stands twice are settled by
-their digest, first within each Arrow batch, so that a hot group is pre-aggregated before the shuffle; the
-distinct pieces of a group that differ are fetched from the texts and put into one suffix array per bounded
-run of groups, where previous and next smaller positions show the windows with an earlier match.  A group of
-more distinct pieces than HOT is split: its windows are compared by digest in a partial aggregate instead.
+their digest, first within each Arrow batch, so that a hot group is pre-aggregated before the shuffle, then by group
+and digest together, so that no group lands in one task; the distinct pieces of a group that differ are fetched from
+the texts and put into one suffix array per bounded run of groups.  There the previous and next smaller positions in
+suffix order give each window's longest previous factor, and the windows where it is ``length`` or more go.
+
+A group of more distinct pieces than HOT would not fit one array; its windows are compared by digest in a
+partial aggregate instead, with the same result.  Texts move only if a fixed-size filter says that they
+have a piece to fetch or a span to lose.
 
 keep="first" removes later copies and keeps the first in the order (id, digest, position); keep="none" removes
 every copy.
 
 Defined results: null text counts as empty; texts shorter than ``length`` stay whole; null ids come first in
 the order; rows that agree in id and text count as copies of each other with keep="none" and as one document
-with keep="first"; other columns pass through ``removed``.
+with keep="first"; other columns pass through ``removed``, whatever their names.  Long texts are cut into
+overlapping parts, so memory does not grow with them.  Documents are told apart by id and a 64-bit digest of the text.
 """
 
 from __future__ import annotations
@@ -26,8 +31,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
+from .members import kept, members
 from .storage import stored
-from .suffix import prefix_ranks, previous_factors
+from .suffix import longest_previous_factors, prefix_ranks
 
 LENGTH = 200
 SEED = 64
@@ -35,6 +41,10 @@ SEED = 64
 HOT = 20_000
 #: Bytes of pieces in one suffix array.
 ARRAY_BYTES = 1 << 21
+#: Windows of a long text that are handled at once.
+PART = 1 << 22
+#: Bytes of short texts that are handled at once.
+SLAB = K.SLAB_BYTES
 _POS = np.uint64((1 << 30) - 1)
 
 
@@ -85,11 +95,18 @@ def _pieces_of(keyed: DataFrame, kind: str, length: int, seed: int, first: bool)
         for batch in batches:
             data, off = K.utf8(batch.column(2))
             parts = [[], [], [], [], []]
-            for i, j in K.slabs(off):
-                got = list(pieces(data[off[i] : off[j]], off[i : j + 1] - off[i], length, seed))
-                got[2] = got[2] + i
-                for p, g in zip(parts, got, strict=True):
-                    p.append(g)
+            for i, j in K.slabs(off, SLAB):
+                # a text of more windows than PART comes in parts that share length - 1 bytes
+                for a in range(int(off[i]), max(int(off[j]) - length + 1, int(off[i]) + 1), PART) if j == i + 1 else (int(off[i]),):
+                    if j == i + 1:
+                        cut = np.array([a, min(a + PART + length - 1, off[j])])
+                    else:
+                        cut = off[i : j + 1]
+                    got = list(pieces(data[cut[0] : cut[-1]], cut - cut[0], length, seed))
+                    got[2] = got[2] + i
+                    got[3] = got[3] + (cut[0] - off[i] if j == i + 1 else 0)
+                    for p, g in zip(parts, got, strict=True):
+                        p.append(g)
             if not parts[0]:
                 continue
             h, c, doc, lo, n = (np.concatenate(p) for p in parts)
@@ -129,13 +146,13 @@ def _pieces_of(keyed: DataFrame, kind: str, length: int, seed: int, first: bool)
 
 
 def _settle(sorted_pieces: DataFrame, kind: str, first: bool) -> DataFrame:
-    """From pieces sorted by group, content and order: copies (kind 1), and one piece of each content in groups of several (kind 2).
+    """From pieces sorted by group, content and order: copies (kind 1), and the first piece of each content (kind 2).
 
-    Streams with one row of memory: the last row, and the last content's first piece until its group shows another content.
+    Streams with one row of memory, which shows whether the next batch goes on with its content.
     """
 
     def run(batches):
-        last = pending = None  # last row; (row, whether it was sent)
+        last = None
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -150,31 +167,18 @@ def _settle(sorted_pieces: DataFrame, kind: str, first: bool) -> DataFrame:
                 twin[1:] &= (key[1:] != key[:-1]) | (lo[1:] != lo[:-1])
             else:
                 twin[:-1] |= same[1:]
-            lead = np.flatnonzero(~same[skip:]) + skip  # first pieces of contents in this batch
-            rows = full.take(pa.array(lead))
-            if pending is not None:
-                rows, sent = pa.concat_batches([pending[0], rows]), pending[1]
-            else:
-                sent = False
-            g = rows.column(1).to_numpy(zero_copy_only=False)
-            several = np.zeros(len(g), bool)
-            several[1:] |= g[1:] == g[:-1]
-            several[:-1] |= g[1:] == g[:-1]
-            out = several.copy()
-            if pending is not None and sent:
-                out[0] = False
-            for k, chosen in ((1, full.filter(pa.array(twin))), (2, rows.filter(pa.array(out)))):
+            lead = np.flatnonzero(~same[skip:]) + skip
+            for k, chosen in ((1, full.filter(pa.array(twin))), (2, full.take(pa.array(lead)))):
                 if chosen.num_rows:
                     yield chosen.set_column(0, "kind", pa.array(np.full(chosen.num_rows, k, np.int8)))
-            pending = (rows.slice(len(g) - 1), bool(several[-1] or (sent and len(g) == 1)))
             last = full.slice(full.num_rows - 1)
 
     return sorted_pieces.mapInArrow(run, f"kind byte, h long, c long, id {kind}, key long, lo int, n int")
 
 
 def _fetch(keyed: DataFrame, wanted: DataFrame, kind: str, length: int) -> DataFrame:
-    """The bytes of the wanted pieces; each text meets the list of its own pieces."""
-    per = wanted.groupBy("key").agg(F.collect_list(F.struct("h", "lo", "n")).alias("cuts"))
+    """The bytes of the wanted pieces; each text that has some meets the list of its own pieces."""
+    per = stored(wanted.groupBy("id", "key").agg(F.collect_list(F.struct("h", "lo", "n")).alias("cuts")), "cuts")
 
     def run(batches):
         for batch in batches:
@@ -190,11 +194,13 @@ def _fetch(keyed: DataFrame, wanted: DataFrame, kind: str, length: int) -> DataF
             take = pa.array(doc)
             yield pa.RecordBatch.from_arrays([pa.array(h), batch.column(0).take(take), batch.column(1).take(take), pa.array(lo), pa.array(n), pa.array(frag, pa.binary())], ["h", "id", "key", "lo", "n", "frag"])
 
-    return keyed.dropDuplicates(["key"]).join(per, "key").select("id", "key", "text", "cuts").mapInArrow(run, f"h long, id {kind}, key long, lo int, n int, frag binary")
+    own = kept(keyed, "key", members(per.select("key"))).dropDuplicates(["id", "key"])
+    met = own.join(per.select(F.col("id").alias("_id"), F.col("key").alias("_key"), "cuts"), (F.col("key") == F.col("_key")) & F.col("id").eqNullSafe(F.col("_id")))
+    return met.select("id", "key", "text", "cuts").mapInArrow(run, f"h long, id {kind}, key long, lo int, n int, frag binary")
 
 
-def _array_matches(frags: DataFrame, length: int, first: bool) -> DataFrame:
-    """key, lo and n of windows with an earlier (or any other) match, by one suffix array for each run of whole groups."""
+def _array_matches(frags: DataFrame, kind: str, length: int, first: bool) -> DataFrame:
+    """id, key, lo and n of windows with an earlier (or any other) match, by one suffix array for each run of whole groups."""
 
     def solve(table):
         raw = table.column(5).to_pylist()
@@ -208,13 +214,14 @@ def _array_matches(frags: DataFrame, length: int, first: bool) -> DataFrame:
         order[pc.sort_indices(table.select(["id", "key", "lo"]), sort_keys=[("id", "ascending"), ("key", "ascending"), ("lo", "ascending")], null_placement="at_start").to_numpy()] = np.arange(len(raw))
         piece = np.searchsorted(stop, at, side="right")
         inner = at - (stop - sizes)[piece]
-        earlier, other = previous_factors(rank, (order[piece] << 20) + inner)
+        earlier, other = longest_previous_factors(rank, (order[piece] << 24) + inner)
         hit = earlier if first else other
         piece, inner = piece[hit], inner[hit]
         o = np.lexsort((inner, piece))
         d, a, m = _merged(piece[o], inner[o], np.ones(len(o), np.int64))
         keys, lo = table.column(2).to_numpy(), table.column(3).to_numpy()
-        return pa.RecordBatch.from_arrays([pa.array(keys[d]), pa.array((lo[d] + a).astype(np.int32)), pa.array(m.astype(np.int32))], ["key", "lo", "n"])
+        ids = table.column(1).combine_chunks()
+        return pa.RecordBatch.from_arrays([ids.take(pa.array(d)), pa.array(keys[d]), pa.array((lo[d] + a).astype(np.int32)), pa.array(m.astype(np.int32))], ["id", "key", "lo", "n"])
 
     def run(batches):
         held, size = [], 0
@@ -239,7 +246,7 @@ def _array_matches(frags: DataFrame, length: int, first: bool) -> DataFrame:
         if held:
             yield solve(pa.Table.from_batches(held))
 
-    return frags.repartition("h").sortWithinPartitions("h").mapInArrow(run, "key long, lo int, n int")
+    return frags.repartition("h").sortWithinPartitions("h").mapInArrow(run, f"id {kind}, key long, lo int, n int")
 
 
 def _digest_matches(frags: DataFrame, kind: str, length: int, first: bool) -> DataFrame:
@@ -255,14 +262,14 @@ def _digest_matches(frags: DataFrame, kind: str, length: int, first: bool) -> Da
                 inner = np.arange(len(own)) - np.repeat(np.cumsum(n) - n, n)
                 at = begin[own] + inner
                 take = pa.array(own)
-                yield pa.RecordBatch.from_arrays([pa.array(roll.of(at, at + length).view(np.int64)), sub.column(1).take(take), sub.column(2).take(take), pa.array((sub.column(3).to_numpy()[own] + inner).astype(np.int32))], ["w", "id", "key", "lo"])
+                yield pa.RecordBatch.from_arrays([sub.column(0).take(take), pa.array(roll.of(at, at + length).view(np.int64)), sub.column(1).take(take), sub.column(2).take(take), pa.array((sub.column(3).to_numpy()[own] + inner).astype(np.int32))], ["h", "w", "id", "key", "lo"])
 
-    rows = stored(frags.mapInArrow(run, f"w long, id {kind}, key long, lo int"), "windows")
-    seen = rows.groupBy("w").agg(F.count("*").alias("m"), F.min(F.struct("id", "key", "lo")).alias("f")).where("m > 1")
-    hit = rows.join(seen, "w")
+    rows = stored(frags.mapInArrow(run, f"h long, w long, id {kind}, key long, lo int"), "windows")
+    seen = rows.groupBy("h", "w").agg(F.count("*").alias("m"), F.min(F.struct("id", "key", "lo")).alias("f")).where("m > 1")
+    hit = rows.join(seen, ["h", "w"])
     if first:
         hit = hit.where("not (key = f.key and lo = f.lo)")
-    return hit.select("key", "lo", F.lit(1).alias("n"))
+    return hit.select("id", "key", "lo", F.lit(1).alias("n"))
 
 
 def _keyed(docs: DataFrame, key: str, text: str) -> DataFrame:
@@ -270,20 +277,20 @@ def _keyed(docs: DataFrame, key: str, text: str) -> DataFrame:
 
 
 def copies(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int = LENGTH, seed: int = SEED, keep: str = "first") -> DataFrame:
-    """key (digest of id and text) and its list of window runs to remove."""
+    """id, key (digest of id and text) and the list of window runs to remove."""
     kind, first = docs.schema[key].dataType.simpleString(), keep == "first"
     keyed = _keyed(docs, key, text)
     cut = stored(_pieces_of(keyed, kind, length, seed, first), "pieces")
-    settled = stored(_settle(cut.where("kind = 0").repartition("h").sortWithinPartitions("h", "c", "id", "key", "lo"), kind, first), "settled")
-    several = settled.where("kind = 2")
-    found = cut.where("kind = 1").select("key", "lo", "n").unionByName(settled.where("kind = 1").select("key", "lo", "n"))
-    hot = several.groupBy("h").count().where(F.col("count") > HOT).select("h")
-    if hot.isEmpty():
-        found = found.unionByName(_array_matches(_fetch(keyed, several, kind, length), length, first))
-    else:
-        found = found.unionByName(_array_matches(_fetch(keyed, several.join(hot, "h", "left_anti"), kind, length), length, first))
-        found = found.unionByName(_digest_matches(_fetch(keyed, several.join(hot, "h", "left_semi"), kind, length), kind, length, first))
-    return found.groupBy("key").agg(F.collect_list(F.struct("lo", "n")).alias("runs"))
+    settled = stored(_settle(cut.where("kind = 0").repartition("h", "c").sortWithinPartitions("h", "c", "id", "key", "lo"), kind, first), "settled")
+    found = cut.where("kind = 1").unionByName(settled.where("kind = 1")).select("id", "key", "lo", "n")
+    # groups of several contents; their sizes are counted before the shuffle
+    groups = stored(settled.where("kind = 2").groupBy("h").agg(F.count("*").alias("m")).where("m > 1"), "groups")
+    several = kept(settled.where("kind = 2").select("h", "id", "key", "lo", "n"), "h", members(groups.select("h"))).join(groups, "h")
+    found = found.unionByName(_array_matches(_fetch(keyed, several.where(F.col("m") <= HOT), kind, length), kind, length, first))
+    hot = groups.where(F.col("m") > HOT)
+    if not hot.isEmpty():
+        found = found.unionByName(_digest_matches(_fetch(keyed, several.where(F.col("m") > HOT), kind, length), kind, length, first))
+    return stored(found.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "n")).alias("runs")), "runs")
 
 
 def _kept(raw: np.ndarray, runs, length: int) -> tuple[np.ndarray, int]:
@@ -295,10 +302,17 @@ def _kept(raw: np.ndarray, runs, length: int) -> tuple[np.ndarray, int]:
     return ~gone, int((np.diff(np.concatenate(([False], gone)).astype(np.int8)) == 1).sum())
 
 
+def _with_runs(rows: DataFrame, id_: str, runs: DataFrame):
+    """(rows that surely lose nothing, the others with their runs or null); ``rows`` has a column key."""
+    some = members(runs.select("key"))
+    met = kept(rows, "key", some).join(runs.select(F.col("id").alias("_id"), F.col("key").alias("_key"), F.col("runs").alias("_runs")), (F.col("key") == F.col("_key")) & F.col(id_).eqNullSafe(F.col("_id")), "left")
+    return kept(rows, "key", some, inside=False), met.select(*[F.col(c) for c in rows.columns], "_runs")
+
+
 def report(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int = LENGTH, keep: str = "none") -> DataFrame:
     """key, n_bytes, n_removed, n_spans and kept_sha256 of every row."""
     kind = docs.schema[key].dataType.simpleString()
-    met = _keyed(docs, key, text).join(copies(docs, key, text, length, keep=keep), "key", "left").select("id", "text", "runs")
+    whole, cut = _with_runs(_keyed(docs, key, text), "id", copies(docs, key, text, length, keep=keep))
 
     def run(batches):
         for batch in batches:
@@ -313,7 +327,9 @@ def report(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int
                 digest.append(hashlib.sha256(left.tobytes()).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(off)), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(digest, pa.string())], [key, "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return met.mapInArrow(run, f"`{key}` {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    zero = F.lit(0).cast("long")
+    plain = whole.select(F.col("id").alias(key), F.octet_length("text").cast("long").alias("n_bytes"), zero.alias("n_removed"), zero.alias("n_spans"), F.sha2("text", 256).alias("kept_sha256"))
+    return plain.unionByName(cut.select("id", "text", "_runs").mapInArrow(run, f"`{key}` {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string"))
 
 
 def removed(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int = LENGTH, keep: str = "first") -> DataFrame:
@@ -322,8 +338,10 @@ def removed(docs: DataFrame, key: str = "doc_id", text: str = "text", length: in
     A cut that would split a character takes the whole character with it.
     """
     names = docs.columns
-    met = docs.withColumn("__key", F.xxhash64(key, text)).join(copies(docs, key, text, length, keep=keep).withColumnRenamed("key", "__key").withColumnRenamed("runs", "__runs"), "__key", "left")
-    at = names.index(text)
+    at, id_at = names.index(text), names.index(key)
+    # columns by place, so that no name of the rows' own can clash
+    rows = docs.select(F.xxhash64(key, text).alias("key"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)])
+    whole, cut = _with_runs(rows, f"c{id_at}", copies(docs, key, text, length, keep=keep))
 
     def run(batches):
         for batch in batches:
@@ -338,4 +356,23 @@ def removed(docs: DataFrame, key: str = "doc_id", text: str = "text", length: in
             out = pa.RecordBatch.from_arrays([pa.array(new, pa.string()) if k == at else batch.column(k) for k in range(len(names))], names)
             yield out.filter(pa.array(stay, pa.bool_()))
 
-    return met.select(*[F.col(f"`{c}`") for c in names], "__runs").mapInArrow(run, docs.schema)
+    back = whole.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(names)])
+    return back.union(cut.select(*[f"c{i}" for i in range(len(names))], "_runs").mapInArrow(run, docs.schema))
+
+
+#: The report with keep="none"; windows are compared as strings of hexadecimal digits.
+SQL = rf"""
+with d as materialized (select row_number() over () as r, doc_id, hex(encode(coalesce(text, ''))) as x from documents),
+w as materialized (select r, p, md5(substr(x, 2 * p + 1, {2 * LENGTH})) as m from (select r, x, unnest(range(0, len(x) // 2 - {LENGTH} + 1)) as p from d where len(x) >= {2 * LENGTH})),
+twice as (select m from w group by m having count(*) > 1),
+hit as (select r, p from w join twice using (m)),
+edge as (select *, case when p <= lag(p) over (partition by r order by p) + {LENGTH} then 0 else 1 end as fresh from hit),
+numbered as (select *, sum(fresh) over (partition by r order by p rows unbounded preceding) as k from edge),
+span as materialized (select r, k, min(p) as a, max(p) + {LENGTH} as b from numbered group by r, k),
+gap as (select r, k, coalesce(lag(b) over (partition by r order by k), 0) as a, a as b from span),
+per as (select r, count(*) as n_spans, cast(sum(b - a) as bigint) as n_removed, max(b) as last from span group by r),
+left_over as (select r, string_agg(substr(x, 2 * a + 1, 2 * (b - a)), '' order by a) as x from (
+  select d.r, x, a, b from gap join d using (r) union all select d.r, x, last, len(x) // 2 from per join d using (r)) group by r)
+select doc_id, cast(len(d.x) // 2 as bigint) as n_bytes, coalesce(n_removed, 0) as n_removed, coalesce(n_spans, 0) as n_spans, sha256(from_hex(coalesce(l.x, d.x))) as kept_sha256
+from d left join per using (r) left join left_over l using (r)
+"""

@@ -7,26 +7,50 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Folders of stored tables of this process, oldest first.
+_made: list[str] = []
+
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's spark.checkpoint.dir; a folder of our own only where none is set."""
+    """The session's spark.checkpoint.dir; a folder of our own only where none is set and all tasks run on this machine."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         given = spark.sparkContext._jsc.sc().getCheckpointDir()
         if given.isDefined():
             found = given.get()
-        else:
+        elif spark.sparkContext.master.startswith("local"):
             found = tempfile.mkdtemp(prefix="firstdate-")
             spark.sparkContext.setCheckpointDir(found)
+        else:
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     return found.rstrip("/")
 
 
+def _place(spark: SparkSession, path: str):
+    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return place, place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
 def stored(df: DataFrame, what: str = "table") -> DataFrame:
     """``df`` written once as Parquet and read again: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/firstdate-{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    jvm = spark.sparkContext._jvm
-    place = jvm.org.apache.hadoop.fs.Path(path)
-    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
+    place, files = _place(spark, path)
+    files.deleteOnExit(place)
+    _made.append(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def made() -> int:
+    """A mark for release()."""
+    return len(_made)
+
+
+def release(spark: SparkSession, since: int, last: bool = True) -> None:
+    """Deletes the tables stored after a mark, all but the last one unless ``last`` is false; nothing may read them later."""
+    end = len(_made) - 1 if last else len(_made)
+    for path in _made[since:end]:
+        place, files = _place(spark, path)
+        files.delete(place, True)
+    del _made[since:end]

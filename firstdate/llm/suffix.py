@@ -123,39 +123,48 @@ def prefix_ranks(data: np.ndarray, stop: np.ndarray, depth: int) -> tuple[np.nda
         width += step
 
 
-def previous_factors(ranks: np.ndarray, position: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """For suffixes in suffix order: whether an earlier position, and whether any other, has the same ``depth`` bytes.
+def smaller_before(x: np.ndarray, begin: np.ndarray) -> np.ndarray:
+    """For each place the nearest place before it, not before ``begin`` of its run, with a smaller value; begin - 1 or less if there is none.
 
-    The longest previous factor of a suffix is its match with the previous or the next smaller position in
-    suffix order; it is at least ``depth`` long exactly if that position stands in the same run of ranks.
+    Minima of 1, 2, 4, ... values that end at each place tell how far only larger values reach.
+    """
+    n = len(x)
+    if not n:
+        return np.zeros(0, np.int64)
+    at = np.arange(n)
+    longest, minima, width = int((at - begin).max()) + 1, [x], 1
+    while 2 * width <= longest:
+        m = minima[-1].copy()
+        m[width:] = np.minimum(minima[-1][width:], minima[-1][:-width])
+        minima.append(m)
+        width *= 2
+    p = at - 1
+    for m in reversed(minima):
+        p = np.where((p - width + 1 >= begin) & (m[np.maximum(p, 0)] > x), p - width, p)
+        width //= 2
+    return p
+
+
+def longest_previous_factors(ranks: np.ndarray, position: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For suffixes in suffix order: whether the longest previous factor, and whether any other match, has the ranks' depth or more.
+
+    A suffix's longest previous factor is its match with the previous or with the next suffix in suffix order that has a
+    smaller position, whichever is longer.  Matches of the depth or more are those inside a run of equal ranks, so
+    both neighbours are looked for inside the run; suffixes that are alone in theirs have shorter factors.
     """
     fresh = np.ones(len(ranks), bool)
     fresh[1:] = ranks[1:] != ranks[:-1]
-    begin = np.flatnonzero(fresh)
-    least = np.minimum.reduceat(position, begin) if len(begin) else position
-    size = np.diff(np.append(begin, len(ranks)))
-    run = np.cumsum(fresh) - 1
-    return position != least[run], size[run] > 1
-
-
-def longest_previous_factors(data: bytes) -> list[int]:
-    """Full LPF array of one string, by smaller neighbours in suffix order; for small inputs and tests."""
-    n = len(data)
-    order = sorted(range(n), key=lambda i: data[i:])
-
-    def common(i: int, j: int) -> int:
-        k = 0
-        while i + k < n and j + k < n and data[i + k] == data[j + k]:
-            k += 1
-        return k
-
-    found = [0] * n
-    for walk in (order, order[::-1]):
-        stack: list[int] = []
-        for p in walk:
-            while stack and stack[-1] > p:
-                stack.pop()
-            if stack:
-                found[p] = max(found[p], common(p, stack[-1]))
-            stack.append(p)
-    return found
+    alone = fresh & np.append(fresh[1:], True)
+    slots = np.flatnonzero(~alone)
+    x, head = position[slots], fresh[slots]
+    n = len(slots)
+    at = np.arange(n)
+    begin = np.maximum.accumulate(np.where(head, at, 0)) if n else at
+    stop = np.append(head[1:], True) if n else head
+    end = np.minimum.accumulate(np.where(stop, at, n)[::-1])[::-1] if n else at
+    earlier = smaller_before(x, begin) >= begin  # previous smaller position
+    later = smaller_before(x[::-1], (n - 1 - end)[::-1])[::-1]  # next smaller position, from the other end
+    earlier |= later >= n - 1 - end
+    first, other = np.zeros(len(ranks), bool), ~alone
+    first[slots] = earlier
+    return first, other
