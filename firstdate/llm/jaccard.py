@@ -20,11 +20,13 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
 from .graph import components
+from .members import members
 from .storage import stored
 
 #: Least repeats of a heavy shingle, and most shingles that are told apart from light ones; it bounds what is broadcast.
@@ -37,7 +39,10 @@ CELLS = 256
 FILTER_BITS = 1 << 24
 #: Rounds in which pivots are compared, before all pairs of different components are.
 PIVOT_ROUNDS = 1
-DEBUG = False
+#: Members of a posting that one task compares with the classes outside its largest component.
+TILE = 512
+#: Parts of the documents of a large component when they meet its smallest id.
+SALTS = 16
 
 
 def _lower(column):
@@ -100,10 +105,11 @@ def _order(docs: DataFrame, text: str, n: int) -> Order:
     return Order(table.column(0).to_numpy().view(np.uint64), table.column(1).to_numpy())
 
 
-def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order: Order) -> DataFrame:
+def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order: Broadcast) -> DataFrame:
     """doc, cls (null without shingles), n, the prefix of each document, the place of its last shingle in the order, and the sizes of its cells."""
 
     def run(batches):
+        level_of = order.value
         for batch in batches:
             data, off = _lower(batch.column(1))
             ids, sizes, heads, head_sizes, lasts, cells = [], [], [], [], [], []
@@ -114,7 +120,7 @@ def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order:
                 sizes.append(m)
                 doc = K.owner(before)
                 cells.append(np.minimum(np.bincount(doc * CELLS + ((h >> K.U64(40)).astype(np.int64) & (CELLS - 1)), minlength=len(m) * CELLS), 127).astype(np.int8))
-                place = (order.of(h).astype(np.uint64) << K.U64(58)) | (h >> K.U64(6))
+                place = (level_of.of(h).astype(np.uint64) << K.U64(58)) | (h >> K.U64(6))
                 o = K.by_doc(place, doc)
                 h, place = h[o], place[o]
                 take = np.where(m > 0, m + (-percent * m) // 100 + 1, 0)
@@ -133,55 +139,18 @@ def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order:
     return docs.select(key, text).mapInArrow(run, f"doc {kind}, cls long, n long, prefix array<long>, last long, cells array<tinyint>")
 
 
-def _filter_of(classes: DataFrame) -> np.ndarray:
-    """Bits set for the classes; a fixed size whatever their number."""
-
-    def add(batch, total):
-        b = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64) & K.U64(FILTER_BITS - 1)
-        np.bitwise_or.at(total, (b >> K.U64(6)).astype(np.int64), (np.uint64(1) << (b & K.U64(63))).view(np.int64))
-
-    return _ored(classes, FILTER_BITS // 64, add)
-
-
-def _ored(df: DataFrame, size: int, add) -> np.ndarray:
-    def partial(batches):
-        total = np.zeros(size, np.int64)
-        for batch in batches:
-            if batch.num_rows:
-                add(batch, total)
-        for b in range(0, size, 4096):
-            if total[b : b + 4096].any():
-                yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([total[b : b + 4096].tobytes()], pa.binary())], ["block", "part"])
-
-    def merge(batches):
-        held = {}
-        for batch in batches:
-            for b, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                got = np.frombuffer(raw.as_py(), np.int64)
-                held[b] = held[b] | got if b in held else got
-        if held:
-            yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int32()), pa.array([v.tobytes() for v in held.values()], pa.binary())], ["block", "part"])
-
-    out = np.zeros(size, np.int64)
-    shape = "block int, part binary"
-    for row in df.coalesce(32).mapInArrow(partial, shape).repartition(16, "block").mapInArrow(merge, shape).collect():
-        got = np.frombuffer(row[1], np.int64)
-        out[row[0] : row[0] + len(got)] = got
-    return out.view(np.uint64)
-
-
-def _sets(docs: DataFrame, text: str, n: int, order: Order, wanted: np.ndarray) -> DataFrame:
+def _sets(docs: DataFrame, text: str, n: int, order: Broadcast, wanted: Broadcast) -> DataFrame:
     """cls, n and the shingles by fragment, of the classes that pass the filter; one row for each class and task."""
 
     def run(batches):
         seen: set[int] = set()
+        level_of, known = order.value, wanted.value
         for batch in batches:
             data, off = _lower(batch.column(0))
             for i, j in K.slabs(off):
                 h, before, _ = K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)
                 cls, m = _digests(h, before), np.diff(before)
-                b = cls.view(np.uint64) & K.U64(FILTER_BITS - 1)
-                pick = np.flatnonzero((m > 0) & ((wanted[(b >> K.U64(6)).astype(np.int64)] >> (b & K.U64(63))) & K.U64(1)).astype(bool))
+                pick = np.flatnonzero((m > 0) & known.of(cls))
                 pick = np.array([p for p in pick if not (int(cls[p]) in seen or seen.add(int(cls[p])))], np.int64)
                 if len(seen) > 1_000_000:
                     seen.clear()
@@ -190,7 +159,7 @@ def _sets(docs: DataFrame, text: str, n: int, order: Order, wanted: np.ndarray)
                 at = np.concatenate([np.arange(before[p], before[p + 1]) for p in pick])
                 own = np.repeat(np.arange(len(pick)), m[pick])
                 x = h[at]
-                level = order.of(x)
+                level = level_of.of(x)
                 # light shingles: by hash into all fragments but the last, which has the heavy ones
                 frag = np.where(level > 0, FRAGMENTS - 1, (x >> K.U64(32)).astype(np.int64) % (FRAGMENTS - 1))
                 slot = own * FRAGMENTS + frag
@@ -266,7 +235,7 @@ def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4, percent: int = 85) -> tuple[DataFrame, DataFrame]:
     """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
-    order = _order(docs, text, n)
+    order = docs.sparkSession.sparkContext.broadcast(_order(docs, text, n))
     base = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
     posts = stored(_posts(base, percent), "postings")
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
@@ -286,10 +255,12 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
             pairs = held.join(pivot.select("tok", "p"), "tok").where("comp <> p.comp").select(F.least("cls", "p.cls").alias("a"), F.greatest("cls", "p.cls").alias("b"), F.col("n").alias("n_a"), F.col("p.n").alias("n_b"), F.col("pos").alias("i"), F.col("p.pos").alias("j"))
         else:
             # all pairs of different components in a posting; its largest component is never paired with itself
-            sizes = held.groupBy("tok", "comp").agg(F.count("*").alias("m")).groupBy("tok").agg(F.max_by("comp", F.struct("m", "comp")).alias("major"), F.count("*").alias("k")).where("k > 1")
-            mixed = stored(held.join(sizes.select("tok", "major"), "tok"), "mixed")
-            side = lambda c, i: mixed.select("tok", "major", F.col("comp").alias(f"c_{c}"), F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("pos").alias(i))
-            pairs = side("a", "i").where("c_a <> major").join(side("b", "j").drop("major"), "tok").where("c_a <> c_b and (c_b = major or a < b)").where(close)
+            # a posting is cut into tiles, so that none is compared by one task
+            sizes = held.groupBy("tok", "comp").agg(F.count("*").alias("m")).groupBy("tok").agg(F.max_by("comp", F.struct("m", "comp")).alias("major"), F.count("*").alias("k"), F.ceil(F.sum("m") / TILE).cast("int").alias("tiles")).where("k > 1")
+            mixed = stored(held.join(sizes.select("tok", "major", "tiles"), "tok"), "mixed")
+            side = lambda c, i, tile: mixed.select("tok", "major", F.col("comp").alias(f"c_{c}"), F.col("cls").alias(c), F.col("n").alias(f"n_{c}"), F.col("pos").alias(i), tile.alias("tile"))
+            few = side("a", "i", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).where("c_a <> major")
+            pairs = few.join(side("b", "j", F.pmod(F.xxhash64("cls"), F.col("tiles")).cast("int")).drop("major"), ["tok", "tile"]).where("c_a <> c_b and (c_b = major or a < b)").where(close)
             pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "n_a", "n_b", "i", "j")
         pairs = pairs.where(close).select("a", "b").distinct()
         if done is not None:
@@ -297,12 +268,10 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
         pairs = stored(pairs, "pairs")
         done = pairs if done is None else done.unionByName(pairs)
         likely = stored(promising(pairs, heads, percent), "likely")
-        sets = _sets(docs, text, n, order, _filter_of(likely.select(F.explode(F.array("a", "b")))))
+        sets = _sets(docs, text, n, order, members(likely.select(F.explode(F.array("a", "b"))), FILTER_BITS))
         new = stored(overlaps(likely, stored(sets, "sets")).where(f"100 * shared >= {percent} * (n_a + n_b - shared)").select("a", "b"), "links")
         found = new if found is None else found.unionByName(new)
         comps = components(found)
-        if DEBUG:
-            print(turn, "posts", held.count(), "pairs", pairs.count(), "likely", likely.count(), "links", new.count(), "comps", comps.select("comp").distinct().count(), "nodes", comps.count())
     return base.select("doc", "cls", "n"), comps
 
 
@@ -310,8 +279,11 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4
     """key, n_shingles and component_id of every row."""
     base, comps = links(docs, key, text, n, percent)
     group = base.join(comps.withColumnRenamed("node", "cls"), "cls", "left").select("doc", "n", F.coalesce("comp", "cls").alias("comp"))
-    first = group.where("comp is not null").groupBy("comp").agg(F.min("doc").alias("component_id"))
-    return group.join(first, "comp", "left").select(F.col("doc").alias(key), F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc").alias("component_id"))
+    # only components of several documents have another smallest id; the documents of one meet it in parts
+    first = group.where("comp is not null").groupBy("comp").agg(F.min("doc").alias("component_id"), F.count("*").alias("m")).where("m > 1")
+    first = first.select("comp", "component_id", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    met = group.withColumn("salt", F.pmod(F.xxhash64("doc"), F.lit(SALTS)).cast("int")).join(first, ["comp", "salt"], "left")
+    return met.select(F.col("doc").alias(key), F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc").alias("component_id"))
 
 
 def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 5, percent: int = 80) -> DataFrame:
@@ -321,13 +293,16 @@ def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text", n:
     agree in every column one stays.  Only keys, digests and components are compared; the texts are joined to
     the chosen digests once.
     """
-    mark = F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns])
-    base, comps = links(docs.withColumn("__mark", F.struct(F.col(key).alias("k"), mark.alias("h"))), "__mark", text, n, percent)
+    names = docs.columns
+    # columns by place, so that no name of the rows' own can clash
+    rows = docs.select(F.xxhash64(*[F.col(f"`{c}`") for c in names]).alias("h"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(names)])
+    at = f"c{names.index(key)}"
+    base, comps = links(rows.select(F.struct(F.col(at).alias("k"), F.col("h")).alias("mark"), F.col(f"c{names.index(text)}").alias("text")), "mark", "text", n, percent)
     group = base.where("cls is not null").join(comps.withColumnRenamed("node", "cls"), "cls", "left").select("doc", F.coalesce("comp", "cls").alias("comp"))
     # null keys come last
-    chosen = group.groupBy("comp").agg(F.min(F.struct(F.col("doc.k").isNull().alias("z"), F.col("doc.k").alias("k"), F.col("doc.h").alias("h"))).alias("m")).select(F.col("m.h").alias("__h"))
-    empty = base.where("cls is null").select(F.col("doc.h").alias("__h")).distinct()
-    return docs.withColumn("__h", mark).dropDuplicates(["__h"]).join(chosen.unionByName(empty).distinct(), "__h", "left_semi").drop("__h")
+    chosen = group.groupBy("comp").agg(F.min(F.struct(F.col("doc.k").isNull().alias("z"), F.col("doc.k").alias("k"), F.col("doc.h").alias("h"))).alias("m")).select(F.col("m.h").alias("h"))
+    empty = base.where("cls is null").select(F.col("doc.h").alias("h")).distinct()
+    return rows.dropDuplicates(["h"]).join(chosen.unionByName(empty).distinct(), "h", "left_semi").select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(names)])
 
 
 SQL = r"""
