@@ -5,7 +5,8 @@ of the vocabulary are weighed by inverse document frequency over the whole corpu
 highest-IDF words of each template are looked up; each occurrence votes for (template, file place - template place), so
 votes for one template at one relative position are the intersection of the postings there; a template is a
 label of the file if enough of its looked-up words agree at one position and its key phrase stands at the place
-that this position gives.  Base phrases are counted wherever their words stand consecutively.
+that this position gives.  Base phrases are counted wherever their words stand consecutively.  The rarest word of each phrase and key phrase
+is looked up first; a file without any of them can have no label, and only its words are counted.
 
 Defined results: null text counts as empty, with no words, places or labels and score 0; ties between
 template positions go to the smaller; repeated rows and null ids keep their rows; other columns are not read.
@@ -37,8 +38,6 @@ SHARE = 0.6
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: What stands between words before lower-casing: `[^\x00-\x2F\x3A-\x60\x7B-\x7F]+` are the words after it.
 BETWEEN = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-#: Letters that stand in every phrase and key phrase, 'cc' between the same borders as words; a text without any of these has no licence words worth a look.
-CUES = r"(?i)licen|rights|permi|redistribution|(^|[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F])cc([\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]|$)"
 
 
 def vocabulary() -> list[str]:
@@ -59,6 +58,17 @@ def _count_words(text: Column) -> Column:
     return F.get(F.transform(F.array(F.split(text, BETWEEN)), real), F.lit(0))
 
 
+def gate(weight: dict[str, float]) -> str:
+    """Pattern of all texts that can have a label: the rarest word of each phrase and key phrase, in any case.
+
+    A label needs its whole phrase, so no text without these words has one; short words stand between the borders of words.
+    """
+    edge = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]"
+    phrases = [p for p, _ in PHRASES] + [k for _, _, k in TEMPLATES]
+    rare = sorted({max(p.split(), key=lambda w: (weight.get(w, 0.0), len(w), w)) for p in phrases})
+    return "(?i)" + "|".join(w if len(w) > 3 else f"(?:^|{edge}){w}(?:{edge}|$)" for w in rare)
+
+
 def _literal(values) -> Column:
     return F.array(*[F.lit(v) for v in values])
 
@@ -141,7 +151,7 @@ def scan(docs: DataFrame, weight: dict[str, float], key: str = "doc_id", text: s
     cut = docs.select(
         F.col(key).alias("k"),
         _count_words(body).alias("n_words"),
-        F.when(body.rlike(CUES), F.translate(body, UPPER, LOWER)).alias("x"),
+        F.when(body.rlike(gate(weight)), F.translate(body, UPPER, LOWER)).alias("x"),
     )
 
     def look(words: Column) -> Column:
@@ -174,3 +184,36 @@ def _keyed(words: Column, vote: Column) -> Column:
         at = next(i for i in range(len(n)) if n[i : i + len(p)] == p)
         test = test | ((vote["t"] == t) & (vote["o"] + at >= 0) & _phrase_at(words, vote["o"] + at, p))
     return test
+
+
+def _sql() -> str:
+    """The same rows in DuckDB; postings, templates and phrases are the tables above."""
+    post = ", ".join(f"({t}, {p}, '{w}')" for t, (_, n, _) in enumerate(TEMPLATES) for p, w in enumerate(n.split()))
+    kinds = []
+    for t, (label, notice, key) in enumerate(TEMPLATES):
+        n, k = notice.split(), key.split()
+        at = next(i for i in range(len(n)) if n[i : i + len(k)] == k)
+        kinds.append(f"({t}, '{label}', {len(n)}, '{key}', {at}, {len(k)})")
+    phrases = ", ".join(f"('{p}', '{label}', {len(p.split())})" for p, label in PHRASES)
+    return rf"""
+with post(t, p, w) as (values {post}), kind(t, label, size, phrase, key_at, n) as (values {", ".join(kinds)}), phrase(phrase, label, n) as (values {phrases}),
+d as materialized (select row_number() over () as r, doc_id,
+    regexp_extract_all(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as ws from documents),
+tok as materialized (select r, w, i from (select r, unnest(ws) as w, generate_subscripts(ws, 1) - 1 as i from d) where w in (select w from post)),
+df as (select w, (select count(distinct r) from tok where tok.w = v.w) as df from (select distinct w from post) v),
+base as (select tok.r, tok.i, label from tok join phrase on tok.w = split_part(phrase, ' ', 1) join d on d.r = tok.r where array_to_string(ws[i + 1 : i + n], ' ') = phrase),
+chosen as (select r, t, w from (select distinct r, t, w from tok join post using (w)) join df using (w) qualify row_number() over (partition by r, t order by df, w) <= {RARE}),
+most as (select r, t, count(*) as m from chosen join post using (t, w) group by r, t),
+votes as (select r, t, i - p as o, count(*) as v from chosen join post using (t, w) join tok using (r, w) group by all),
+passing as (select votes.r, label, v / greatest(m, least(size, 3)) as share from votes join most using (r, t) join kind using (t) join d on d.r = votes.r
+  where v / greatest(m, least(size, 3)) >= {SHARE} and o + key_at >= 0 and array_to_string(ws[o + key_at + 1 : o + key_at + n], ' ') = phrase),
+b as (select r, count(*) as n_base, min(i) as first_word, max(i) as last_word, string_agg(distinct label, ',' order by label) as base_labels from base group by r),
+l as (select r, string_agg(distinct label, ',' order by label) as labels from (select r, label from base union all select r, label from passing) group by r),
+s as (select r, max(share) as share from passing group by r)
+select doc_id, cast(len(ws) as bigint) as n_words, coalesce(n_base, 0) as n_base, cast(first_word as bigint) as first_word, cast(last_word as bigint) as last_word,
+  coalesce(base_labels, '') as base_labels, coalesce(labels, '') as labels, greatest(case when n_base > 0 then 1.0::double else 0.0::double end, least(coalesce(share, 0.0), 1.0::double)) as score
+from d left join b using (r) left join l using (r) left join s using (r)
+"""
+
+
+SQL = _sql()
