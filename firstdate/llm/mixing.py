@@ -4,14 +4,18 @@ The token budget goes down the tree by integer weights.  Among siblings it is fi
 more than its subtree can give (its tokens times the epochs allowed), and what one cannot use goes to its
 siblings in proportion to their weights, to the level above only what all of them cannot use.  A leaf's budget
 is read as whole seeded epochs and, in one more epoch, the longest prefix of its documents in seeded order whose
-tokens fit.
+tokens fit.  What a leaf's prefix leaves over, since its next document does not fit, goes on to the next leaf: to the
+sources of the same language, then to the next language of the domain.  So every domain that has documents left ends
+within one document of its budget.
 
-The prefix needs no sort of a whole leaf: the order's keys are cut into buckets of about BUCKET_DOCS documents,
-bucket sums give the one bucket where the budget ends, and only that bucket is sorted.
+The prefix needs no sort of a whole leaf: the order's keys are cut into buckets of about BUCKET_DOCS documents, bucket
+sums give the few buckets where the budget can end, and only these are sorted, each by itself.  The result is one key
+for each leaf, so documents are chosen by a comparison in their row.
 
 Defined results: null or empty text has no tokens and is taken along within its place of the order; a null
-domain, language or source is a node of its own named `none`; equal keys (repeated rows) are ordered by their
-tokens; no documents give no rows; a budget beyond what the tree can give yields all epochs.
+domain, language or source is a node of its own named `none`; rows of equal key and tokens (repeated rows) stand or fall
+together; no documents give no rows; a budget beyond what the tree can give yields all epochs.  The tree, one row for each
+leaf, is handled as metadata: the leaves of a domain pass one task.
 """
 
 from __future__ import annotations
@@ -69,33 +73,69 @@ def _order_key(seed: int, epoch: Column, key: Column) -> Column:
     return F.conv(F.substring(F.md5(text), 1, KEY_BITS // 4), 16, 10).cast("long")
 
 
-def mix(docs: DataFrame, domain: Column, weights: dict[str, dict[str, int]], budget: str | int = "all_tokens div 2", default: int = 1, epochs: int = 2, seed: int = 17, key: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source") -> DataFrame:
+def _allowed(plan: DataFrame, border: DataFrame) -> DataFrame:
+    """plan with ``allow``, the tokens of each leaf's prefix; what one leaf leaves over goes on to the next of its domain.
+
+    ``border`` has the running token sums that can be chosen: the last one within the leaf's own budget, and those beyond
+    it by no more than the longest text.  A leaf leaves less than its next text, so no more than that is ever carried on.
+    """
+    steps = border.groupBy(*LEVELS).agg(F.array_sort(F.collect_set("upto")).alias("steps"))
+    leaf = plan.join(steps, LEVELS, "left").withColumn("steps", F.when(F.col("open"), F.coalesce("steps", F.array().cast("array<bigint>"))).otherwise(F.array().cast("array<bigint>")))
+    row = F.struct(*[F.col(c) for c in LEVELS[1:]], "left", "steps")
+
+    def step(acc: Column, x: Column) -> Column:
+        have = x["left"] + acc["carry"]
+        got = F.coalesce(F.array_max(F.filter(x["steps"], lambda s: s <= have)), F.lit(0).cast("long"))
+        done = F.struct(*[x[c].alias(c) for c in LEVELS[1:]], got.alias("allow"))
+        return F.struct((have - got).alias("carry"), F.concat(acc["done"], F.array(done)).alias("done"))
+
+    start = F.struct(F.lit(0).cast("long").alias("carry"), F.array().cast(f"array<struct<{LEVELS[1]}:string,{LEVELS[2]}:string,allow:bigint>>").alias("done"))
+    walk = leaf.groupBy(LEVELS[0]).agg(F.array_sort(F.collect_list(row)).alias("rows")).select(LEVELS[0], F.inline(F.aggregate("rows", start, step, lambda a: a["done"])))
+    return plan.join(walk, LEVELS)
+
+
+def mix(docs: DataFrame, domain: Column, weights: dict[str, dict[str, int]], budget: str | int = "all_tokens div 2", default: int = 1, epochs: int = 2, seed: int = 17, key: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source", carry: bool = False) -> DataFrame:
     """key, domain, lang, source, n_tokens, epoch and order_key of every chosen document, once for each epoch.
 
     ``budget`` is a number of tokens, or SQL over all_tokens.  Sorted by epoch and order_key the rows of a leaf
-    are its stream; order_key is given for the last, partial epoch's order and for whole epochs alike.
+    are its stream; order_key is given for the last, partial epoch's order and for whole epochs alike.  With ``carry`` the
+    rows are the documents with all their columns, and mix_domain, mix_tokens, mix_epoch and mix_order after them.
     """
-    slim = docs.select(F.col(key).alias("k"), F.coalesce(domain.cast("string"), F.lit("none")).alias("domain"), F.coalesce(F.col(lang).cast("string"), F.lit("none")).alias("lang"), F.coalesce(F.col(source).cast("string"), F.lit("none")).alias("source"), count_words(F.col(text)).alias("n"))
-    slim = stored(slim, "lengths")
-    leaves = slim.groupBy(*LEVELS).agg(F.sum("n").alias("tokens"), F.count("*").alias("n_docs"))
-    plan = budgets(leaves, budget, weights, default, epochs)
+    own = [F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")] if carry else []
+    lean = docs.select(*own, F.col(key).alias("k"), F.coalesce(domain.cast("string"), F.lit("none")).alias("domain"), F.coalesce(F.col(lang).cast("string"), F.lit("none")).alias("lang"), F.coalesce(F.col(source).cast("string"), F.lit("none")).alias("source"), count_words(F.col(text)).alias("n"))
+    slim = stored(lean.select("k", *LEVELS, "n"), "lengths")
+    leaves = slim.groupBy(*LEVELS).agg(F.sum("n").alias("tokens"), F.count("*").alias("n_docs"), F.max("n").alias("longest"))
+    plan = budgets(leaves, budget, weights, default, epochs).join(leaves.select(*LEVELS, "longest"), LEVELS)
     plan = plan.withColumn("whole", F.when(F.col("tokens") > 0, F.expr("least(quota div tokens, %d)" % epochs)).otherwise(0).cast("int"))
-    plan = plan.withColumn("left", F.when(F.col("whole") < epochs, F.col("quota") - F.col("whole") * F.col("tokens")).otherwise(0))
+    plan = plan.withColumn("open", F.col("whole") < epochs).withColumn("left", F.when(F.col("open"), F.col("quota") - F.col("whole") * F.col("tokens")).otherwise(F.lit(0)).cast("long"))
     bits = F.greatest(F.lit(0), F.ceil(F.log2(F.col("n_docs") / BUCKET_DOCS))).cast("int")
-    plan = stored(plan.withColumn("bits", bits).select(*LEVELS, "whole", "left", F.expr("shiftleft(1L, bits)").alias("buckets")), "plan")
-    keyed = slim.join(plan, LEVELS).withColumn("u", _order_key(seed, F.col("whole"), F.col("k"))).withColumn("b", F.expr(f"u div ({1 << KEY_BITS} div buckets)"))
-    sums = keyed.groupBy(*LEVELS, "left", "b").agg(F.sum("n").alias("n"))
-    run = W.partitionBy(*LEVELS).orderBy("b")
-    sums = sums.withColumn("upto", F.sum("n").over(run)).where(F.col("upto") > F.col("left"))
-    edge = sums.groupBy(*LEVELS).agg(F.min(F.struct("b", (F.col("upto") - F.col("n")).alias("before"))).alias("e")).select(*LEVELS, F.col("e.b").alias("edge"), F.col("e.before").alias("before"))
-    keyed = keyed.join(edge, LEVELS, "left")
-    inside = keyed.where("edge is null or b < edge").withColumn("extra", F.expr(f"whole < {epochs}"))
-    at = W.partitionBy(*LEVELS).orderBy("u", "n").rowsBetween(W.unboundedPreceding, 0)
-    border = keyed.where("b = edge").withColumn("extra", (F.col("whole") < epochs) & ((F.col("before") + F.sum("n").over(at)) <= F.col("left")))
-    out = inside.unionByName(border).unionByName(keyed.where("b > edge").withColumn("extra", F.lit(False)))
-    epochs_of = F.expr("whole + cast(extra as int)")
-    out = out.where(epochs_of > 0).withColumn("epoch", F.explode(F.sequence(F.lit(0), epochs_of - 1)))
-    return out.select(F.col("k").alias(key), *LEVELS, F.col("n").alias("n_tokens"), "epoch", _order_key(seed, F.col("epoch"), F.col("k")).alias("order_key"))
+    plan = plan.withColumn("reach", F.col("left") + F.max("longest").over(W.partitionBy("domain")))
+    plan = stored(plan.withColumn("bits", bits).select(*LEVELS, "tokens", "whole", "open", "left", "reach", F.expr("shiftleft(1L, bits)").alias("buckets")), "plan")
+    keyed = lambda rows, plan: rows.join(plan, LEVELS).withColumn("u", _order_key(seed, F.col("whole"), F.col("k"))).withColumn("b", F.expr(f"u div ({1 << KEY_BITS} div buckets)"))
+    # buckets in which a chosen prefix can end: the running sum passes the budget there, or stays within reach of it
+    sums = keyed(slim, plan.where("open").select(*LEVELS, "whole", "left", "reach", "buckets")).groupBy(*LEVELS, "left", "reach", "b").agg(F.sum("n").alias("n"))
+    sums = sums.withColumn("before", F.sum("n").over(W.partitionBy(*LEVELS).orderBy("b")) - F.col("n"))
+    edge = stored(sums.where("before + n >= left and before <= reach").select(*LEVELS, "b", "before"), "edge")
+    met = keyed(slim, plan.where("open").select(*LEVELS, "whole", "left", "reach", "buckets")).join(edge, [*LEVELS, "b"])
+    # rows of equal key and tokens are peers: they have one sum
+    at = W.partitionBy(*LEVELS, "b").orderBy("u", "n")
+    met = stored(met.withColumn("upto", F.col("before") + F.sum("n").over(at)).where("upto <= reach").select(*LEVELS, "u", "n", "upto", "left"), "border")
+    within = met.where("upto <= left").groupBy(*LEVELS).agg(F.max("upto").alias("upto"))
+    first = edge.groupBy(*LEVELS).agg(F.min("before").alias("upto"))  # the sum before the border, where its first text does not fit
+    border = met.where("upto > left").select(*LEVELS, "upto").unionByName(within).unionByName(first.join(plan, LEVELS).where("upto <= left").select(*LEVELS, "upto"))
+    chosen = _allowed(plan, border)
+    # the last chosen row of each leaf; all keys up to it are in
+    last = chosen.select(*LEVELS, "allow").join(met, LEVELS).where("upto <= allow").groupBy(*LEVELS).agg(F.max(F.struct("u", "n")).alias("last"))
+    start = edge.groupBy(*LEVELS).agg(F.min("b").alias("start"))
+    cut = stored(chosen.join(last, LEVELS, "left").join(start, LEVELS, "left").select(*LEVELS, "whole", "open", "buckets", "start", "last"), "cut")
+    rows = keyed(lean if carry else slim, cut)
+    extra = F.expr("open and (start is null or b < start or coalesce(struct(u, n) <= last, false))")
+    epochs_of = F.col("whole") + extra.cast("int")
+    out = rows.withColumn("epochs", epochs_of).where("epochs > 0").withColumn("epoch", F.explode(F.sequence(F.lit(0), F.col("epochs") - 1)))
+    place = _order_key(seed, F.col("epoch"), F.col("k"))
+    if carry:
+        return out.select("row.*", F.col("domain").alias("mix_domain"), F.col("n").alias("mix_tokens"), F.col("epoch").alias("mix_epoch"), place.alias("mix_order"))
+    return out.select(F.col("k").alias(key), *LEVELS, F.col("n").alias("n_tokens"), "epoch", place.alias("order_key"))
 
 
 #: Target of the registered query and of the pipeline's last stage.
@@ -109,7 +149,7 @@ def domain_of(source: Column) -> Column:
 
 
 SQL = r"""
-with d as (
+with recursive d as (
   select doc_id, coalesce(['web', 'books', 'code', 'forum'][try_cast(nullif(regexp_extract(source, '([0-9]{1,9})$', 1), '') as int) % 4 + 1], 'none') as domain,
     coalesce(lang, 'none') as lang, coalesce(source, 'none') as source,
     len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) as n
@@ -132,7 +172,14 @@ b3 as (select domain, lang, source, tokens, case when is_full then cap else (giv
 p as (select *, case when tokens > 0 then least(quota // tokens, 2) else 0 end as whole from b3),
 q as (select *, case when whole < 2 then quota - whole * tokens else 0 end as rem from p),
 u as (select d.*, whole, rem, ('0x' || substr(md5(concat_ws('|', '17', whole::int::varchar, coalesce(doc_id::varchar, ''))), 1, 15))::bigint as u from d join q using (domain, lang, source)),
-x as (select *, whole < 2 and sum(n) over (partition by domain, lang, source order by u, n rows between unbounded preceding and current row) <= rem as extra from u),
+c as materialized (select *, cast(sum(n) over (partition by domain, lang, source order by u, n) as bigint) as upto from u),
+lf as materialized (select domain, lang, source, whole, rem::bigint as rem, row_number() over (partition by domain order by lang, source) as k from q),
+cs as materialized (select distinct domain, lang, source, upto from c where whole < 2),
+f(domain, k, lang, source, allow, carry) as (select distinct domain, 0::bigint, ''::varchar, ''::varchar, 0::bigint, 0::bigint from q
+  union all select l.domain, l.k, l.lang, l.source, coalesce(max(cs.upto), 0)::bigint, (any_value(l.rem + f.carry) - coalesce(max(cs.upto), 0))::bigint
+    from f join lf l on l.domain = f.domain and l.k = f.k + 1 left join cs on cs.domain = l.domain and cs.lang = l.lang and cs.source = l.source and cs.upto <= l.rem + f.carry
+    group by l.domain, l.k, l.lang, l.source),
+x as (select c.*, whole < 2 and upto <= allow as extra from c join f on f.domain = c.domain and f.lang = c.lang and f.source = c.source and f.k > 0),
 y as (select *, unnest(range(0, (whole + extra::int)::bigint)) as epoch from x)
 select doc_id, domain, lang, source, n::bigint as n_tokens, epoch::int as epoch,
   ('0x' || substr(md5(concat_ws('|', '17', epoch::varchar, coalesce(doc_id::varchar, ''))), 1, 15))::bigint as order_key from y
