@@ -91,6 +91,9 @@ QUERIES = {
 }
 #: Operators that SQL cannot express at the size of the oracle's tables are tested against brute force instead.
 SQL: dict[str, str] = {
+    "op3_benchmark_decontamination": decontaminate.SQL,
+    "op6_licence_scan": licences.SQL,
+    "op7_suffix_array_dedup": spans.SQL,
     "op8_chat_perspectives": chat.SQL,
     "op9_source_mixing": mixing.SQL.replace("{docs}", "documents"),
     "op10_ngram_jaccard_join": jaccard.SQL,
