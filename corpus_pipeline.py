@@ -1,7 +1,11 @@
 """Cleaning of a corpus in stages, each written as Parquet and read again by the next.
 
 quality -> near duplicates -> copied spans -> benchmark passages -> mixing.  Every stage works on all rows that
-its predecessor kept; all but the last return the columns of documents.
+its predecessor kept; all but the last return the columns of documents, and the last adds the epoch, the order, the
+domain and the words of each use to them.  What a stage stored and read goes when its result is written.
+
+Defined results: null texts are empty ones, which the classifier scores like any text; rows that agree in every column
+are one document; null ids, languages and sources are kept; no documents give no rows.
 """
 
 from __future__ import annotations
@@ -10,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from firstdate.llm import decontaminate, jaccard, mixing, quality, spans
-from firstdate.llm.storage import stored
+from firstdate.llm.storage import made, release, stored
 
 #: Words of the shingles and percent of their similarity, for near duplicates.
 NEAR_WORDS, NEAR_PERCENT = 5, 80
@@ -38,8 +42,8 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Half of the words that are left, by the target weights."""
-    return mixing.mix(docs, mixing.domain_of(F.col("source")), mixing.WEIGHTS)
+    """Half of the words that are left, by the target weights: the cleaned documents, with the epoch and order of each use."""
+    return mixing.mix(docs, mixing.domain_of(F.col("source")), mixing.WEIGHTS, carry=True)
 
 
 STAGES = [
@@ -55,6 +59,8 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    since = made()
     for name, stage in STAGES[:-1]:
         docs = stored(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+        release(spark, since)
     return STAGES[-1][1](spark, docs, sf_dir)
