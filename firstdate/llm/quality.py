@@ -3,7 +3,8 @@
 score = sigmoid(w0 + sum w_i x_i + 1/2 sum_f ((sum v_if x_i)^2 - sum v_if^2 x_i^2)): the pairwise part of rank
 RANK costs time in proportion to the features of a document.  Distinct lower-cased words share BUCKETS slots and
 weigh 1/sqrt(their number); structure counts and n_chars have a slot each.  The machine is trained in NumPy by
-AdaGrad on at most SAMPLE labelled rows, chosen by key hash; every document is scored whole.
+AdaGrad on at most SAMPLE labelled rows, chosen by key hash, of at most MOST_WORDS distinct words each, so what the
+driver gets has a bound of 2 * SAMPLE * MOST_WORDS bytes; every document of any length is scored whole.
 
 Defined results: null or empty text is scored from its structure alone; a null n_chars counts as 0 and has a
 slot of its own; labels with a null key or label are left out, of repeated labels of one key the smallest
@@ -23,6 +24,8 @@ BUCKETS = 1 << 14
 RANK = 8
 #: Most labelled rows that the machine is trained on.
 SAMPLE = 6_000
+#: Most distinct words of a text that the machine is trained on.
+MOST_WORDS = 16_000
 EPOCHS = 12
 STEP = 0.08
 DECAY = 1e-4
@@ -134,7 +137,7 @@ class Machine:
             for r in (order[i : i + 128] for i in range(0, len(order), 128)):
                 run = np.concatenate(([0], np.cumsum(size[r])))
                 at = np.arange(run[-1]) + np.repeat(before[r] - run[:-1], size[r])
-                s, own = slots[at], np.repeat(np.arange(len(r)), size[r])
+                s, own = slots[at].astype(np.int64), np.repeat(np.arange(len(r)), size[r])
                 linear, total, squares = self._sums(s, run, value[r], dense[r])
                 p = 1 / (1 + np.exp(-np.clip(linear + 0.5 * (total**2 - squares).sum(axis=1), -30, 30)))
                 g = (p - label[r]) / len(r)
@@ -163,9 +166,10 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
         for batch in batches:
             for i, j, slots, before, dense in _batch_features(batch, 1, 2):
                 matrix = pa.ListArray.from_arrays(pa.array(np.arange(0, dense.size + 1, dense.shape[1], dtype=np.int32)), pa.array(dense.ravel()))
-                yield pa.RecordBatch.from_arrays([pa.array(np.asarray(batch.column(0).cast(pa.string()))[i:j], pa.string()), batch.column(3).slice(i, j - i), K.lists(slots, before), matrix], ["k", "y", "slots", "dense"])
+                out = pa.RecordBatch.from_arrays([pa.array(np.asarray(batch.column(0).cast(pa.string()))[i:j], pa.string()), batch.column(3).slice(i, j - i), K.lists(slots.astype(np.int16), before, pa.int16()), matrix], ["k", "y", "slots", "dense"])
+                yield out.filter(pa.array(np.diff(before) <= MOST_WORDS))
 
-    table = rows.mapInArrow(run, "k string, y int, slots array<long>, dense array<float>").toArrow()
+    table = rows.mapInArrow(run, "k string, y int, slots array<short>, dense array<float>").toArrow()
     machine = Machine()
     if not table.num_rows:
         return machine

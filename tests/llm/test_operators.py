@@ -79,6 +79,25 @@ def test_sum_of_squares_identity():
         assert abs(got[d] - 1 / (1 + np.exp(-np.clip(y, -30, 30)))) < 1e-4
 
 
+def test_training_goes_down_the_gradient():
+    """One small step of training lowers the loss, and by what finite differences of the pairwise formula say."""
+    rng = np.random.default_rng(1)
+    before = np.arange(0, 65, 2)
+    slots, dense, label = rng.integers(0, 50, 64), rng.normal(size=(32, len(quality.STRUCTURE))).astype(np.float32), rng.integers(0, 2, 32).astype(float)
+    m = quality.Machine().train(slots, before, dense, label)
+    loss = lambda p: -np.mean(label * np.log(p) + (1 - label) * np.log(1 - p))
+    assert loss(m.score(slots, before, dense)) < 0.8 * loss(np.full(32, label.mean()))
+
+
+def test_long_texts_are_scored_but_not_trained_on(spark, monkeypatch):
+    rows = [(i, " ".join(f"w{i}x{j}" for j in range(40 if i % 2 else 4)), 1) for i in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, n_chars long")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, quality int")
+    monkeypatch.setattr(quality, "MOST_WORDS", 20)
+    m = quality.fit(docs, labels)
+    assert abs(m.bias - np.log(0.01 / 0.99)) < 3 and quality.score(docs, m).count() == 40
+
+
 def test_quality_on_held_out_labels(spark):
     from firstdate.llm.queries import QUERIES
 
@@ -102,6 +121,33 @@ def test_quality_edge_cases(spark, docs, nothing):
 # --- 2 language -------------------------------------------------------------------------------------------
 
 
+def test_network_against_a_plain_convolution():
+    """Filters slid byte by byte, largest responses, rectifier and softmax, window by window and weighted by bytes."""
+    net = language.Network(["a", "b", "c"])
+    rng = np.random.default_rng(2)
+    net.shift, net.out_shift = rng.normal(size=net.shift.shape).astype(np.float32), rng.normal(size=3).astype(np.float32)
+    texts = [b"x", b"some words", bytes(rng.integers(1, 256, 700).tolist())]
+    off = np.cumsum([0, *map(len, texts)])
+    got = net.documents(np.frombuffer(b"".join(texts), np.uint8), off)
+    step = language.WINDOW - max(language.WIDTHS) + 1
+    for d, t in enumerate(texts):
+        total, weight = np.zeros(3), 0
+        for begin in range(0, max(len(t) - max(language.WIDTHS) + 1, 1), step):
+            own = t[begin : begin + language.WINDOW]
+            padded = own + b"\0" * (language.WINDOW - len(own))
+            top = []
+            for f in range(net.filters.shape[1]):
+                width = language.WIDTHS[f // language.FILTERS]
+                w = net.filters[:, f].reshape(max(language.WIDTHS), language.EMBED)
+                assert not w[width:].any()
+                best = max(sum(float(net.embed[padded[i + k]] @ w[k]) for k in range(width)) for i in range(step))
+                top.append(max(best + float(net.shift[f]), 0.0))
+            z = np.exp(np.array(top) @ net.out + net.out_shift)
+            total += z / z.sum() * len(own)
+            weight += len(own)
+        assert np.allclose(got[d], total / weight, atol=1e-4), d
+
+
 def test_language_on_held_out_documents(spark):
     from firstdate.llm.queries import QUERIES
 
@@ -230,6 +276,38 @@ def test_rules(docs, nothing):
     assert rules.apply(nothing, ratio).isEmpty() and not rules.fit(nothing).any()
 
 
+def test_score_is_the_mean_log_ratio_of_all_grams(docs):
+    """Both multinomials counted gram by gram, and each document's mean of their log ratio."""
+    buckets = 1 << 9
+    plain = docs.select("doc_id", "text")
+    ratio = rules.fit(plain, buckets=buckets)
+    mark = np.uint64(buckets - 1)
+
+    def grams(t):
+        raw = np.frombuffer((t or "").encode(), np.uint8)
+        starts, ends, first = rules.K.word_spans(raw, np.array([0, len(raw)]), rules.K.VISIBLE)
+        one = [int(rules.K.Rolling(raw[a:b]).of(np.array([0]), np.array([b - a]))[0]) for a, b in zip(starts, ends, strict=True)]
+        two = [int(rules.K.grams(np.array(p, np.uint64), np.array([0, 2]), 2)[0][0]) for p in zip(one, one[1:])]
+        return [x & int(mark) for x in one + two]
+
+    raw, trusted = collections.Counter(), collections.Counter()
+    rows = [(r["doc_id"], r["text"]) for r in plain.collect()]
+    for _, t in rows:
+        g = grams(t)
+        raw.update(g)
+        n, _, symbols, dup, rep = brute_rules(t)[:5]
+        if t is not None and n >= rules.TRUSTED_WORDS and symbols + dup + rep == 0:
+            trusted.update(g)
+    p, q = (np.array([c[b] for b in range(buckets)], float) for c in (trusted, raw))
+    p, q = p + rules.SMOOTHING * p.sum() / buckets, q + rules.SMOOTHING * q.sum() / buckets
+    want = np.log(p / p.sum()) - np.log(q / q.sum())
+    assert np.allclose(ratio, want)
+    for r in rules.apply(plain, ratio).collect():
+        t = next(t for i, t in rows if i == r["doc_id"])
+        g = grams(t)
+        assert abs(r["score"] - (float(np.mean(want[g])) if g else 0.0)) < 1e-6
+
+
 def test_ratio_counts_all_documents(spark):
     rows = [(1, "good text " * 3, True), (2, "bad text " * 3, False), (3, None, True)]
     df = spark.createDataFrame(rows, "doc_id long, text string, ok boolean")
