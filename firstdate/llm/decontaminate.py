@@ -159,7 +159,7 @@ def _search(docs: DataFrame, key: str, text: str, benchmark: DataFrame, item: st
                     out.append(new)
                 yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *out], ["k", "x", "n", "at", "item"])
 
-        found = found.mapInArrow(run, f"k {kind}, x string, n long, at array<long>, item array<long>")
+        found = found.mapInArrow(K.tidy(run), f"k {kind}, x string, n long, at array<long>, item array<long>")
     return found, ids
 
 
@@ -189,7 +189,7 @@ def report(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str
                 [key, "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "longest_match", "match_word"],
             )
 
-    return found.select("k", "k", "n", "at", "item").toDF("k", "_", "n", "at", "item").mapInArrow(run, f"`{key}` {kind}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, longest_match long, match_word long")
+    return found.select("k", "k", "n", "at", "item").toDF("k", "_", "n", "at", "item").mapInArrow(K.tidy(run), f"`{key}` {kind}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, longest_match long, match_word long")
 
 
 def remove(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str = "item_id", item_text: str = "text", window: int = WINDOW) -> DataFrame:
@@ -206,7 +206,7 @@ def remove(docs: DataFrame, benchmark: DataFrame, text: str = "text", item: str
                     keep[i + np.searchsorted(first, at, side="right") - 1] = False
                 yield batch.filter(pa.array(keep))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = docs.mapInArrow(K.tidy(run), docs.schema)
     return docs
 
 

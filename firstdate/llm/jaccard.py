@@ -93,7 +93,7 @@ def _order(docs: DataFrame, text: str, n: int) -> Order:
             h, m = np.unique(np.concatenate(found), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(h[m > 1].view(np.int64)), pa.array(m[m > 1].astype(np.int64))], ["tok", "m"])
 
-    sums = docs.select(text).mapInArrow(run, "tok long, m long").groupBy("tok").agg(F.sum("m").alias("m")).where(F.col("m") >= HEAVY)
+    sums = docs.select(text).mapInArrow(K.tidy(run), "tok long, m long").groupBy("tok").agg(F.sum("m").alias("m")).where(F.col("m") >= HEAVY)
     sums = stored(sums.select("tok", F.floor(F.log2("m")).cast("int").alias("level")), "heavy")
     least, total = 99, 0
     for row in sums.groupBy("level").count().orderBy(F.desc("level")).collect():
@@ -136,7 +136,7 @@ def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order:
             yield pa.RecordBatch.from_arrays([batch.column(0), cls, pa.array(size.astype(np.int64)), K.lists(np.concatenate(heads).view(np.int64), run_), pa.array(np.concatenate(lasts).view(np.int64)), K.lists(np.concatenate(cells), np.arange(0, len(size) * CELLS + 1, CELLS), pa.int8())], ["doc", "cls", "n", "prefix", "last", "cells"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.select(key, text).mapInArrow(run, f"doc {kind}, cls long, n long, prefix array<long>, last long, cells array<tinyint>")
+    return docs.select(key, text).mapInArrow(K.tidy(run), f"doc {kind}, cls long, n long, prefix array<long>, last long, cells array<tinyint>")
 
 
 def _sets(docs: DataFrame, text: str, n: int, order: Broadcast, wanted: Broadcast) -> DataFrame:
@@ -169,7 +169,7 @@ def _sets(docs: DataFrame, text: str, n: int, order: Broadcast, wanted: Broadcas
                 parts = pa.ListArray.from_arrays(pa.array(np.arange(0, len(pick) * FRAGMENTS + 1, FRAGMENTS, dtype=np.int32)), inner)
                 yield pa.RecordBatch.from_arrays([pa.array(cls[pick]), pa.array(m[pick].astype(np.int64)), parts], ["cls", "n", "parts"])
 
-    return docs.select(text).mapInArrow(run, "cls long, n long, parts array<array<long>>").dropDuplicates(["cls"])
+    return docs.select(text).mapInArrow(K.tidy(run), "cls long, n long, parts array<array<long>>").dropDuplicates(["cls"])
 
 
 def _posts(base: DataFrame, percent: int) -> DataFrame:
@@ -209,7 +209,7 @@ def _posts(base: DataFrame, percent: int) -> DataFrame:
             sent = bool(several[-1]) or (sent and len(tok) == 1)
             pending = full.slice(len(tok) - 1)
 
-    return rows.repartition("tok").sortWithinPartitions("tok", "cls").mapInArrow(run, "tok long, cls long, n int, pos int")
+    return rows.repartition("tok").sortWithinPartitions("tok", "cls").mapInArrow(K.tidy(run), "tok long, cls long, n int, pos int")
 
 
 def promising(pairs: DataFrame, heads: DataFrame, percent: int) -> DataFrame:

@@ -7,12 +7,14 @@ an Arrow batch.  Null texts count as empty.
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 
 U64 = np.uint64
 #: Bytes of text handled at once; a longer document makes a slab of its own.
-SLAB_BYTES = 1 << 21
+SLAB_BYTES = 1 << 20
 
 _rng = np.random.Generator(np.random.PCG64(20170607))
 #: One odd random number for each byte value, and the odd base of the polynomial hash.
@@ -56,6 +58,24 @@ def slabs(off: np.ndarray, limit: int = SLAB_BYTES):
         i = j
 
 
+def release() -> None:
+    """Memory that was freed goes back to the system, as reused workers of other steps would hold it."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+def tidy(run):
+    """A function over Arrow batches that leaves no freed memory behind in its worker."""
+
+    def whole(batches):
+        yield from run(batches)
+        release()
+
+    return whole
+
+
 class _Powers:
     """Powers of the base, made where they are needed; they never travel with a function."""
 

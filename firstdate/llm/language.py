@@ -151,7 +151,7 @@ def fit(docs: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc
                 take = pa.array(doc[pick] + i)
                 yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.string()).take(take), batch.column(1).take(take), pa.array([w.tobytes() for w in x[pick]], pa.binary())], ["k", "l", "w"])
 
-    table = rows.mapInArrow(run, "k string, l string, w binary").toArrow().sort_by([("k", "ascending"), ("w", "ascending")])
+    table = rows.mapInArrow(K.tidy(run), "k string, l string, w binary").toArrow().sort_by([("k", "ascending"), ("w", "ascending")])
     languages = sorted(set(table.column("l").to_pylist()))
     net = Network(languages)
     if not languages:
@@ -178,4 +178,4 @@ def predict(docs: DataFrame, net: Network, key: str = "doc_id", text: str = "tex
             score = np.where(best < len(net.languages), p.max(axis=1), 0.0)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(names[best], pa.string()), pa.array(np.clip(score, 0, 1))], [key, "lang_pred", "score"])
 
-    return docs.select(key, text).mapInArrow(run, f"`{key}` {kind}, lang_pred string, score double")
+    return docs.select(key, text).mapInArrow(K.tidy(run), f"`{key}` {kind}, lang_pred string, score double")

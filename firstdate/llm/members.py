@@ -7,6 +7,8 @@ import pyarrow as pa
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 
+from . import kernel as K
+
 #: Bits of a filter; beyond a few million keys it lets more rows through, which costs time and no result.
 BITS = 1 << 26
 _PART = 4096
@@ -52,7 +54,7 @@ def members(keys: DataFrame, bits: int = BITS) -> Broadcast:
             yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int32()), pa.array([v.tobytes() for v in held.values()], pa.binary())], ["block", "part"])
 
     out, shape = np.zeros(size, np.uint64), "block int, part binary"
-    for row in keys.coalesce(32).mapInArrow(partial, shape).repartition(16, "block").mapInArrow(merge, shape).collect():
+    for row in keys.coalesce(32).mapInArrow(K.tidy(partial), shape).repartition(16, "block").mapInArrow(K.tidy(merge), shape).collect():
         got = np.frombuffer(row[1], np.uint64)
         out[row[0] : row[0] + len(got)] = got
     return keys.sparkSession.sparkContext.broadcast(Members(out))
@@ -66,4 +68,4 @@ def kept(df: DataFrame, column: str, found: Broadcast, inside: bool = True) -> D
         for batch in batches:
             yield batch.filter(pa.array(found.value.of(batch.column(at).to_numpy(zero_copy_only=False)) == inside))
 
-    return df.mapInArrow(run, df.schema)
+    return df.mapInArrow(K.tidy(run), df.schema)

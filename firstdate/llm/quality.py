@@ -169,7 +169,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
                 out = pa.RecordBatch.from_arrays([pa.array(np.asarray(batch.column(0).cast(pa.string()))[i:j], pa.string()), batch.column(3).slice(i, j - i), K.lists(slots.astype(np.int16), before, pa.int16()), matrix], ["k", "y", "slots", "dense"])
                 yield out.filter(pa.array(np.diff(before) <= MOST_WORDS))
 
-    table = rows.mapInArrow(run, "k string, y int, slots array<short>, dense array<float>").toArrow()
+    table = rows.mapInArrow(K.tidy(run), "k string, y int, slots array<short>, dense array<float>").toArrow()
     machine = Machine()
     if not table.num_rows:
         return machine
@@ -193,7 +193,7 @@ def score(docs: DataFrame, machine: Machine, key: str = "doc_id", text: str = "t
             s = np.concatenate(s) if s else np.zeros(0)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(s), pa.array((s >= ACCEPT).astype(np.int32))], [key, "score", "predicted"])
 
-    return docs.select(key, text, F.col(n_chars).cast("long")).mapInArrow(run, f"`{key}` {kind}, score double, predicted int")
+    return docs.select(key, text, F.col(n_chars).cast("long")).mapInArrow(K.tidy(run), f"`{key}` {kind}, score double, predicted int")
 
 
 def accepted(docs: DataFrame, machine: Machine, text: str = "text", n_chars: str = "n_chars") -> DataFrame:
@@ -205,4 +205,4 @@ def accepted(docs: DataFrame, machine: Machine, text: str = "text", n_chars: str
             s = [machine.score(*f[2:]) for f in _batch_features(batch, names.index(text), names.index(n_chars))]
             yield batch.filter(pa.array((np.concatenate(s) if s else np.zeros(0)) >= ACCEPT))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(K.tidy(run), docs.schema)

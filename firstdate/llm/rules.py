@@ -90,7 +90,7 @@ def apply(docs: DataFrame, ratio: np.ndarray, text: str = "text", key: str = "do
             yield pa.RecordBatch.from_arrays([batch.column(0), *out], [key, *names])
 
     shape = f"`{key}` {kind}, " + ", ".join(f"{x} long" for x in names[:5]) + ", base_failed boolean, kept boolean, score double"
-    return docs.select(key, text).mapInArrow(run, shape)
+    return docs.select(key, text).mapInArrow(K.tidy(run), shape)
 
 
 def _statistics(data, off, cut):

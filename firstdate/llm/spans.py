@@ -38,9 +38,9 @@ from .suffix import longest_previous_factors, prefix_ranks
 LENGTH = 200
 SEED = 64
 #: Distinct pieces of one group beyond which its windows are compared by an aggregate.
-HOT = 20_000
+HOT = 4_000
 #: Bytes of pieces in one suffix array.
-ARRAY_BYTES = 1 << 21
+ARRAY_BYTES = 1 << 19
 #: Windows of a long text that are handled at once.
 PART = 1 << 22
 #: Bytes of short texts that are handled at once.
@@ -142,7 +142,7 @@ def _pieces_of(keyed: DataFrame, kind: str, length: int, seed: int, first: bool)
                         ["kind", "h", "c", "id", "key", "lo", "n"],
                     )
 
-    return keyed.mapInArrow(run, f"kind byte, h long, c long, id {kind}, key long, lo int, n int")
+    return keyed.mapInArrow(K.tidy(run), f"kind byte, h long, c long, id {kind}, key long, lo int, n int")
 
 
 def _settle(sorted_pieces: DataFrame, kind: str, first: bool) -> DataFrame:
@@ -173,7 +173,7 @@ def _settle(sorted_pieces: DataFrame, kind: str, first: bool) -> DataFrame:
                     yield chosen.set_column(0, "kind", pa.array(np.full(chosen.num_rows, k, np.int8)))
             last = full.slice(full.num_rows - 1)
 
-    return sorted_pieces.mapInArrow(run, f"kind byte, h long, c long, id {kind}, key long, lo int, n int")
+    return sorted_pieces.mapInArrow(K.tidy(run), f"kind byte, h long, c long, id {kind}, key long, lo int, n int")
 
 
 def _fetch(keyed: DataFrame, wanted: DataFrame, kind: str, length: int) -> DataFrame:
@@ -196,7 +196,7 @@ def _fetch(keyed: DataFrame, wanted: DataFrame, kind: str, length: int) -> DataF
 
     own = kept(keyed, "key", members(per.select("key"))).dropDuplicates(["id", "key"])
     met = own.join(per.select(F.col("id").alias("_id"), F.col("key").alias("_key"), "cuts"), (F.col("key") == F.col("_key")) & F.col("id").eqNullSafe(F.col("_id")))
-    return met.select("id", "key", "text", "cuts").mapInArrow(run, f"h long, id {kind}, key long, lo int, n int, frag binary")
+    return met.select("id", "key", "text", "cuts").mapInArrow(K.tidy(run), f"h long, id {kind}, key long, lo int, n int, frag binary")
 
 
 def _array_matches(frags: DataFrame, kind: str, length: int, first: bool) -> DataFrame:
@@ -228,7 +228,7 @@ def _array_matches(frags: DataFrame, kind: str, length: int, first: bool) -> Dat
         for batch in batches:
             while batch.num_rows:
                 if size < ARRAY_BYTES:
-                    step = min(batch.num_rows, 2000)
+                    step = min(batch.num_rows, 500)
                     held.append(batch.slice(0, step))
                     size += held[-1].nbytes
                     batch = batch.slice(step)
@@ -246,7 +246,7 @@ def _array_matches(frags: DataFrame, kind: str, length: int, first: bool) -> Dat
         if held:
             yield solve(pa.Table.from_batches(held))
 
-    return frags.repartition("h").sortWithinPartitions("h").mapInArrow(run, f"id {kind}, key long, lo int, n int")
+    return frags.repartition("h").sortWithinPartitions("h").mapInArrow(K.tidy(run), f"id {kind}, key long, lo int, n int")
 
 
 def _digest_matches(frags: DataFrame, kind: str, length: int, first: bool) -> DataFrame:
@@ -264,7 +264,7 @@ def _digest_matches(frags: DataFrame, kind: str, length: int, first: bool) -> Da
                 take = pa.array(own)
                 yield pa.RecordBatch.from_arrays([sub.column(0).take(take), pa.array(roll.of(at, at + length).view(np.int64)), sub.column(1).take(take), sub.column(2).take(take), pa.array((sub.column(3).to_numpy()[own] + inner).astype(np.int32))], ["h", "w", "id", "key", "lo"])
 
-    rows = stored(frags.mapInArrow(run, f"h long, w long, id {kind}, key long, lo int"), "windows")
+    rows = stored(frags.mapInArrow(K.tidy(run), f"h long, w long, id {kind}, key long, lo int"), "windows")
     seen = rows.groupBy("h", "w").agg(F.count("*").alias("m"), F.min(F.struct("id", "key", "lo")).alias("f")).where("m > 1")
     hit = rows.join(seen, ["h", "w"])
     if first:
@@ -329,7 +329,7 @@ def report(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int
 
     zero = F.lit(0).cast("long")
     plain = whole.select(F.col("id").alias(key), F.octet_length("text").cast("long").alias("n_bytes"), zero.alias("n_removed"), zero.alias("n_spans"), F.sha2("text", 256).alias("kept_sha256"))
-    return plain.unionByName(cut.select("id", "text", "_runs").mapInArrow(run, f"`{key}` {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string"))
+    return plain.unionByName(cut.select("id", "text", "_runs").mapInArrow(K.tidy(run), f"`{key}` {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string"))
 
 
 def removed(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int = LENGTH, keep: str = "first") -> DataFrame:
@@ -357,7 +357,7 @@ def removed(docs: DataFrame, key: str = "doc_id", text: str = "text", length: in
             yield out.filter(pa.array(stay, pa.bool_()))
 
     back = whole.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(names)])
-    return back.union(cut.select(*[f"c{i}" for i in range(len(names))], "_runs").mapInArrow(run, docs.schema))
+    return back.union(cut.select(*[f"c{i}" for i in range(len(names))], "_runs").mapInArrow(K.tidy(run), docs.schema))
 
 
 #: The report with keep="none"; windows are compared as strings of hexadecimal digits.

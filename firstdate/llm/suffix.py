@@ -5,6 +5,8 @@ from __future__ import annotations
 import numpy as np
 
 U32 = np.uint64(32)
+#: Suffixes of equal runs that are looked at together.
+RUNS = 1 << 17
 
 
 class WordSuffixArray:
@@ -156,15 +158,17 @@ def longest_previous_factors(ranks: np.ndarray, position: np.ndarray) -> tuple[n
     fresh[1:] = ranks[1:] != ranks[:-1]
     alone = fresh & np.append(fresh[1:], True)
     slots = np.flatnonzero(~alone)
-    x, head = position[slots], fresh[slots]
-    n = len(slots)
-    at = np.arange(n)
-    begin = np.maximum.accumulate(np.where(head, at, 0)) if n else at
-    stop = np.append(head[1:], True) if n else head
-    end = np.minimum.accumulate(np.where(stop, at, n)[::-1])[::-1] if n else at
-    earlier = smaller_before(x, begin) >= begin  # previous smaller position
-    later = smaller_before(x[::-1], (n - 1 - end)[::-1])[::-1]  # next smaller position, from the other end
-    earlier |= later >= n - 1 - end
     first, other = np.zeros(len(ranks), bool), ~alone
-    first[slots] = earlier
+    heads = np.append(np.flatnonzero(fresh[slots]), len(slots))
+    a = 0
+    while a < len(heads) - 1:  # whole runs, of RUNS suffixes together unless one is longer
+        b = max(int(np.searchsorted(heads, heads[a] + RUNS, side="right")) - 1, a + 1)
+        own = slots[heads[a] : heads[b]]
+        begin = np.repeat(heads[a:b], np.diff(heads[a : b + 1])) - heads[a]
+        end = np.repeat(heads[a + 1 : b + 1], np.diff(heads[a : b + 1])) - heads[a] - 1
+        last, x = len(own) - 1, position[own]
+        earlier = smaller_before(x, begin) >= begin  # previous smaller position
+        later = smaller_before(x[::-1], (last - end)[::-1])[::-1] >= last - end  # next smaller position, from the other end
+        first[own] = earlier | later
+        a = b
     return first, other

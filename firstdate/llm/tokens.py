@@ -346,4 +346,4 @@ def counts(docs: DataFrame, tables: Transducer, key: str = "doc_id", text: str =
             n = np.concatenate(parts) if parts else np.zeros(0, np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(off)), pa.array(n), pa.array(n > limit)], [key, "n_bytes", "n_tokens", "over_limit"])
 
-    return docs.select(key, text).mapInArrow(run, f"`{key}` {kind}, n_bytes long, n_tokens long, over_limit boolean")
+    return docs.select(key, text).mapInArrow(K.tidy(run), f"`{key}` {kind}, n_bytes long, n_tokens long, over_limit boolean")

@@ -13,6 +13,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from . import kernel as K
+
 BLOCK = 1 << 12
 
 
@@ -43,6 +45,6 @@ def summed(df: DataFrame, size: int, add: Callable[[pa.RecordBatch, np.ndarray],
     n = min(32, -(-size // BLOCK))
     out = np.zeros(size, np.int64)
     shape = "block int, part binary"
-    for row in df.mapInArrow(partial, shape).repartition(n, "block").mapInArrow(merge, shape).collect():
+    for row in df.mapInArrow(K.tidy(partial), shape).repartition(n, "block").mapInArrow(K.tidy(merge), shape).collect():
         out[row[0] * BLOCK : row[0] * BLOCK + len(row[1]) // 8] = np.frombuffer(row[1], np.int64)
     return out

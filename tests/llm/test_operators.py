@@ -447,7 +447,7 @@ def brute_spans(rows, length, first):
     return masks
 
 
-@pytest.mark.parametrize("hot", [20_000, 0])
+@pytest.mark.parametrize("hot", [4_000, 0])
 def test_every_copy_goes(docs, nothing, monkeypatch, hot):
     monkeypatch.setattr(spans, "HOT", hot)
     rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
@@ -462,7 +462,7 @@ def test_every_copy_goes(docs, nothing, monkeypatch, hot):
     assert spans.report(nothing).isEmpty()
 
 
-@pytest.mark.parametrize("hot", [20_000, 0])
+@pytest.mark.parametrize("hot", [4_000, 0])
 def test_first_copy_stays(spark, monkeypatch, hot):
     monkeypatch.setattr(spans, "HOT", hot)
     rng = random.Random(3)
