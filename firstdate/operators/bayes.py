@@ -5,13 +5,19 @@ With additive mass the score of a year splits into a part that no word touches a
 
     score(y | d) = log prior(y) + |d| log b(y) + sum over seen words tf log(1 + e(y, w) / b(y))
 
-where b is the mean mass of an unseen word over the window and e the mean of counts over totals.
+where b is the mean mass of an unseen word over the window and e the mean of counts over totals.  predict() says that
+in joins; predict_dense() broadcasts the seen cells, whose number vocabulary times years bounds, and moves no text.
+
+Defined results: a document without a known word gets the year of the greatest prior and base; a document without any
+row in its bag is not predicted by predict(), and by predict_dense() like one without known words; ties go to the earlier
+year; a null term is no term; no training rows leave the smoothing alone, and no documents give no rows.
 """
 
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -53,8 +59,15 @@ def fit(counts: DataFrame, years: DataFrame, size: int, alpha: float = 0.01, ker
     return bases.select("year", F.log(alpha * F.col("g")).alias("log_base")), gains
 
 
+#: The most frequent terms of a vocabulary, whose rows are dealt to SALTS tasks each when they meet their gains.
+HOT_TERMS, SALTS = 256, 32
+
+
 def predict(bags: DataFrame, model: tuple[DataFrame, DataFrame], priors: DataFrame, vocabulary: DataFrame | None = None, key: str = "doc_id") -> DataFrame:
-    """key, predicted_year and score; ties go to the earlier year.  Terms outside the vocabulary are ignored."""
+    """key, predicted_year and score; ties go to the earlier year.  Terms outside the vocabulary are ignored.
+
+    With a vocabulary (term, term_id by falling frequency) the rows of hot terms are salted.
+    """
     base, gains = model
     if vocabulary is not None:
         known = bags.join(vocabulary.select("term"), "term", "left_semi")
@@ -62,38 +75,94 @@ def predict(bags: DataFrame, model: tuple[DataFrame, DataFrame], priors: DataFra
         known = bags
     docs = bags.select(key).distinct().join(known.groupBy(key).agg(F.sum("tf").alias("len")), key, "left").select(key, F.coalesce("len", F.lit(0)).alias("len"))
     grid = docs.crossJoin(F.broadcast(base.join(priors, "year")))
-    seen = known.join(gains, "term").groupBy(key, "year").agg(F.sum(F.col("tf") * F.col("gain")).alias("s"))
+    if vocabulary is not None and "term_id" in vocabulary.columns:
+        hot = F.broadcast(vocabulary.where(F.col("term_id") < HOT_TERMS).select("term", F.lit(SALTS).alias("_s")))
+        known = known.join(hot, "term", "left").withColumn("_s", F.pmod(F.xxhash64(key), F.coalesce("_s", F.lit(1))).cast("int"))
+        gains = gains.join(hot, "term", "left").withColumn("_s", F.explode(F.sequence(F.lit(0), F.coalesce("_s", F.lit(1)) - 1)))
+    on = ["term", "_s"] if "_s" in gains.columns else ["term"]
+    seen = known.join(gains, on).groupBy(key, "year").agg(F.sum(F.col("tf") * F.col("gain")).alias("s"))
     total = grid.join(seen, [key, "year"], "left").select(key, "year", F.round(F.col("log_prior") + F.col("len") * F.col("log_base") + F.coalesce("s", F.lit(0.0)), 6).alias("score"))
     return total.groupBy(key).agg(F.max(F.struct("score", (-F.col("year")).alias("y"))).alias("b")).select(key, (-F.col("b.y")).cast("int").alias("predicted_year"), F.col("b.score").alias("score"))
 
 
-def predict_dense(df: DataFrame, model: tuple[DataFrame, DataFrame], priors: DataFrame, vocabulary: DataFrame, key: str = "doc_id", words: str = "tokens", limit_mb: int = 512) -> DataFrame:
-    """The same scores by one matrix product for each Arrow batch: no text is shuffled.
-
-    The year-by-vocabulary matrix has a fixed size, checked against ``limit_mb``; beyond it use predict().
+class Cells:
+    """Seen (term, year) counts as arrays, with what every kernel needs; years are the label range."""
+
+    def __init__(self, counts: pa.Table, years: np.ndarray, size: int, alpha: float, log_prior: np.ndarray):
+        self.years, self.alpha, self.log_prior = years, alpha, log_prior
+        inside = np.isin(counts["year"].to_numpy(), years)
+        counts = counts.filter(pa.array(inside)).sort_by([("term", "ascending"), ("year", "ascending")])
+        column = counts["term"].combine_chunks()
+        self.terms = column.unique()
+        index = pc.index_in(column, value_set=self.terms).to_numpy()
+        self.first = np.searchsorted(index, np.arange(len(self.terms) + 1))
+        self.at, self.cnt = np.searchsorted(years, counts["year"].to_numpy()), counts["cnt"].to_numpy().astype(float)
+        self.d = np.bincount(self.at, weights=self.cnt, minlength=len(years)) + alpha * size
+
+    def windows(self, kernel: int) -> tuple[np.ndarray, np.ndarray]:
+        y = np.arange(len(self.years))
+        return np.maximum(y - kernel // 2, 0), np.minimum(y + kernel - 1 - kernel // 2, len(y) - 1) + 1
+
+    def scores(self, flat: pa.Array, off: np.ndarray, kernels: list[int]):
+        """Scores (documents by years) for each kernel; ``flat`` are the documents' words, cut at ``off``."""
+        y = len(self.years)
+        at = pc.index_in(flat, value_set=self.terms).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
+        doc = np.repeat(np.arange(len(off) - 1), np.diff(off))[at >= 0]
+        cell, tf = np.unique(doc * max(len(self.terms), 1) + at[at >= 0], return_counts=True)
+        doc, term = cell // max(len(self.terms), 1), cell % max(len(self.terms), 1)
+        length = np.bincount(doc, weights=tf, minlength=len(off) - 1)
+        used, term = np.unique(term, return_inverse=True)
+        sums = {k: np.zeros((len(off) - 1, y)) for k in kernels}
+        for a in range(0, len(used), STEP):  # terms in steps, so that the rows by year stay small
+            own = used[a : a + STEP]
+            per = self.first[own + 1] - self.first[own]
+            src = np.repeat(self.first[own] - (np.cumsum(per) - per), per) + np.arange(per.sum())
+            share = np.zeros((len(own), y + 1))
+            share[np.repeat(np.arange(len(own)), per), self.at[src] + 1] = self.cnt[src] / self.d[self.at[src]]
+            total = np.cumsum(share, axis=1)
+            rows = np.flatnonzero((term >= a) & (term < a + STEP))
+            for k in kernels:
+                lo, hi = self.windows(k)
+                gain = np.log1p((total[:, hi] - total[:, lo]) / (hi - lo) / (self.alpha * self.base(k)))
+                for r in (rows[i : i + STEP] for i in range(0, len(rows), STEP)):  # rows come by document
+                    begin = np.flatnonzero(np.append(True, doc[r][1:] != doc[r][:-1])) if len(r) else r
+                    if len(r):
+                        sums[k][doc[r][begin]] += np.add.reduceat(gain[term[r] - a] * tf[r, None], begin, axis=0)
+        return {k: np.round(self.log_prior + length[:, None] * np.log(self.alpha * self.base(k)) + v, 6) for k, v in sums.items()}
+
+    def base(self, kernel: int) -> np.ndarray:
+        lo, hi = self.windows(kernel)
+        c = np.concatenate(([0.0], np.cumsum(1 / self.d)))
+        return (c[hi] - c[lo]) / (hi - lo)
+
+
+#: Terms, and rows of a document and a term, that are scored at once.
+STEP = 1 << 13
+
+
+def predict_dense(df: DataFrame, counts: DataFrame, years: DataFrame, size: int, priors: DataFrame, kernels: list[int], alpha: float = 0.01, key: str = "doc_id", words: str = "tokens", limit: int = 30_000_000) -> DataFrame:
+    """key, kernel, predicted_year and score for all kernels in one pass over the texts, with windows cut at the label range.
+
+    ``counts`` (term, year, cnt) has at most vocabulary times years rows, which is checked against ``limit`` before they
+    are broadcast; beyond it use predict().
     """
-    base, gains = model
-    grid = base.join(priors, "year").orderBy("year").toPandas()
-    terms = vocabulary.select("term").orderBy("term").toPandas()["term"].tolist()
-    if len(terms) * len(grid) * 4 > limit_mb << 20:
-        raise ValueError("the model is too large to broadcast; use predict()")
-    where = {t: i for i, t in enumerate(terms)}
-    year_at = {y: i for i, y in enumerate(grid["year"])}
-    matrix = np.zeros((len(terms), len(grid)), np.float32)
-    g = gains.join(vocabulary.select("term"), "term", "left_semi").toPandas()
-    matrix[g["term"].map(where).to_numpy(), g["year"].map(year_at).to_numpy()] = g["gain"]
-    shared = df.sparkSession.sparkContext.broadcast((where, matrix, grid["log_prior"].to_numpy(), grid["log_base"].to_numpy(), grid["year"].to_numpy()))
+    if counts.limit(limit + 1).count() > limit:
+        raise ValueError("the model has too many cells to broadcast; use predict()")
+    grid = years.join(priors, "year").orderBy("year").toArrow()
+    table = counts.where("term is not null").select("term", F.col("year").cast("int").alias("year"), F.col("cnt").cast("long").alias("cnt")).toArrow()
+    model = Cells(table, grid["year"].to_numpy(), size, alpha, grid["log_prior"].to_numpy())
+    shared = df.sparkSession.sparkContext.broadcast(model)
     kind = df.schema[key].dataType.simpleString()
 
-    def run(frames):
-        index, m, p, b, years = shared.value
-        for f in frames:
-            ids, scores = [], []
-            for k, ws in zip(f[key], f[words], strict=True):
-                at = np.array([index[w] for w in ws if w in index], np.int64)
-                total = p + len(at) * b + m[at].sum(axis=0, dtype=np.float64)
-                best = int(np.argmax(total))
-                ids.append((k, int(years[best]), float(total[best])))
-            yield pd.DataFrame(ids, columns=[key, "predicted_year", "score"])
-
-    return df.select(key, words).mapInPandas(run, f"{key} {kind}, predicted_year int, score double")
+    def run(batches):
+        model = shared.value
+        for whole in batches:
+            for batch in (whole.slice(i, 512) for i in range(0, whole.num_rows, 512)):
+                lists = batch.column(1).fill_null([])
+                off = lists.offsets.to_numpy().astype(np.int64)
+                scores = model.scores(lists.flatten(), off - off[0], kernels)
+                for k, s in scores.items():
+                    best = s.argmax(axis=1)
+                    yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.full(batch.num_rows, k, np.int32)), pa.array(model.years[best].astype(np.int32)), pa.array(s[np.arange(len(best)), best])], [key, "kernel", "predicted_year", "score"])
+
+    return df.select(key, words).mapInArrow(run, f"{key} {kind}, kernel int, predicted_year int, score double")

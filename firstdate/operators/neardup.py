@@ -1,4 +1,12 @@
-"""Near-duplicates by content: MinHash signatures, banding, verification, and dates borrowed from duplicates."""
+"""Near-duplicates by content: MinHash signatures, banding, verification, and dates borrowed from duplicates.
+
+Records of equal signature or equal set are one group, named by its smallest record; pairs are between groups, with a
+table of members beside them, so a famous work of a million equal editions costs a million rows and no pairs.
+
+Defined results: records without a shingle (null, empty or too short texts) are in no group and have no pair; a null base
+date lends nothing; a null key is a record of its own; repeated rows are members of one group; empty tables
+give empty results; other columns pass through, whose names must not begin with an underscore.
+"""
 
 from __future__ import annotations
 
@@ -6,11 +14,9 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .textops import bound
-
 #: Prime modulus of the hash family h -> (a h + b) mod PRIME.
 PRIME = 2**31 - 1
 
@@ -58,16 +64,27 @@ def bands(sigs: DataFrame, key: str = "record_id", n: int = 250, rows: int = 2)
     return sigs.select(key, F.posexplode(cut).alias("band", "bucket"))
 
 
-def collapse(sigs: DataFrame, key: str = "record_id") -> DataFrame:
-    """One row for each distinct signature, with its smallest record as the group; copies are not banded again."""
-    groups = sigs.withColumn("digest", F.md5(F.concat_ws(",", F.col("sig").cast("array<string>"))))
-    return groups.join(groups.groupBy("digest").agg(F.min(key).alias("leader")), "digest").select(key, "leader", "sig")
+def _digest(values: Column) -> Column:
+    return F.md5(F.array_join(values.cast("array<string>"), ","))
+
+
+def members(sets: DataFrame, key: str = "record_id", values: str = "sig") -> DataFrame:
+    """key and leader, the smallest record of equal values; only keys and digests are shuffled."""
+    own = sets.select(key, _digest(F.col(values)).alias("_d"))
+    return own.join(own.groupBy("_d").agg(F.min(key).alias("leader")), "_d").select(key, "leader")
+
+
+#: Members of a bucket that one task pairs with all others of the bucket.
+TILE = 1024
 
 
-def candidates(band_rows: DataFrame, key: str = "record_id") -> DataFrame:
-    """Distinct pairs a < b that share a bucket."""
-    left, right = band_rows.select("band", "bucket", F.col(key).alias("a")), band_rows.select("band", "bucket", F.col(key).alias("b"))
-    return left.join(right, ["band", "bucket"]).where("a < b").select("a", "b").distinct()
+def candidates(band_rows: DataFrame, key: str = "record_id", tile: int = TILE) -> DataFrame:
+    """Distinct pairs a < b that share a bucket; a bucket of more than ``tile`` records is paired in parts."""
+    hot = band_rows.groupBy("band", "bucket").agg(F.ceil(F.count("*") / tile).cast("int").alias("tiles")).where("tiles > 1")
+    rows = band_rows.join(hot, ["band", "bucket"], "left").withColumn("tiles", F.coalesce("tiles", F.lit(1)))
+    left = rows.select("band", "bucket", F.col(key).alias("a"), F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("tile"))
+    right = rows.select("band", "bucket", F.col(key).alias("b"), F.pmod(F.xxhash64(key), F.col("tiles")).cast("int").alias("tile"))
+    return left.join(right, ["band", "bucket", "tile"]).where("a < b").select("a", "b").distinct()
 
 
 def verify(pairs: DataFrame, sigs: DataFrame, key: str = "record_id", min_agree: int = 150) -> DataFrame:
@@ -77,43 +94,96 @@ def verify(pairs: DataFrame, sigs: DataFrame, key: str = "record_id", min_agree:
     return met.select("a", "b", agree.cast("int").alias("agree"), (agree / F.size("sa")).alias("est_jaccard")).where(F.col("agree") >= min_agree)
 
 
-def duplicates(df: DataFrame, key: str = "record_id", shingles: str = "shingles", m: int = 500, min_agree: int = 150, rows: int = 2) -> DataFrame:
-    """Verified pairs; records of equal signature are banded once and paired with their leader's partners."""
+def duplicates(df: DataFrame, key: str = "record_id", shingles: str = "shingles", m: int = 500, min_agree: int = 150, rows: int = 2) -> tuple[DataFrame, DataFrame]:
+    """(verified pairs of leaders, members): records of equal signature are banded, compared and stored once."""
     from ..sources.tables import stored
 
-    sigs = stored(collapse(stored(minhash(df, key, shingles, m)), key))
-    lead = sigs.where(F.col(key) == F.col("leader"))
-    found = verify(candidates(bands(lead, key, m // rows, rows), key), lead, key, min_agree)
-    own = sigs.select(F.col("leader").alias("g"), F.col(key).alias("x"))
-    spread = found.join(own.select(F.col("g").alias("a"), F.col("x").alias("xa")), "a").join(own.select(F.col("g").alias("b"), F.col("x").alias("xb")), "b").select(F.least("xa", "xb").alias("a"), F.greatest("xa", "xb").alias("b"), "agree", "est_jaccard")
-    same = own.join(own.withColumnRenamed("x", "y"), "g").where("x < y").select(F.col("x").alias("a"), F.col("y").alias("b"), F.lit(m).alias("agree"), F.lit(1.0).alias("est_jaccard"))
-    return spread.unionByName(same)
+    sigs = stored(minhash(df, key, shingles, m))
+    group = stored(members(sigs, key))
+    lead = stored(sigs.join(group.where(F.col(key) == F.col("leader")).select(key), key, "left_semi"))
+    return stored(verify(candidates(bands(lead, key, m // rows, rows), key), lead, key, min_agree)), group
+
+
+def _ranked(df: DataFrame, key: str, shingles: str) -> DataFrame:
+    """k, n and the shingles from the rarest to the most frequent, with how many sets have each."""
+    one = df.select(F.col(key).alias("k"), F.explode(shingles).alias("s"))
+    freq = one.groupBy("s").agg(F.count("*").alias("f"))
+    return one.join(freq, "s").groupBy("k").agg(F.array_sort(F.collect_list(F.struct("f", "s"))).alias("e")).select("k", F.size("e").alias("n"), "e")
+
+
+def _prefix(ranked: DataFrame, share: float) -> DataFrame:
+    """k, n and s of the rarest shingles of which one must be shared if ``share`` of the set is; those of one set alone are left out."""
+    first = F.slice("e", 1, F.col("n") - F.ceil(F.lit(share) * F.col("n") - 1e-9).cast("int") + 1)
+    return ranked.select("k", "n", F.explode(first).alias("x")).where("x.f > 1").select("k", "n", F.col("x.s").alias("s"))
 
 
 def exact_jaccard(df: DataFrame, key: str = "record_id", shingles: str = "shingles", at_least: float = 0.3) -> DataFrame:
-    """Pairs by brute force over shared shingles: a, b, inter, jaccard, containment."""
-    sized = bound(F.col(shingles), lambda a: F.transform(a, lambda s: F.struct(F.size(a).alias("n"), s.alias("s"))))
-    rows = df.select(F.col(key).alias("k"), F.explode(sized).alias("e")).select("k", "e.n", "e.s")
-    left, right = rows.toDF("a", "na", "s"), rows.toDF("b", "nb", "s")
-    met = left.join(right, "s").where("a < b").groupBy("a", "b", "na", "nb").agg(F.count("*").alias("inter"))
-    return met.select("a", "b", "inter", F.round(F.col("inter") / (F.col("na") + F.col("nb") - F.col("inter")), 6).alias("jaccard"), F.round(F.col("inter") / F.least("na", "nb"), 6).alias("containment")).where(F.col("jaccard") >= at_least)
+    """All pairs a < b of the given similarity or more: a, b, inter, jaccard, containment.
+
+    Two such sets share one of their rarest shingles, so frequent ones give no candidates; each candidate pair's
+    whole sets are compared.  Give one record of each group of equal sets, as members() names them.
+    """
+    from ..sources.tables import stored
+
+    ranked = stored(_ranked(df, key, shingles))
+    head = _prefix(ranked, at_least)
+    left, right = head.toDF("a", "na", "s"), head.toDF("b", "nb", "s")
+    pairs = left.join(right, "s").where(F.expr(f"a < b and least(na, nb) >= {at_least} * greatest(na, nb) - 1e-9")).select("a", "b").distinct()
+    return _compared(pairs, df, df, key, shingles).where(F.col("jaccard") >= at_least)
+
+
+def _compared(pairs: DataFrame, first: DataFrame, second: DataFrame, key: str, shingles: str) -> DataFrame:
+    met = pairs.join(first.select(F.col(key).alias("a"), F.col(shingles).alias("sa")), "a").join(second.select(F.col(key).alias("b"), F.col(shingles).alias("sb")), "b")
+    inter, na, nb = F.size(F.array_intersect("sa", "sb")).cast("long"), F.size("sa"), F.size("sb")
+    return met.select("a", "b", inter.alias("inter"), na.alias("na"), nb.alias("nb")).select("a", "b", "inter", F.round(F.col("inter") / (F.col("na") + F.col("nb") - F.col("inter")), 6).alias("jaccard"), F.round(F.col("inter") / F.least("na", "nb"), 6).alias("containment"))
+
+
+def contained(parts: DataFrame, wholes: DataFrame, key: str = "record_id", shingles: str = "shingles", min_c: float = 0.8) -> DataFrame:
+    """part, whole, inter and containment of the parts of which ``min_c`` or more lies in a whole; only a part's rarest shingles are looked up."""
+    one = wholes.select(F.col(key).alias("b"), F.explode(shingles).alias("s"))
+    freq = one.groupBy("s").agg(F.count("*").alias("f"))
+    own = parts.select(F.col(key).alias("a"), F.explode(shingles).alias("s"))
+    ranked = own.join(freq, "s", "left").groupBy("a").agg(F.array_sort(F.collect_list(F.struct(F.coalesce("f", F.lit(0)).alias("f"), "s"))).alias("e"))
+    n = F.size("e")
+    head = ranked.select("a", F.explode(F.slice("e", 1, n - F.ceil(F.lit(min_c) * n - 1e-9).cast("int") + 1)).alias("x")).where("x.f > 0").select("a", F.col("x.s").alias("s"))
+    pairs = head.join(one, "s").select("a", "b").distinct()
+    met = pairs.join(parts.select(F.col(key).alias("a"), F.col(shingles).alias("sa")), "a").join(wholes.select(F.col(key).alias("b"), F.col(shingles).alias("sb")), "b")
+    return met.select(F.col("a").alias("part"), F.col("b").alias("whole"), F.size(F.array_intersect("sa", "sb")).cast("long").alias("inter"), F.size("sa").alias("n")).select("part", "whole", "inter", F.round(F.col("inter") / F.col("n"), 6).alias("containment")).where(F.col("containment") >= min_c)
 
 
 def containment(df: DataFrame, key: str = "record_id", shingles: str = "shingles", min_c: float = 0.8) -> DataFrame:
-    """Pairs in which most of the smaller set is in the larger."""
-    return exact_jaccard(df, key, shingles, 0.0).where(F.col("containment") >= min_c)
+    """Pairs a < b in which most of the smaller set is in the larger; give one record of each group of equal sets."""
+    found = contained(df, df, key, shingles, min_c).where("part <> whole")
+    pairs = found.select(F.least("part", "whole").alias("a"), F.greatest("part", "whole").alias("b")).distinct()
+    return _compared(pairs, df, df, key, shingles).where(F.col("containment") >= min_c)
+
+
+def _both(pairs: DataFrame, *more: str) -> DataFrame:
+    return pairs.select(F.col("a").alias("_x"), F.col("b").alias("_y"), *more).unionByName(pairs.select(F.col("b").alias("_x"), F.col("a").alias("_y"), *more))
+
 
+def _groups(df: DataFrame, group: DataFrame, base: str, key: str) -> DataFrame:
+    """leader, earliest base date and size of each group; counted before the shuffle."""
+    return df.select(key, F.col(base).alias("_d")).join(group, key).groupBy("leader").agg(F.min("_d").alias("_m"), F.count("*").alias("_n"))
 
-def content_date(df: DataFrame, pairs: DataFrame, base: str, key: str = "record_id", mode: str = "neighbours", name: str = "content_date") -> DataFrame:
-    """Earliest base date of a record and its near-duplicates; mode: direct neighbours, or whole components."""
+
+def content_date(df: DataFrame, pairs: DataFrame, base: str, key: str = "record_id", mode: str = "neighbours", name: str = "content_date", group: DataFrame | None = None) -> DataFrame:
+    """Earliest base date of a record and its near-duplicates; mode: direct neighbours, or whole components.
+
+    ``pairs`` are between leaders of ``group`` (key, leader); without it every record is a leader.
+    """
+    if group is None:
+        group = df.select(key, F.col(key).alias("leader")).where(F.col(key).isNotNull())
+    size = _groups(df, group, base, key)
     if mode == "components":
-        node = components(pairs).withColumnRenamed("node", key)
-        met = df.join(node, key, "left").withColumn("_c", F.coalesce("comp", key))
-        least = met.groupBy("_c").agg(F.min(base).alias("_m"), F.count("*").alias("_n"))
-        return met.join(least, "_c").withColumn(name, F.col("_m")).withColumn("n_duplicates", F.col("_n") - 1).drop("_c", "_m", "_n", "comp")
-    both = pairs.select(F.col("a").alias("_x"), F.col("b").alias("_y")).unionByName(pairs.select(F.col("b").alias("_x"), F.col("a").alias("_y")))
-    near = both.join(df.select(F.col(key).alias("_y"), F.col(base).alias("_d")), "_y").groupBy("_x").agg(F.min("_d").alias("_m"), F.count("*").alias("_n"))
-    return df.join(near, F.col(key) == F.col("_x"), "left").withColumn(name, F.least(base, "_m")).withColumn("n_duplicates", F.coalesce("_n", F.lit(0))).drop("_x", "_m", "_n")
+        node = components(pairs).select(F.col("node").alias("leader"), "comp")
+        wide = size.join(node, "leader", "left").withColumn("_c", F.coalesce("comp", "leader"))
+        near = wide.groupBy("_c").agg(F.min("_m").alias("_m"), F.sum("_n").alias("_n")).join(wide.select("_c", "leader"), "_c").select("leader", "_m", "_n")
+    else:
+        linked = _both(pairs).join(size.select(F.col("leader").alias("_y"), F.col("_m").alias("_d"), F.col("_n").alias("_k")), "_y").groupBy(F.col("_x").alias("leader")).agg(F.min("_d").alias("_d"), F.sum("_k").alias("_k"))
+        near = size.join(linked, "leader", "left").select("leader", F.least("_m", "_d").alias("_m"), (F.col("_n") + F.coalesce("_k", F.lit(0))).alias("_n"))
+    met = df.join(group.select(F.col(key).alias("_key"), "leader").join(near, "leader").select("_key", "_m", "_n"), F.col(key) == F.col("_key"), "left")
+    return met.withColumn(name, F.least(base, "_m")).withColumn("n_duplicates", F.coalesce(F.col("_n") - 1, F.lit(0))).drop("_key", "_m", "_n")
 
 
 def components(pairs: DataFrame) -> DataFrame:
@@ -136,16 +206,36 @@ def combined_date(df: DataFrame, dedup: str = "dedup_date", content: str = "cont
     return df.withColumn(name, F.least(dedup, content))
 
 
-def threshold_grid(df: DataFrame, pairs: DataFrame, base: str, gold: str, grid: list[int], key: str = "record_id", fold: str | None = None) -> DataFrame:
+def graph_date(df: DataFrame, pairs: DataFrame, group: DataFrame, base: str, keys: list[Column], key: str = "record_id", name: str = "graph_date") -> DataFrame:
+    """Earliest base date of all records that chains of metadata keys and near-duplicates connect.
+
+    Records point to the first record of their key and to the leader of their group; these edges, one or two a
+    record, and the verified pairs make the graph.  Records without a whole key have no edge of that kind.
+    """
+    named = df.select(key, *[c.alias(f"_k{i}") for i, c in enumerate(keys)])
+    names = [f"_k{i}" for i in range(len(keys))]
+    whole = named.where(" and ".join(f"coalesce({c} <> '', false)" for c in names))
+    by_key = whole.join(whole.groupBy(*names).agg(F.min(key).alias("a")), names).select("a", F.col(key).alias("b"))
+    edges = by_key.unionByName(group.select(F.col("leader").alias("a"), F.col(key).alias("b"))).unionByName(pairs.select("a", "b")).where("a <> b")
+    return content_date(df, edges, base, key, "components", name).drop("n_duplicates")
+
+
+def threshold_grid(df: DataFrame, pairs: DataFrame, base: str, gold: str, grid: list[int], key: str = "record_id", fold: str | None = None, group: DataFrame | None = None) -> DataFrame:
     """Mean error of the content date for each threshold, all from one table of verified pairs with ``agree``."""
+    full = dates_by_threshold(df.where(F.col(gold).isNotNull()), df, pairs, base, grid, key, group).withColumn("_e", F.abs(F.col("content") - F.col(gold)))
+    return full.groupBy("k", *([fold] if fold else [])).agg(F.count("*").alias("n"), F.round(F.avg("_e"), 6).alias("mae"))
+
+
+def dates_by_threshold(wanted: DataFrame, df: DataFrame, pairs: DataFrame, base: str, grid: list[int], key: str = "record_id", group: DataFrame | None = None) -> DataFrame:
+    """Rows of ``wanted`` for each threshold k, with ``content``, their content date among ``df`` at that threshold."""
     spark = df.sparkSession
-    both = pairs.select(F.col("a").alias("x"), F.col("b").alias("y"), "agree").unionByName(pairs.select(F.col("b").alias("x"), F.col("a").alias("y"), "agree"))
-    near = both.join(df.select(F.col(key).alias("y"), F.col(base).alias("d")), "y").select("x", "agree", "d")
+    if group is None:
+        group = df.select(key, F.col(key).alias("leader"))
+    size = _groups(df, group, base, key).select("leader", "_m")
     ks = F.broadcast(spark.range(1).select(F.explode(F.array(*[F.lit(k) for k in grid])).alias("k")))
-    best = near.join(ks, F.col("agree") >= F.col("k")).groupBy("x", "k").agg(F.min("d").alias("m")).select(F.col("x").alias(key), "k", "m")
-    wanted = df.where(F.col(gold).isNotNull())
-    full = wanted.crossJoin(ks).join(best, [key, "k"], "left").select("k", *([fold] if fold else []), F.abs(F.least(base, "m") - F.col(gold)).alias("e"))
-    return full.groupBy("k", *([fold] if fold else [])).agg(F.count("*").alias("n"), F.round(F.avg("e"), 6).alias("mae"))
+    near = _both(pairs, "agree").join(size.select(F.col("leader").alias("_y"), F.col("_m").alias("_d")), "_y").join(ks, F.col("agree") >= F.col("k")).groupBy(F.col("_x").alias("leader"), "k").agg(F.min("_d").alias("_d"))
+    led = wanted.join(group.select(F.col(key).alias("_key"), "leader"), F.col(key) == F.col("_key"), "left").drop("_key").join(size, "leader", "left")
+    return led.crossJoin(ks).join(near, ["leader", "k"], "left").withColumn("content", F.least(base, "_m", "_d")).drop("_m", "_d", "leader")
 
 
 def best_threshold(grid: DataFrame) -> int:

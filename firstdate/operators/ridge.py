@@ -1,8 +1,13 @@
-"""Ridge regression on binary word indicators, with the mean baseline."""
+"""Ridge regression on binary word indicators, with the mean baseline.
+
+Defined results: a document without a known word gets the intercept; null labels are left out of training; repeated
+words of a document count once; repeated documents count as often as they come; no training rows are an error.
+"""
 
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -19,8 +24,8 @@ def mean_baseline(train: DataFrame, test: DataFrame, y: str, key: str = "doc_id"
 def fit(x: DataFrame, y: DataFrame, lam: float = 10.0, solver: str = "lbfgs", key: str = "doc_id", label: str = "y", size: int | None = None, limit: int = 5_000, rounds: int = 200) -> tuple[DataFrame, float]:
     """(term_id, beta) and intercept that minimise sum of squares + lam |beta|^2; the intercept is free.
 
-    lbfgs: distributed, on sparse vectors; dual: exact, a matrix of documents by documents on the driver, for at
-    most ``limit`` documents; cg: conjugate gradients on long tables of the driver's size of vocabulary, executors
+    lbfgs: distributed, on sparse vectors; dual: exact, a matrix of documents by documents on the driver, the check
+    of the others on at most ``limit`` documents; cg: conjugate gradients on long tables of the driver's size of vocabulary, executors
     doing the products.
     """
     spark = x.sparkSession
@@ -28,18 +33,39 @@ def fit(x: DataFrame, y: DataFrame, lam: float = 10.0, solver: str = "lbfgs", ke
         return _dual(x, y, lam, key, label, limit)
     if solver == "cg":
         return _cg(x, y, lam, key, label, rounds)
-    from pyspark.ml.linalg import SparseVector, VectorUDT
+    size = size or (x.agg(F.max("term_id")).first()[0] or 0) + 1
+    docs = y.join(x.groupBy(key).agg(F.collect_set(F.col("term_id").cast("string")).alias("ids")), key, "left").withColumn("ids", F.coalesce("ids", F.array().cast("array<string>")))
+    model = fit_vectors(vectors(docs, [str(i) for i in range(size)], "ids").withColumn("label", F.col(label).cast("double")), lam, rounds)
+    return coefficients(spark, model)
+
+
+def vectors(df: DataFrame, terms: list[str], words: str = "tokens", name: str = "features") -> DataFrame:
+    """df with the sparse 0/1 vector of its words, made in the row by the library; ``terms`` are the vocabulary in the order of their ids."""
+    from pyspark.ml.feature import CountVectorizerModel
+
+    if not terms:
+        terms = [""]
+    return CountVectorizerModel.from_vocabulary(terms, inputCol=words, outputCol=name, binary=True).transform(df)
+
+
+def fit_vectors(rows: DataFrame, lam: float = 10.0, rounds: int = 200, tol: float = 1e-10):
+    """Linear model of (label, features) that minimises sum of squares + lam |beta|^2; distributed L-BFGS, the driver holds vectors of the vocabulary's size."""
     from pyspark.ml.regression import LinearRegression
 
-    size = size or (x.agg(F.max("term_id")).first()[0] or 0) + 1
-    make = F.udf(lambda ids: SparseVector(size, sorted(ids or []), [1.0] * len(ids or [])), VectorUDT())
-    rows = y.join(x.groupBy(key).agg(F.collect_set("term_id").alias("ids")), key, "left").select(F.col(label).cast("double").alias("label"), make("ids").alias("features")).cache()
+    rows = rows.where("label is not null").select("label", "features").cache()
     stats = rows.agg(F.count("*").alias("n"), F.stddev_samp("label").alias("s")).first()
     # the library scales the label by its sample deviation, so its penalty is lam * deviation / rows
-    model = LinearRegression(elasticNetParam=0.0, standardization=False, solver="l-bfgs", regParam=lam * stats["s"] / stats["n"], maxIter=rounds, tol=1e-10).fit(rows)
+    penalty = lam * (stats["s"] or 0.0) / max(stats["n"], 1)
+    model = LinearRegression(elasticNetParam=0.0, standardization=False, solver="l-bfgs", regParam=penalty, maxIter=rounds, tol=tol).fit(rows)
     rows.unpersist()
+    return model
+
+
+def coefficients(spark, model) -> tuple[DataFrame, float]:
+    """(term_id, beta) and the intercept of a linear model."""
     beta = model.coefficients.toArray()
-    return spark.createDataFrame(np.column_stack([np.arange(len(beta)), beta]).tolist(), "term_id double, beta double").select(F.col("term_id").cast("int").alias("term_id"), "beta"), float(model.intercept)
+    table = pa.table({"term_id": pa.array(np.arange(len(beta)), pa.int32()), "beta": beta})
+    return spark.createDataFrame(table), float(model.intercept)
 
 
 def _dual(x, y, lam, key, label, limit):
@@ -104,8 +130,6 @@ def predict(x: DataFrame, docs: DataFrame, beta: DataFrame, intercept: float, ke
 
 def dense_fit(df: DataFrame, vector: str, label: str, lam: float) -> tuple[np.ndarray, float]:
     """Exact ridge on a dense design of few columns, by sums of products that each task adds up alone."""
-    import pyarrow as pa
-
     def run(batches):
         total = None
         for batch in batches:

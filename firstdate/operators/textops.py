@@ -1,4 +1,9 @@
-"""Texts as pages, tokens, bags, vocabularies and shingles."""
+"""Texts as pages, tokens, bags, vocabularies and shingles.
+
+Defined results: null texts have no tokens, no pages and no shingles; equal terms of equal totals are ranked by term; texts of
+fewer words than a shingle have none; repeated rows count as often as they come in bags keyed by more than an id, and
+add up in those keyed by it; empty tables give empty results.
+"""
 
 from __future__ import annotations
 
@@ -11,10 +16,18 @@ def core_text(df: DataFrame, pages: str = "pages", head: float = 0.10, tail: flo
     n = F.size(pages)
     first = F.greatest(F.lit(min_head), F.ceil(head * n).cast("int"))
     kept = F.greatest(F.lit(0), n - first - F.ceil(tail * n).cast("int"))
-    core = F.when(kept > 0, F.slice(F.col(pages), first + 1, kept)).otherwise(F.array().cast("array<string>"))
+    core = F.when(kept > 0, F.slice(F.col(pages), first + 1, kept)).otherwise(F.slice(F.col(pages), 1, 0))
     return df.withColumn("n_pages", n).withColumn("n_kept", kept.cast("int")).withColumn("is_empty", kept == 0).withColumn(pages, core)
 
 
+def core_tokens(df: DataFrame, words: str = "tokens", page: int = 10, **limits) -> DataFrame:
+    """df with the tokens of its core pages only; a page is a run of ``page`` tokens."""
+    n = F.ceil(F.size(words) / page).cast("int")
+    cut = F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.slice(F.col(words), i * page + 1, page)))
+    paged = df.withColumn("_pages", F.coalesce(cut, F.array().cast("array<array<string>>")))
+    return core_text(paged, "_pages", **limits).withColumn(words, F.flatten("_pages")).drop("_pages", "n_pages", "n_kept", "is_empty")
+
+
 def tokens(df: DataFrame, text: str = "text", name: str = "tokens") -> DataFrame:
     return df.withColumn(name, F.regexp_extract_all(F.lower(F.coalesce(F.col(text), F.lit(""))), F.lit(r"(\p{L}+)"), 1))
 

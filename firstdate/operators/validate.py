@@ -25,25 +25,29 @@ def exclude_authors(train: DataFrame, test: DataFrame, author: str = "author", p
     return train.withColumn("_a", F.left(author, F.lit(prefix))).join(named, "_a", "left_anti").drop("_a")
 
 
-def author_folds(df: DataFrame, author: str = "author", k: int = 10, prefix: int = 25, balance: str = "hash", limit: int = 1_000_000) -> DataFrame:
-    """fold 0..k-1, never splitting an author; rows without author are folded by hash alone.
+def author_folds(df: DataFrame, author: str = "author", k: int = 10, prefix: int = 25, balance: str = "hash", grain: int = 100) -> DataFrame:
+    """fold 0..k-1, never splitting an author; rows without author are one author.
 
-    greedy: authors by falling size to the smallest fold, on the driver, for at most ``limit`` authors; hash beyond.
+    hash: by the author's name alone.  greedy: authors of a share of 1 / (k * grain) of all rows or more, at most k * grain
+    of them, go by falling size to the smallest fold; what the others' hashes put into each fold is counted before.
     """
     name = F.coalesce(F.left(author, F.lit(prefix)), F.lit(""))
     hashed = F.pmod(F.conv(F.substring(F.md5(name), 1, 7), 16, 10).cast("long"), F.lit(k)).cast("int")
     if balance == "hash":
         return df.withColumn("fold", hashed)
-    counts = df.groupBy(name.alias("_a")).agg(F.count("*").alias("n"))
-    if counts.limit(limit + 1).count() > limit:
-        return df.withColumn("fold", hashed)
-    load, fold = [0] * k, []
-    for row in counts.orderBy(F.desc("n"), "_a").collect():
+    counts = df.groupBy(name.alias("_a"), hashed.alias("_f")).agg(F.count("*").alias("n"))
+    total = counts.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    large = F.col("n") * (k * grain) >= total
+    load = [0] * k
+    for row in counts.where(~large).groupBy("_f").agg(F.sum("n").alias("n")).collect():
+        load[row["_f"]] = row["n"]
+    fold = []
+    for row in counts.where(large).orderBy(F.desc("n"), "_a").collect():
         i = min(range(k), key=lambda j: (load[j], j))
         load[i] += row["n"]
         fold.append((row["_a"], i))
-    table = df.sparkSession.createDataFrame(fold, "_a string, fold int")
-    return df.withColumn("_a", name).join(table, "_a").drop("_a")
+    table = df.sparkSession.createDataFrame(fold, "_a string, _g int")
+    return df.withColumn("_a", name).join(F.broadcast(table), "_a", "left").withColumn("fold", F.coalesce("_g", hashed)).drop("_a", "_g")
 
 
 def cross_predict(df: DataFrame, k: int, run: Callable[[DataFrame, DataFrame], DataFrame], key: str = "doc_id") -> DataFrame:

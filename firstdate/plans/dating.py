@@ -109,9 +109,9 @@ limits as (select grp, round(quantile_cont(m, 0.025), 6) as lo, round(quantile_c
 select grp as {by}, round(avg(e), 6) as mae, any_value(lo) as lo, any_value(hi) as hi, {B} as "B" from numbered join limits using (grp) group by grp"""
 
 
-@query(_GAPS + _BOOT.format(by="sample", key="work_id", err="d", rows="g", B=200))
+@query(_GAPS + _BOOT.format(by="sample", key="work_id", err="d", rows="g", B=1000))
 def w04_gap_ci(spark, sf_dir):
-    return measures.bootstrap_ci(_sample_gaps(spark, sf_dir), "d", ["sample"], "work_id", B=200)
+    return measures.bootstrap_ci(_sample_gaps(spark, sf_dir), "d", ["sample"], "work_id")
 
 
 # --- T3: five methods -----------------------------------------------------------------------------------
@@ -168,32 +168,44 @@ def w05_catalogue_mae(spark, sf_dir):
 
 
 # trigrams by windows over unnested tokens: slices of a captured list would cost the square of its length
-_TRIGRAMS = """tri as (select distinct record_id, ('0x' || substr(md5(t || ' ' || u || ' ' || v), 1, 7))::bigint as h from (
+_TRIGRAMS = """tri as materialized (select distinct record_id, ('0x' || substr(md5(t || ' ' || u || ' ' || v), 1, 7))::bigint as h from (
     select record_id, t, lead(t, 1) over w as u, lead(t, 2) over w as v from (select record_id, unnest(tokens) as t, generate_subscripts(tokens, 1) as i from {t}) window w as (partition by record_id order by i)) where v is not null)"""
-_SHINGLES = ", " + _TRIGRAMS + """, one as (select record_id, h from tri),
+# equal texts are signed once; members and leaders are those of equal signatures
+_SHINGLES = (
+    """, txt as materialized (select record_id, md5(array_to_string(tokens, ' ')) as d, tokens from {t}),
+uniq as materialized (select min(record_id) as record_id, any_value(tokens) as tokens from txt group by d), """
+    + _TRIGRAMS.replace("{t}", "uniq")
+    + """,
 family as (select i, 1 + ('0x' || substr(md5('a' || i), 1, 7))::bigint as a, ('0x' || substr(md5('b' || i), 1, 7))::bigint as b from range({m}) r(i)),
-sig as materialized (select record_id, i, min((a * h + b) % 2147483647) as v from one, family group by record_id, i),
+sig0 as materialized (select record_id, i, min((a * h + b) % 2147483647) as v from tri, family group by record_id, i),
+lead0 as materialized (select record_id, min(record_id) over (partition by g) as leader from (select record_id, md5(string_agg(v::varchar, ',' order by i)) as g from sig0 group by record_id)),
+members as materialized (select txt.record_id, leader from txt join (select d, min(record_id) as u from txt group by d) using (d) join lead0 on lead0.record_id = u),
+sig as materialized (select * from sig0 where record_id in (select leader from lead0)),
 bucket as (select x.record_id, x.i // 2 as band, x.v as v1, y.v as v2 from sig x join sig y on x.record_id = y.record_id and y.i = x.i + 1 and x.i % 2 = 0),
 cand as (select distinct l.record_id as a, r.record_id as b from bucket l join bucket r on l.band = r.band and l.v1 = r.v1 and l.v2 = r.v2 and l.record_id < r.record_id),
 agreed as materialized (select c.a, c.b, count(*) as agree from cand c join sig x on x.record_id = c.a join sig y on y.record_id = c.b and x.i = y.i and x.v = y.v group by c.a, c.b),
 pairs as (select * from agreed where agree >= {k})"""
-#: Positions of the registered content workloads; the method's own defaults are 500 and 150, used on documents.
-M, K = 200, 60
+)
+#: Values of a signature and agreeing places of the method.
+M, K = 500, 150
 
 
-def pairs_of(lib: DataFrame, min_agree: int = K) -> DataFrame:
-    return stored(neardup.duplicates(textops.shingles(lib), m=M, min_agree=min_agree))
+def pairs_of(lib: DataFrame, min_agree: int = K) -> tuple[DataFrame, DataFrame]:
+    return neardup.duplicates(textops.shingles(lib), m=M, min_agree=min_agree)
 
 
-_CONTENT = """, sym as (select a as x, b as y from pairs union all select b, a from pairs),
-near as (select x as record_id, min(year) as m from sym join lib on y = record_id group by x),
-content as (select lib.*, least(year, coalesce(m, year)) as content_year from lib left join near using (record_id))"""
+_NEAR = """, gmin as (select leader, min(year) as m from members join lib using (record_id) group by leader),
+sym as (select a as x, b as y, agree from pairs union all select b, a, agree from pairs)"""
+_CONTENT = _NEAR + """, near as (select x as leader, min(m) as m from sym join gmin on y = leader group by x),
+content as (select lib.*, least(year, coalesce(gmin.m, year), coalesce(near.m, year)) as content_year from lib left join members using (record_id) left join gmin using (leader) left join near using (leader))"""
+_LIB = f"with {C.PLANTED_EDITIONS}" + _SHINGLES.replace("{t}", "lib").replace("{m}", str(M))
 
 
-@query(f"with {C.PLANTED_EDITIONS}{_SHINGLES.format(t='lib', m=M, k=K)}{_CONTENT} {_SCORED.format(c='content_year', t='content')}")
+@query(f"{_LIB.replace('{k}', str(K))}{_CONTENT} {_SCORED.format(c='content_year', t='content')}")
 def w05_content_dedup(spark, sf_dir):
     lib = library(spark, sf_dir)
-    return _scored(neardup.content_date(lib, pairs_of(lib), "year", name="content_year"), "content_year")
+    pairs, group = pairs_of(lib)
+    return _scored(neardup.content_date(lib, pairs, "year", name="content_year", group=group), "content_year")
 
 
 _COMBINED = _META + _CONTENT + ", combined as (select content.*, dedup_year, least(dedup_year, content_year) as combined_year from content join meta using (record_id))"
@@ -201,33 +213,87 @@ _COMBINED = _META + _CONTENT + ", combined as (select content.*, dedup_year, lea
 
 def combined(spark, sf_dir) -> DataFrame:
     lib = metadate.dedup_date(library(spark, sf_dir), "year", name="dedup_year")
-    lib = neardup.content_date(lib, pairs_of(lib), "year", name="content_year")
+    pairs, group = pairs_of(lib)
+    lib = neardup.content_date(lib, pairs, "year", name="content_year", group=group)
     return neardup.combined_date(lib, "dedup_year", "content_year", "combined_year")
 
 
-@query(f"with {C.PLANTED_EDITIONS}{_SHINGLES.format(t='lib', m=M, k=K)}{_COMBINED} {_SCORED.format(c='combined_year', t='combined')}")
+@query(f"{_LIB.replace('{k}', str(K))}{_COMBINED} {_SCORED.format(c='combined_year', t='combined')}")
 def w05_combined(spark, sf_dir):
     return _scored(combined(spark, sf_dir), "combined_year")
 
 
-_METHODS = [("rights", "rights_year"), ("early", "year"), ("metadata", "dedup_year"), ("content", "content_year"), ("combined", "combined_year")]
-_TABLE = ", r as (" + " union all ".join(f"select '{m}' as method, abs({c} - gold) as e from combined where record_id in (select record_id from test_records)" for m, c in _METHODS) + "), t as (select method, round(avg(e), 6) as mae from r group by method)"
-
-
-def mae_table(spark, sf_dir) -> DataFrame:
-    rows = combined(spark, sf_dir)
-    rows = rows.join(test_records(rows), "record_id", "left_semi")
-    e = F.explode(F.array(*[F.struct(F.lit(m).alias("method"), F.abs(F.col(c) - F.col("gold")).alias("e")) for m, c in _METHODS]))
-    return rows.select(e.alias("e")).groupBy("e.method").agg(F.round(F.avg("e.e"), 6).alias("mae"))
+@query(f"""{_LIB.replace('{k}', str(K)).replace('with base', 'with recursive base', 1)}, ends as (
+    select min(record_id) over (partition by left(title, 25), left(author, 25)) as a, record_id as b from lib where title <> '' and author <> ''
+    union select leader, record_id from members union select a, b from pairs), edge as materialized (select a, b from ends where a <> b union select b, a from ends where a <> b),
+  reach(r, t) as (select record_id, record_id from lib union select reach.r, edge.b from reach join edge on edge.a = reach.t),
+  graph as (select lib.record_id, lib.work_id, lib.gold, (select min(o.year) from reach join lib o on o.record_id = reach.t where reach.r = lib.record_id) as graph_year from lib where record_id in (select record_id from test_records))
+  select record_id, work_id, gold, graph_year as estimate from graph""")
+def w05_graph(spark, sf_dir):
+    """The combined date by chains: metadata keys and near-duplicates as edges of one graph."""
+    lib = library(spark, sf_dir)
+    pairs, group = pairs_of(lib)
+    keys = [F.left("title", F.lit(25)), F.left("author", F.lit(25))]
+    return _scored(neardup.graph_date(lib, pairs, group, "year", keys, name="graph_year"), "graph_year")
 
 
-@query(f"with {C.PLANTED_EDITIONS}{_SHINGLES.format(t='lib', m=M, k=K)}{_COMBINED}{_TABLE} select method, mae, round(((select mae from t where method = 'rights') - mae) / (select mae from t where method = 'rights'), 6) as reduction from t")
+#: Thresholds that are tried on training works.
+GRID = [25, 50, 100, 150, 200, 250, 350, 450]
+_METHODS = [("rights", "rights_year"), ("early", "year"), ("metadata", "dedup_year"), ("content", "content_year"), ("combined", "combined_year")]
+#: Works of the uniform sample and of the sub-collection, works of each decade, and test works of each sample.
+WORKS, PER_DECADE, TEST = 300, 20, 100
+_BEST = f""", ks as (select unnest({GRID}) as k), best as materialized (select x as leader, k, min(m) as m from sym join gmin on y = leader join ks on agree >= k group by x, k),
+at_k as (select lib.*, ks.k, least(year, coalesce(gmin.m, year), coalesce(best.m, year)) as content_year from lib cross join ks left join members using (record_id) left join gmin using (leader) left join best on best.leader = members.leader and best.k = ks.k)"""
+_THREE = f""", works as (select work_id, any_value(gold) as gold, any_value(form) as form from lib group by work_id),
+drawn as (
+  (select work_id, 'uniform' as sample from works order by md5('u' || work_id), work_id limit {WORKS}) union all
+  (select work_id, 'subset' from works where form = 'en' order by md5('f' || work_id), work_id limit {WORKS}) union all
+  (select work_id, 'stratified' from works qualify row_number() over (partition by gold // 10 order by md5('s' || work_id), work_id) <= {PER_DECADE})),
+split as materialized (select sample, work_id, row_number() over (partition by sample order by md5('h' || work_id), work_id) <= {TEST} as test from drawn),
+grid as (select sample, k, work_id % 5 as fold, round(avg(abs(content_year - gold)), 6) as mae from split join at_k using (work_id) where not test group by all),
+chosen as (select sample, k from (select sample, k, avg(mae) as m from grid group by sample, k) qualify row_number() over (partition by sample order by m, k desc) = 1),
+tested as materialized (select sample, k, record_id, work_id, gold, rights_year, year, dedup_year, content_year, least(dedup_year, content_year) as combined_year
+  from split join chosen using (sample) join at_k using (work_id, k) join (select record_id, dedup_year from meta) using (record_id) where test and record_id in (select record_id from test_records)),
+errs as materialized (""" + " union all ".join(f"select sample, '{m}' as method, work_id, abs({c} - gold) as e from tested" for m, c in _METHODS) + """),
+numbered as (select sample, method, e, row_number() over (partition by sample, method order by work_id) - 1 as i, count(*) over (partition by sample, method) as n from errs),
+draws as (select sample, method, b, ('0x' || substr(md5(b || '|' || i), 1, 7))::bigint % n as i from numbered, range(1000) as r(b)),
+means as (select sample, method, b, avg(e) as m from draws join numbered using (sample, method, i) group by all),
+limits as (select sample, method, round(quantile_cont(m, 0.025), 6) as lo, round(quantile_cont(m, 0.975), 6) as hi from means group by all),
+t as (select sample, method, count(*) as n, round(avg(e), 6) as mae from errs group by all)
+select t.sample, t.method, t.n, t.mae, lo, hi, round((r.mae - t.mae) / r.mae, 6) as reduction, cast(k as int) as threshold
+from t join limits using (sample, method) join (select sample, mae from t where method = 'rights') r on r.sample = t.sample join chosen on chosen.sample = t.sample"""
+
+
+def three_samples(lib: DataFrame) -> DataFrame:
+    """sample, work_id and split of a uniform, a sub-collection's and a decade-stratified sample of works."""
+    works = stored(lib.groupBy("work_id").agg(F.min("gold").alias("gold"), F.min("form").alias("form")))
+    listed = works.where("form = 'en'").select("work_id")
+    parts = [sampling.uniform(works, "work_id", WORKS), sampling.subset(works, listed, "work_id", WORKS), sampling.by_decade(works, "gold", "work_id", PER_DECADE)]
+    out = parts[0].select("work_id", "sample")
+    for part in parts[1:]:
+        out = out.unionByName(part.select("work_id", "sample"))
+    return validate.holdout(out, "work_id", TEST)
+
+
+@query(_LIB.replace("{k}", str(GRID[0])) + _META + _NEAR + _BEST + _THREE)
 def w05_mae_table(spark, sf_dir):
-    """All five methods with the share of the rights date's error that each saves."""
-    return measures.reduction(mae_table(spark, sf_dir), "rights", [])
+    """Five methods on three samples: the threshold is chosen on each sample's training works in five folds, errors with intervals on its test works."""
+    lib = stored(metadate.dedup_date(library(spark, sf_dir), "year", name="dedup_year"))
+    pairs, group = pairs_of(lib, GRID[0])
+    chosen = stored(three_samples(lib))
+    records = chosen.join(lib, "work_id")
+    at_k = stored(neardup.dates_by_threshold(records, lib, pairs, "year", GRID, group=group).withColumnRenamed("content", "content_year"))
+    grid = at_k.where("split = 'train'").groupBy("sample", "k", (F.col("work_id") % 5).alias("fold")).agg(F.round(F.avg(F.abs(F.col("content_year") - F.col("gold"))), 6).alias("mae"))
+    best = grid.groupBy("sample", "k").agg(F.avg("mae").alias("m")).groupBy("sample").agg(F.min(F.struct("m", (-F.col("k")).alias("k"))).alias("b")).select("sample", (-F.col("b.k")).alias("k"))
+    tested = at_k.where("split = 'test'").join(best, ["sample", "k"]).join(test_records(lib), "record_id", "left_semi").withColumn("combined_year", F.least("dedup_year", "content_year"))
+    e = F.explode(F.array(*[F.struct(F.lit(m).alias("method"), F.abs(F.col(c) - F.col("gold")).alias("e")) for m, c in _METHODS]))
+    rows = stored(tested.select("sample", "work_id", e.alias("e")).select("sample", "work_id", "e.method", "e.e"))
+    table_ = measures.bootstrap_ci(rows, "e", ["sample", "method"], "work_id").drop("B").join(rows.groupBy("sample", "method").agg(F.count("*").alias("n")), ["sample", "method"])
+    out = table_.join(measures.reduction(table_, "rights", ["sample"]).select("sample", "method", "reduction"), ["sample", "method"])
+    return out.join(F.broadcast(best), "sample").select("sample", "method", "n", "mae", "lo", "hi", "reduction", F.col("k").cast("int").alias("threshold"))
 
 
-@query(f"with {C.PLANTED_EDITIONS}{_SHINGLES.format(t='lib', m=M, k=K)}{_COMBINED} select abs(dedup_year - gold) <= 5 as a_good, abs(content_year - gold) <= 5 as b_good, count(*) as n from combined where record_id in (select record_id from test_records) group by all")
+@query(f"{_LIB.replace('{k}', str(K))}{_COMBINED} select abs(dedup_year - gold) <= 5 as a_good, abs(content_year - gold) <= 5 as b_good, count(*) as n from combined where record_id in (select record_id from test_records) group by all")
 def w26_error_overlap(spark, sf_dir):
     """Whether metadata and content dates fail on the same records."""
     rows = combined(spark, sf_dir)
@@ -235,19 +301,13 @@ def w26_error_overlap(spark, sf_dir):
     return measures.error_overlap(rows.select(*[F.abs(F.col(c) - F.col("gold")).alias(c) for c in ("dedup_year", "content_year")]), "dedup_year", "content_year", 5)
 
 
-GRID = [10, 20, 40, 60, 80, 100, 140, 180]
-
-
-@query(f"""with {C.PLANTED_EDITIONS}{_SHINGLES.format(t='lib', m=M, k=10)}, ks as (select unnest({GRID}) as k), training as (select * from lib where work_id % 2 = 1),
-sym as (select a as x, b as y, agree from pairs union all select b, a, agree from pairs),
-best as (select x, k, min(year) as m from sym join lib on y = record_id join ks on agree >= k group by x, k)
-select cast(ks.k as int) as k, cast(work_id % 5 as int) as fold, count(*) as n, round(avg(abs(least(year, coalesce(m, year)) - gold)), 6) as mae from training cross join ks left join best on x = record_id and best.k = ks.k group by all""")
+@query(_LIB.replace("{k}", str(GRID[0])) + _NEAR + _BEST + " select cast(k as int) as k, cast(work_id % 5 as int) as fold, count(*) as n, round(avg(abs(content_year - gold)), 6) as mae from at_k where work_id % 2 = 1 group by all")
 def w06_threshold_grid(spark, sf_dir):
     """Error of the content date on training works, by threshold and fold, from one table of pairs."""
     lib = library(spark, sf_dir)
-    pairs = pairs_of(lib, 10)
+    pairs, group = pairs_of(lib, GRID[0])
     rows = lib.withColumn("train_gold", F.when(F.col("work_id") % 2 == 1, F.col("gold"))).withColumn("fold", (F.col("work_id") % 5).cast("int"))
-    return neardup.threshold_grid(rows, pairs, "year", "train_gold", GRID, fold="fold")
+    return neardup.threshold_grid(rows, pairs, "year", "train_gold", GRID, fold="fold", group=group)
 
 
 # --- evidence, attribution, completeness, ablations ------------------------------------------------------
@@ -340,56 +400,87 @@ def document_shingles(spark, sf_dir) -> DataFrame:
     return textops.shingles(textops.tokens(table(spark, sf_dir, "documents").select(F.col("doc_id").alias("record_id"), "text").repartition("record_id"))).select("record_id", "shingles")
 
 
-_EXACT = f"""with {_DOC_TOKENS}, {_TRIGRAMS.format(t='docs')}, sh as (select record_id, count(*) as n from tri group by record_id),
-one as (select record_id, n, h from tri join sh using (record_id)),
+# sets and their leaders, the smallest document of each set
+_SETS = f"""with {_DOC_TOKENS}, {_TRIGRAMS.format(t='docs')}, digest as materialized (select record_id, md5(string_agg(h::varchar, ',' order by h)) as d, count(*) as n from tri group by record_id),
+sets as materialized (select record_id, n, min(record_id) over (partition by d) as leader from digest)"""
+_EXACT = f"""{_SETS}, one as (select record_id, n, h from tri join sets using (record_id) where record_id = leader),
 exact as (select l.record_id as a, r.record_id as b, count(*) as inter, round(count(*) / (any_value(l.n) + any_value(r.n) - count(*)), 6) as jaccard, round(count(*) / least(any_value(l.n), any_value(r.n)), 6) as containment
   from one l join one r on l.h = r.h and l.record_id < r.record_id group by l.record_id, r.record_id)"""
 
 
+def _leading(sh: DataFrame, values: str = "shingles") -> DataFrame:
+    """One document of each shingle set, the smallest; empty sets lead nothing."""
+    own = sh.where(F.size("shingles") > 0)
+    return own.join(neardup.members(own, values=values).where("record_id = leader").select("record_id"), "record_id", "left_semi")
+
+
+@query(f"{_SETS} select record_id, leader from sets")
+def w21_exact_members(spark, sf_dir):
+    """Documents of equal sets, by the smallest of them; pairs are between leaders."""
+    return neardup.members(document_shingles(spark, sf_dir).where(F.size("shingles") > 0), values="shingles")
+
+
 @query(f"{_EXACT} select * from exact where jaccard >= 0.3")
 def w21_exact_pairs(spark, sf_dir):
-    return neardup.exact_jaccard(document_shingles(spark, sf_dir))
+    return neardup.exact_jaccard(_leading(stored(document_shingles(spark, sf_dir))))
 
 
-_MINHASH = f"with {_DOC_TOKENS}{_SHINGLES.format(t='docs', m=500, k=150)}"
+_MINHASH = f"with {_DOC_TOKENS}" + _SHINGLES.replace("{t}", "docs").replace("{m}", "500").replace("{k}", "150")
 
 
 @query(f"{_MINHASH} select a, b, cast(agree as int) as agree, round(agree / 500, 6) as est_jaccard from pairs")
 def w21_minhash_pairs(spark, sf_dir):
-    """Near-duplicate documents by 500 minima, 250 buckets of two and 150 agreeing places."""
-    return neardup.duplicates(document_shingles(spark, sf_dir)).select("a", "b", "agree", F.round("est_jaccard", 6).alias("est_jaccard"))
+    """Near-duplicate documents by 500 minima, 250 buckets of two and 150 agreeing places; pairs of leaders."""
+    return neardup.duplicates(document_shingles(spark, sf_dir))[0].select("a", "b", "agree", F.round("est_jaccard", 6).alias("est_jaccard"))
+
+
+@query(f"{_MINHASH} select record_id, leader from members")
+def w21_minhash_members(spark, sf_dir):
+    """The group of equal signature of every document, by its smallest member."""
+    return neardup.members(neardup.minhash(document_shingles(spark, sf_dir)))
 
 
-@query()
+@query(f"""{_MINHASH}, sizes as (select record_id, count(*) as n from tri group by record_id), one as (select record_id, n, h from tri join sizes using (record_id) where record_id in (select leader from members)),
+exact as (select l.record_id as a, r.record_id as b from one l join one r on l.h = r.h and l.record_id < r.record_id group by l.record_id, r.record_id having round(count(*) / (any_value(l.n) + any_value(r.n) - count(*)), 6) >= 0.3),
+met as (select p.a is not null as f, e.a is not null as t from pairs p full join exact e on p.a = e.a and p.b = e.b), c as (select count(*) filter (f and t) as tp, count(*) filter (f and not t) as fp, count(*) filter (t and not f) as fn from met)
+select tp, fp, fn, round(tp / nullif(tp + fp, 0), 6) as precision, round(tp / nullif(tp + fn, 0), 6) as recall from c""")
 def w21_pair_quality(spark, sf_dir):
-    """Precision and recall of the MinHash pairs against exact similarity of 0.3 or more."""
+    """Precision and recall of the MinHash pairs against exact similarity of 0.3 or more, between leaders of equal signatures."""
     sh = stored(document_shingles(spark, sf_dir))
-    return measures.pair_errors(neardup.duplicates(sh), neardup.exact_jaccard(sh))
+    pairs, group = neardup.duplicates(sh)
+    lead = sh.join(group.where("record_id = leader").select("record_id"), "record_id", "left_semi")
+    return measures.pair_errors(pairs, neardup.exact_jaccard(lead))
 
 
 @query(f"{_EXACT} select * from exact where containment >= 0.8")
 def w21_containment(spark, sf_dir):
-    return neardup.containment(document_shingles(spark, sf_dir))
+    return neardup.containment(_leading(stored(document_shingles(spark, sf_dir))))
 
 
-@query(f"""{_EXACT}, bench as (select item_id, text from benchmark), inside as (select doc_id as whole, item_id as part, 'passage' as kind from documents, bench where contains(documents.text, bench.text)),
-held as (select case when x.n >= y.n then a else b end as whole, case when x.n >= y.n then b else a end as part, 'document' as kind from exact join sh x on x.record_id = a join sh y on y.record_id = b where containment >= 0.8 and jaccard < 0.5),
-contained as (select * from inside union all select * from held),
+@query(f"""{_EXACT}, bench as (select item_id as record_id, regexp_extract_all(lower(coalesce(text, '')), '[\\p{{L}}]+') as tokens from benchmark), {_TRIGRAMS.format(t='bench').replace('tri as', 'btri as', 1)},
+bsize as (select record_id, count(*) as n from btri group by record_id),
+passage as (select tri.record_id as whole, btri.record_id as part, count(*) / any_value(bsize.n) as c from btri join tri using (h) join bsize on bsize.record_id = btri.record_id group by all),
+inside as (select whole, part, 'passage' as kind from passage where round(c, 6) >= 0.8),
+held as (select case when x.n >= y.n then a else b end as whole, case when x.n >= y.n then b else a end as part, 'document' as kind from exact join sets x on x.record_id = a join sets y on y.record_id = b where containment >= 0.8 and jaccard < 0.5),
+contained as (select whole, part::varchar as part, kind from inside union all select whole, part::varchar, kind from held),
 r as (select doc_id, unnest(list_filter([case when lang is distinct from 'en' then 'non_english' end,
   case when length(regexp_replace(text, '[^\\p{{L}}]', '', 'g')) < 0.6 * length(text) or len(regexp_extract_all(text, '[\\p{{L}}]+')) < 3 then 'non_text' end, case when source is null or source = '' then 'no_author' end], lambda x: x is not null)) as reason from documents
 union all select whole, 'compilation' from contained group by whole having count(*) filter (kind = 'passage') >= 1 or count(*) filter (kind = 'document') >= 2
-union all select distinct part, 'abridgment' from contained where kind = 'document')
+union all select distinct part::bigint, 'abridgment' from contained where kind = 'document')
 select doc_id, reason from r""")
 def w16_exclusions(spark, sf_dir):
-    """Reasons to leave documents out; passages are compared with a broadcast of the fixed benchmark, documents by shingles."""
+    """Reasons to leave documents out; passages and documents are found inside others by their rarest shingles.  Of equal documents the smallest stands for all."""
     docs = table(spark, sf_dir, "documents")
-    bench = table(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"))
-    inside = docs.join(F.broadcast(bench), F.contains("text", "passage")).select(F.col("doc_id").alias("whole"), F.col("item_id").alias("part"), F.lit("passage").alias("kind"))
     sh = stored(document_shingles(spark, sf_dir))
-    sizes = sh.select("record_id", F.size("shingles").alias("n"))
-    pairs = neardup.containment(sh).where("jaccard < 0.5").join(sizes.toDF("a", "na"), "a").join(sizes.toDF("b", "nb"), "b")
-    held = pairs.select(F.when(F.col("na") >= F.col("nb"), F.col("a")).otherwise(F.col("b")).alias("whole"), F.when(F.col("na") >= F.col("nb"), F.col("b")).otherwise(F.col("a")).alias("part"), F.lit("document").alias("kind"))
-    return evidence.exclusions(docs.withColumn("author", F.col("source")), contained=inside.unionByName(held))
+    bench = table(spark, sf_dir, "benchmark").select(F.col("item_id").alias("record_id"), "text")
+    passages = textops.shingles(textops.tokens(bench)).select("record_id", "shingles").where(F.size("shingles") > 0)
+    inside = neardup.contained(passages, sh).select("whole", F.col("part").cast("string").alias("part"), F.lit("passage").alias("kind"))
+    lead = stored(_leading(sh))
+    sizes = lead.select("record_id", F.size("shingles").alias("n"))
+    pairs = neardup.containment(lead).where("jaccard < 0.5").join(sizes.toDF("a", "na"), "a").join(sizes.toDF("b", "nb"), "b")
+    held = pairs.select(F.when(F.col("na") >= F.col("nb"), F.col("a")).otherwise(F.col("b")).alias("whole"), F.when(F.col("na") >= F.col("nb"), F.col("b")).otherwise(F.col("a")).cast("string").alias("part"), F.lit("document").alias("kind"))
+    out = evidence.exclusions(docs.withColumn("author", F.col("source")), contained=inside.unionByName(held))
+    return out.select(F.col("doc_id").cast("long").alias("doc_id"), "reason")
 
 
 @query(f"with {C.EDITIONS} select record_id, rights_date, early_date, abs(date_diff('day', early_date, rights_date)) as gap from dated order by gap desc, record_id limit 100")

@@ -94,7 +94,7 @@ toks as (select doc_id, author, epoch_year, is_test, regexp_extract_all(lower(co
 
 def planted_editions(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Five editions of every document of 50 words or more, with known first year, changed titles, authors and texts."""
-    base = table(spark, sf_dir, "documents").repartition("doc_id").select("doc_id", F.col("source").alias("author"), words_of("text").alias("tokens")).where(F.size("tokens") >= 50)
+    base = table(spark, sf_dir, "documents").repartition("doc_id").select("doc_id", F.col("source").alias("author"), F.col("lang").alias("form"), words_of("text").alias("tokens")).where(F.size("tokens") >= 50)
     year = (1750 + (7 * F.col("doc_id")) % 150).cast("int")
     title = F.concat_ws(" ", F.slice("tokens", 1, 8))
     notes = F.transform(F.filter(F.sequence(F.lit(0), F.lit(59)), lambda i: (i > 0) & (i <= F.col("doc_id") % 60)), lambda i: F.concat(F.lit("note"), F.element_at(F.split(F.lit("a b c d e f g h i j k l m n o p q r s t u v w x y z"), " "), 1 + i % 26), F.element_at(F.split(F.lit("x y z"), " "), (1 + i / 26).cast("int"))))
@@ -103,6 +103,7 @@ def planted_editions(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select(
         (10 * F.col("doc_id") + F.col("e")).alias("record_id"),
         F.col("doc_id").alias("work_id"),
+        "form",
         "gold",
         F.col("e").cast("int").alias("e"),
         (F.col("gold") + later).cast("int").alias("year"),
@@ -114,10 +115,10 @@ def planted_editions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 PLANTED_EDITIONS = r"""base as (
-  select doc_id, source as author, regexp_extract_all(lower(coalesce(text, '')), '[\p{L}]+') as tokens,
+  select doc_id, source as author, lang as form, regexp_extract_all(lower(coalesce(text, '')), '[\p{L}]+') as tokens,
     cast(1750 + (7 * doc_id) % 150 as int) as gold from documents),
 c3 as (
-  select 10 * doc_id + e as record_id, doc_id as work_id, gold, cast(e as int) as e,
+  select 10 * doc_id + e as record_id, doc_id as work_id, form, gold, cast(e as int) as e,
     cast(gold + case e when 0 then 0 when 1 then 70 + doc_id % 20 when 2 then 40 + doc_id % 60 when 3 then 15 + doc_id % 30 else 3 + doc_id % 10 end as int) as year,
     case e when 2 then array_to_string(tokens[1:8], ' ') || ' a tale' when 3 then 'the ' || array_to_string(tokens[1:8], ' ') else array_to_string(tokens[1:8], ' ') end as title,
     case e when 4 then 'anon ' || author else author end as author,

@@ -17,8 +17,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch(spark: SparkSession) -> str:
-    """A fresh folder below spark.checkpoint.dir, which executors share; a local one only where none is set."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir()
+    """A fresh folder below spark.checkpoint.dir, which executors share; a local one only where none is set and all tasks run on this machine."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        given = spark.sparkContext._jsc.sc().getCheckpointDir()
+        if given.isDefined():
+            base = given.get()
+        elif spark.sparkContext.master.startswith("local"):
+            base = tempfile.gettempdir()
+        else:
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     path = f"{base.rstrip('/')}/firstdate-{uuid.uuid4().hex}"
     jvm = spark.sparkContext._jvm
     place = jvm.org.apache.hadoop.fs.Path(path)
