@@ -88,16 +88,15 @@ def predict(bags: DataFrame, model: tuple[DataFrame, DataFrame], priors: DataFra
 class Cells:
     """Seen (term, year) counts as arrays, with what every kernel needs; years are the label range."""
 
-    def __init__(self, counts: pa.Table, years: np.ndarray, size: int, alpha: float, log_prior: np.ndarray):
+    def __init__(self, counts: pa.Table, terms: pa.Array, years: np.ndarray, alpha: float, log_prior: np.ndarray):
         self.years, self.alpha, self.log_prior = years, alpha, log_prior
         inside = np.isin(counts["year"].to_numpy(), years)
         counts = counts.filter(pa.array(inside)).sort_by([("term", "ascending"), ("year", "ascending")])
-        column = counts["term"].combine_chunks()
-        self.terms = column.unique()
-        index = pc.index_in(column, value_set=self.terms).to_numpy()
+        self.terms = terms.take(pc.sort_indices(terms))
+        index = pc.index_in(counts["term"].combine_chunks(), value_set=self.terms).to_numpy()
         self.first = np.searchsorted(index, np.arange(len(self.terms) + 1))
         self.at, self.cnt = np.searchsorted(years, counts["year"].to_numpy()), counts["cnt"].to_numpy().astype(float)
-        self.d = np.bincount(self.at, weights=self.cnt, minlength=len(years)) + alpha * size
+        self.d = np.bincount(self.at, weights=self.cnt, minlength=len(years)) + alpha * len(terms)
 
     def windows(self, kernel: int) -> tuple[np.ndarray, np.ndarray]:
         y = np.arange(len(self.years))
@@ -140,17 +139,18 @@ class Cells:
 STEP = 1 << 13
 
 
-def predict_dense(df: DataFrame, counts: DataFrame, years: DataFrame, size: int, priors: DataFrame, kernels: list[int], alpha: float = 0.01, key: str = "doc_id", words: str = "tokens", limit: int = 30_000_000) -> DataFrame:
+def predict_dense(df: DataFrame, counts: DataFrame, years: DataFrame, vocabulary: DataFrame, priors: DataFrame, kernels: list[int], alpha: float = 0.01, key: str = "doc_id", words: str = "tokens", limit: int = 30_000_000) -> DataFrame:
     """key, kernel, predicted_year and score for all kernels in one pass over the texts, with windows cut at the label range.
 
-    ``counts`` (term, year, cnt) has at most vocabulary times years rows, which is checked against ``limit`` before they
+    ``counts`` (term, year, cnt), taken within the vocabulary (term), has at most vocabulary times years rows, which is checked against ``limit`` before they
     are broadcast; beyond it use predict().
     """
     if counts.limit(limit + 1).count() > limit:
         raise ValueError("the model has too many cells to broadcast; use predict()")
     grid = years.join(priors, "year").orderBy("year").toArrow()
-    table = counts.where("term is not null").select("term", F.col("year").cast("int").alias("year"), F.col("cnt").cast("long").alias("cnt")).toArrow()
-    model = Cells(table, grid["year"].to_numpy(), size, alpha, grid["log_prior"].to_numpy())
+    terms = vocabulary.where("term is not null").select("term").toArrow()["term"].combine_chunks()
+    table = counts.join(vocabulary.select("term"), "term", "left_semi").select("term", F.col("year").cast("int").alias("year"), F.col("cnt").cast("long").alias("cnt")).toArrow()
+    model = Cells(table, terms if isinstance(terms, pa.Array) else pa.array([], pa.string()), grid["year"].to_numpy(), alpha, grid["log_prior"].to_numpy())
     shared = df.sparkSession.sparkContext.broadcast(model)
     kind = df.schema[key].dataType.simpleString()
 

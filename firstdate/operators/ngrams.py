@@ -1,4 +1,9 @@
-"""Yearly n-gram counts and series over time."""
+"""Yearly n-gram counts and series over time.
+
+Defined results: null or short texts have no n-grams of an order; a null year is counted as a year of its own and meets no
+spine; years without a text have a count, a total and a share of 0; repeated rows count as often as they come unless
+``dedupe`` groups them; of rows of one group and year any stands for it, so they should be equal; no rows give none.
+"""
 
 from __future__ import annotations
 
@@ -25,6 +30,21 @@ def build(df: DataFrame, year: str = "epoch_year", words: str = "tokens", n_max:
     return df.select(F.col(year).alias("year"), F.explode(grams).alias("g")).groupBy("g.n", "g.ngram", "year").agg(F.count("*").alias("cnt")).select("n", "ngram", "year", "cnt")
 
 
+def sizes(df: DataFrame, year: str = "epoch_year", words: str = "tokens", n_max: int = 5) -> DataFrame:
+    """n, year, and the number, occurrences and largest count of n-grams: the size of the table that build() makes.
+
+    Only 64-bit digests of the n-grams are shuffled; of some billion in one year two may be taken for one.
+    """
+
+    def of(n: int, w: Column) -> Column:
+        starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(w))), lambda i: i + n - 1 <= F.size(w))
+        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), F.xxhash64(F.array_join(F.slice(w, i, n), " ")).alias("g")))
+
+    grams = bound(F.col(words), lambda w: F.flatten(F.array(*[of(n, w) for n in range(1, n_max + 1)])))
+    cnt = df.select(F.col(year).alias("year"), F.explode(grams).alias("g")).groupBy("g.n", "g.g", "year").agg(F.count("*").alias("c"))
+    return cnt.groupBy("n", "year").agg(F.count("*").alias("ngrams"), F.sum("c").alias("cnt"), F.max("c").alias("largest"))
+
+
 def series(tbl: DataFrame, terms: list[str], years: DataFrame) -> DataFrame:
     """term, year, cnt, total and rel_freq of phrases over a gap-free spine; the total is that of the phrase's order."""
     orders = sorted({len(t.split()) for t in terms})
