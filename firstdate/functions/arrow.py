@@ -1,4 +1,9 @@
-"""Arrow functions and SQL functions of the dating methods."""
+"""Arrow functions and SQL functions of the dating methods.
+
+Defined results: null or empty sets have no signature; null errors are left out of intervals, and a group without any has
+none; null texts have no words; groups of the grouped functions must fit one task, so use them on keys of bounded groups;
+empty tables give empty results.
+"""
 
 from __future__ import annotations
 
@@ -21,16 +26,20 @@ def signature(m: int = 64):
     return sign
 
 
-def mean_interval(B: int = 200, seed: int = 3):
-    """Arrow aggregate function: percentile interval of a group's mean, by a seeded bootstrap."""
+def draw(b, i, n):
+    """Place that resample b draws at its i-th turn among n; the same integers in any engine."""
+    return (b * 2654435761 + i * 40503 + b * i * 97) % 2147483647 % n
+
+
+def mean_interval(B: int = 200):
+    """Arrow aggregate function: percentile interval of a group's mean over replayable resamples of its sorted values."""
 
     @F.pandas_udf("array<double>")
     def interval(e: pd.Series) -> list:
-        x = np.sort(e.to_numpy(float))
+        x = np.sort(e.dropna().to_numpy(float))
         if not len(x):
             return [None, None]
-        rng = np.random.default_rng(seed)
-        means = x[rng.integers(0, len(x), (B, len(x)))].mean(axis=1)
+        means = np.array([x[draw(b, np.arange(len(x), dtype=np.int64), len(x))].mean() for b in range(B)])
         lo, hi = np.quantile(means, [0.025, 0.975])
         return [float(lo), float(hi)]
 
@@ -38,11 +47,18 @@ def mean_interval(B: int = 200, seed: int = 3):
 
 
 def positions():
-    """Table function: words of a text with their page and place."""
-    from pyspark.sql.functions import udtf
+    """Table function: words of a text with their page and place; its analysis checks the argument and gives the columns."""
+    from pyspark.sql.functions import AnalyzeArgument, AnalyzeResult, udtf
+    from pyspark.sql.types import IntegerType, StringType, StructType
 
-    @udtf(returnType="page int, place int, word string")
+    @udtf
     class Positions:
+        @staticmethod
+        def analyze(text: AnalyzeArgument) -> AnalyzeResult:
+            if text.dataType != StringType():
+                raise ValueError("a text is needed")
+            return AnalyzeResult(StructType().add("page", IntegerType()).add("place", IntegerType()).add("word", StringType()))
+
         def eval(self, text: str):
             import re
 
@@ -67,6 +83,15 @@ def group_ridge(df: DataFrame, group: str, vector: str, label: str, lam: float =
     return df.groupBy(group).applyInPandas(fit, f"{group} {df.schema[group].dataType.simpleString()}, n long, mae double")
 
 
+def compared(left: DataFrame, right: DataFrame, on: str, value: str) -> DataFrame:
+    """Cogrouped map: the key, rows on either side and the sum of ``value`` on the right, for keys of bounded groups."""
+
+    def both(key: tuple, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({on: [key[0]], "n_left": [len(a)], "n_right": [len(b)], "total": [round(float(b[value].sum()), 4)]})
+
+    return left.groupBy(on).cogroup(right.groupBy(on)).applyInPandas(both, f"{on} {left.schema[on].dataType.simpleString()}, n_left long, n_right long, total double")
+
+
 def register_sql(spark: SparkSession) -> None:
     """SQL functions that the optimizer inlines."""
     spark.sql("create or replace temporary function first25(x string) returns string return left(x, 25)")

@@ -1,4 +1,9 @@
-"""Evidence of first publication from several sources, rules of attribution, and exclusions."""
+"""Evidence of first publication from several sources, rules of attribution, and exclusions.
+
+Defined results: claims with a null year say nothing, with a null source come from one unnamed source that does not count
+among the sources; of equal years the first source by name stands; a null mark of approximation counts as exact; repeated
+claims support as often as they come; a null text is not called non-text; no claims give no works.
+"""
 
 from __future__ import annotations
 
@@ -11,6 +16,7 @@ def resolve(ev: DataFrame, min_support: int = 1, approx_policy: str = "keep") ->
 
     approx_policy: keep all claims, drop approximate ones, or prefer_exact (approximate ones only where a work has no other).
     """
+    ev = ev.where("year is not null").withColumn("approximate", F.coalesce("approximate", F.lit(False)))
     if approx_policy == "drop":
         ev = ev.where(~F.col("approximate"))
     claims = ev.groupBy("work_id", "year").agg(F.count("*").alias("support"), F.min("source").alias("source"), F.min(F.col("approximate").cast("int")).alias("rough"))

@@ -1,4 +1,9 @@
-"""Analysis of text models: disagreement, contributions, minimal removal, cohorts."""
+"""Analysis of text models: disagreement, contributions, minimal removal, cohorts.
+
+Defined results: rows with a null date or prediction have a null distance, come last among disagreements and are nearer to
+nothing (a tie); a document without features keeps its prediction and reaches only a target equal to it; equal weights go
+by term; a document without a prediction is not explained; empty tables give empty results.
+"""
 
 from __future__ import annotations
 

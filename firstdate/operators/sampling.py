@@ -1,4 +1,9 @@
-"""Deterministic samples by hash order, replayable in any engine."""
+"""Deterministic samples by hash order, replayable in any engine.
+
+Defined results: a null key comes first in the order; equal hashes go by key, and repeated rows are drawn each for itself;
+rows of a null stratum are a stratum; fewer rows than asked for are all drawn; no rows give none.  The columns sample,
+draw_rank and stratum are the results' own and replace what has these names.
+"""
 
 from __future__ import annotations
 

@@ -1,4 +1,9 @@
-"""Hold-outs, author-disjoint folds, exclusion of test authors, and tuning on training data."""
+"""Hold-outs, author-disjoint folds, exclusion of test authors, and tuning on training data.
+
+Defined results: rows without an author are one author in folds and are never excluded for an author; equal hashes go by
+key; a null error counts in no mean; no rows give no folds and no errors.  The columns split and fold are the results'
+own, and names must not begin with an underscore.
+"""
 
 from __future__ import annotations
 

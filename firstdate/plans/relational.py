@@ -169,10 +169,12 @@ def o20_semi(spark, sf_dir):
     return c.join(o.where("o_totalprice > 200000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey")
 
 
-@query("select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey)")
+@query("select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey and o_orderdate >= date '1998-01-01')")
 def o21_anti(spark, sf_dir):
+    """Customers without a late order."""
     c, o = _t(spark, sf_dir, "customer", "orders")
-    return c.join(o, F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
+    late = o.where(F.col("o_orderdate") >= F.lit("1998-01-01").cast("date"))
+    return c.join(late, F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
 
 
 @query("select r_name, k from region, (select unnest([1, 5, 11]) as k)")
@@ -485,16 +487,28 @@ def o60_hash(spark, sf_dir):
 # --- Arrow, table and SQL functions ---------------------------------------------------------------------
 
 
-@query()
+def _signatures() -> str:
+    from .dating import _DOC_TOKENS, _TRIGRAMS
+
+    return f"""with {_DOC_TOKENS}, {_TRIGRAMS.format(t='docs')}, family as (select i, 1 + ('0x' || substr(md5('a' || i), 1, 7))::bigint as a, ('0x' || substr(md5('b' || i), 1, 7))::bigint as b from range(16) r(i)),
+sig as (select record_id, list(v order by i) as sig from (select record_id, i, min((a * h + b) % 2147483647) as v from tri, family group by record_id, i) group by record_id)
+select docs.record_id, sig from docs left join sig using (record_id)"""
+
+
+@query(_signatures())
 def o70_arrow_signature(spark, sf_dir):
+    """The sets are written first: a Python function cannot take an expression of lambdas as its argument."""
     from ..functions.arrow import signature
+    from ..sources.tables import stored
     from .dating import document_shingles
 
-    rows = document_shingles(spark, sf_dir)
+    rows = stored(document_shingles(spark, sf_dir))
     return rows.select("record_id", signature(16)("shingles").alias("sig"))
 
 
-@query()
+@query("""with x as (select o_orderpriority as p, o_totalprice as v, row_number() over (partition by o_orderpriority order by o_totalprice) - 1 as i, count(*) over (partition by o_orderpriority) as n from orders),
+m as (select d.p, b, avg(v) as m from (select p, b, (b * 2654435761 + i * 40503 + b * i * 97) % 2147483647 % n as i from x, range(50) r(b)) d join x on x.p = d.p and x.i = d.i group by all)
+select p as o_orderpriority, round(quantile_cont(m, 0.025), 2) as lo, round(quantile_cont(m, 0.975), 2) as hi from m group by p""")
 def o71_arrow_interval(spark, sf_dir):
     from ..functions.arrow import mean_interval
 
@@ -518,6 +532,16 @@ def o73_grouped_ridge(spark, sf_dir):
     return group_ridge(_t(spark, sf_dir, "embeddings").withColumn("g", (F.col("vec_id") % 4).cast("long")).select("g", "embedding", "label"), "g", "embedding", "label")
 
 
+@query("""with v as (select user_id, count(*) as n from events where event_type = 'view' group by user_id), p as (select user_id, count(*) as n, sum(value) as s from events where event_type = 'purchase' group by user_id)
+select coalesce(v.user_id, p.user_id) as user_id, coalesce(v.n, 0) as n_left, coalesce(p.n, 0) as n_right, round(coalesce(s, 0), 4) as total from v full join p on v.user_id = p.user_id""")
+def o73_cogroup(spark, sf_dir):
+    """Views and purchases of each user side by side."""
+    from ..functions.arrow import compared
+
+    e = _t(spark, sf_dir, "events").select("user_id", "event_type", F.col("value").cast("double").alias("value"))
+    return compared(e.where("event_type = 'view'"), e.where("event_type = 'purchase'"), "user_id", "value")
+
+
 @query("select p_partkey, left(p_name, 25) as k, cast(floor(p_size / 10) * 10 as int) as b from part")
 def o74_sql_functions(spark, sf_dir):
     from ..functions.arrow import register_sql

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from ..operators import textops
 from ..sources.tables import stored, table
 from ..streaming import events as S
+from .dating import _MINHASH
 from .registry import query
 
 
@@ -34,16 +35,19 @@ def o63_session(spark, sf_dir):
     return out.withColumn("start", F.col("start").cast("timestamp_ntz")).withColumn("stop", F.col("stop").cast("timestamp_ntz"))
 
 
-@query("with w as (select time_bucket(interval 1 day, ts) as start, event_type from events) select start, event_type, count(*) as n from w where epoch_us(start) + 86400000000 <= (select max(epoch_us(ts)) - 40 * 86400000000 from events) group by all")
+@query("""with w as (select epoch_us(ts) as u, event_type, event_id % 50 = 7 as late, time_bucket(interval 1 day, ts) as start from events),
+r as (select min(u) as lo, (max(u) - min(u) + 1 + 3) // 4 as step from w), m as (select max(u) - 86400000000 as wm, max(u) filter ((u - lo) // step < 3) - 86400000000 as seen from w, r where not late)
+select start, event_type, count(*) as n from w, m where (not late or epoch_us(start) + 86400000000 > seen) and epoch_us(start) + 86400000000 <= wm group by all""")
 def o64_late(spark, sf_dir):
-    """Rows in hash order with a delay of 40 days: none is late, and no window of the 30 days is closed yet."""
-    return S.replay(S.tumbling(S.source(spark, sf_dir, shuffled=True), delay="40 days")).drop("_batch").withColumn("start", F.col("start").cast("timestamp_ntz"))
+    """A fiftieth of the rows comes after all others.  A batch leaves out rows whose window the watermark of the batch before has closed."""
+    rows = S.source(spark, sf_dir, late=F.col("event_id") % 50 == 7)
+    return S.replay(S.tumbling(rows)).drop("_batch").withColumn("start", F.col("start").cast("timestamp_ntz"))
 
 
 @query("select user_id, min(ts) as first_ts from events group by user_id")
 def o65_running_first(spark, sf_dir):
     """The last answer for each key of the running first date, over rows in hash order."""
-    out = S.replay(S.running_first(S.source(spark, sf_dir, shuffled=True)), "update")
+    out = S.replay(S.running_first(S.source(spark, sf_dir, shuffled=True)), "update", S.ROCKS)
     return out.groupBy("user_id").agg(F.max_by("first_ts", "_batch").cast("timestamp_ntz").alias("first_ts"))
 
 
@@ -67,9 +71,14 @@ def o68_dedup(spark, sf_dir):
     return S.replay(S.deduplicated(rows.unionByName(rows), "40 days").select("event_id", "user_id")).drop("_batch")
 
 
-@query()
+#: Leaders of equal signatures are the first by batch, even ids before odd ones.
+_FIRST = _MINHASH.replace("select min(record_id) as record_id, any_value(tokens)", "select arg_min(record_id, (record_id % 2) * 1000000000000 + record_id) as record_id, any_value(tokens)").replace("min(record_id) over (partition by g) as leader", "first_value(record_id) over (partition by g order by record_id % 2, record_id) as leader")
+
+
+@query(f"{_FIRST} select a, b, cast(agree as int) as agree, round(agree / 500, 6) as est_jaccard from pairs")
 def o69_incremental_neardup(spark, sf_dir):
     """Near-duplicates of document batches against what came before."""
-    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").alias("record_id"), "text")
+    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").alias("record_id"), "text").repartition("record_id")
     sh = stored(textops.shingles(textops.tokens(docs)).select("record_id", "shingles"))
-    return S.incremental_near_duplicates([sh.where("record_id % 2 = 0"), sh.where("record_id % 2 = 1")])
+    found = S.incremental_near_duplicates([sh.where("record_id % 2 = 0"), sh.where("record_id % 2 = 1")])
+    return found.select("a", "b", "agree", F.round("est_jaccard", 6).alias("est_jaccard"))

@@ -1,31 +1,52 @@
 """Streaming forms: windows, sessions, late rows, running first dates, joins, dedup, incremental near-duplicates.
 
 Every function takes a streaming (or batch) DataFrame of events; ``replay`` runs a streaming plan over files to its end.
+
+Defined results: rows with a null time are in no window, never late, and no first date; null keys are a key; a repeated row
+counts as often as it comes but in deduplicated(); an empty stream gives no rows; helper columns are named by replay() alone.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..sources.tables import scratch, stored, table
 
 
-def source(spark: SparkSession, sf_dir: str, files: int = 4, shuffled: bool = False) -> DataFrame:
-    """events as a stream of files in time order (or by hash), with ts as a timestamp that can carry a watermark."""
+def source(spark: SparkSession, sf_dir: str, files: int = 4, shuffled: bool = False, late: Column | None = None) -> DataFrame:
+    """events as a stream of files in time order (or by hash), with ts as a timestamp that can carry a watermark; ``late`` rows come in a file of their own after all others."""
     rows = table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     path = scratch(spark)
     lo, hi = rows.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
     step = max(1, -(-((hi or 0) - (lo or 0) + 1) // files))
     part = F.pmod(F.xxhash64("event_id"), F.lit(files)) if shuffled else F.floor((F.unix_micros("ts") - (lo or 0)) / step)
-    for i in range(files):  # one after the other: a file stream reads in the order of writing
+    if late is not None:
+        part = F.when(late, files).otherwise(part)
+    for i in range(files + (late is not None)):  # one after the other: a file stream reads in the order of writing
         rows.where(part == i).coalesce(1).write.mode("append").parquet(path)
     return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-def replay(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """All rows that a streaming plan emits until its input ends; the sink is a table of Parquet files."""
+#: State store that keeps its rows on disk, for state that grows with the number of keys.
+ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+_STORE = "spark.sql.streaming.stateStore.providerClass"
+
+
+def replay(stream: DataFrame, mode: str = "append", store: str | None = None) -> DataFrame:
+    """All rows that a streaming plan emits until its input ends; the sink is a table of Parquet files.
+
+    ``store`` names the state store's class; the session's own comes back afterwards.
+    """
+    if store is not None:
+        conf = stream.sparkSession.conf
+        before = conf.get(_STORE, None)
+        conf.set(_STORE, store)
+        try:
+            return replay(stream, mode)
+        finally:
+            conf.unset(_STORE) if before is None else conf.set(_STORE, before)
     spark, path = stream.sparkSession, scratch(stream.sparkSession)
     schema = stream.schema
 
@@ -69,13 +90,20 @@ def stream_stream(left: DataFrame, right: DataFrame, within: str = "1 hour", del
     return a.join(b, F.expr(f"u = v and tb > ta and tb <= ta + interval {within}")).select("a", "b", F.col("u").alias("user_id"))
 
 
-def incremental_near_duplicates(batches: list[DataFrame], key: str = "record_id", m: int = 200, min_agree: int = 60) -> DataFrame:
-    """Pairs of each new batch against all earlier ones and itself; signatures and buckets of each batch are written once."""
+def incremental_near_duplicates(batches: list[DataFrame], key: str = "record_id", m: int = 500, min_agree: int = 150) -> DataFrame:
+    """Pairs of each new batch against all earlier ones and itself; signatures and buckets of each batch are written once.
+
+    Of equal signatures only the first, by batch and then by key, is kept and paired.
+    """
     from ..operators import neardup
 
     known_sig = known_band = found = None
     for batch in batches:
-        sig = stored(neardup.minhash(batch, key, m=m))
+        sig = stored(neardup.minhash(batch, key, m=m).withColumn("digest", F.md5(F.array_join(F.col("sig").cast("array<string>"), ","))))
+        lead = sig.groupBy("digest").agg(F.min(key).alias(key))
+        if known_sig is not None:
+            lead = lead.join(known_sig.select("digest"), "digest", "left_anti")
+        sig = stored(sig.join(lead.select(key), key, "left_semi"))
         band = stored(neardup.bands(sig, key, m // 2))
         all_sig = sig if known_sig is None else known_sig.unionByName(sig)
         all_band = band if known_band is None else known_band.unionByName(band)

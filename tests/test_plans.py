@@ -89,3 +89,14 @@ def test_broken_lines_are_kept_apart(spark, tmp_path):
     (tmp_path / "g.tsv").write_text("work_id\tgold\tnote\n1\t1813-01-28\tx\nfive\t1719-04-25\ty\n")
     rows = read_delimited(spark, str(tmp_path / "g.tsv"), GOLD_SCHEMA, mode="PERMISSIVE").cache()
     assert rows.count() == 2 and rows.where("_corrupt_record is not null").count() == 1
+
+
+def test_no_row_functions_and_no_nested_loops(spark):
+    """Vectors come from the library, passages from an equality of shingles."""
+    from firstdate.operators import neardup, ridge
+
+    docs = spark.createDataFrame([(1, ["a", "b"])], "doc_id long, tokens array<string>")
+    assert "BatchEvalPython" not in plan(ridge.vectors(docs, ["a", "b"]))
+    sets = spark.range(5).select(F.col("id").alias("record_id"), F.array("id").alias("shingles"))
+    for p in (plan(neardup.contained(sets, sets)), plan(QUERIES["w16_exclusions"](spark, DATA)), plan(neardup.containment(sets))):
+        assert "NestedLoop" not in p and "Cartesian" not in p

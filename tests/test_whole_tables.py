@@ -40,7 +40,7 @@ def test_editions_of_every_long_document(spark, tmp_path):
     long = " ".join(f"word{'abcdefghij'[i % 10]}{'klmnopqrst'[i // 10]}" for i in range(60))
     other = " ".join(f"term{'abcdefghij'[i % 10]}{'klmnopqrst'[i // 10]}" for i in range(50))
     texts = {1: long, 2: other, 3: "too short", 5: long, 6: other + " end", 7: None}
-    put(spark, tmp_path, documents=([(k, t, f"src{k}") for k, t in texts.items()], "doc_id long, text string, source string"))
+    put(spark, tmp_path, documents=([(k, t, f"src{k}", "en") for k, t in texts.items()], "doc_id long, text string, source string, lang string"))
     works = [1, 2, 5, 6]
     editions = catalogue.planted_editions(spark, str(tmp_path)).collect()
     assert sorted(r["record_id"] for r in editions) == sorted(10 * k + e for k in works for e in range(5))
