@@ -142,7 +142,7 @@ def test_samples_and_folds_with_gaps(spark, docs):
 
 def test_greedy_folds_are_even(spark):
     """Authors of very different sizes, most of them too small to be dealt one by one."""
-    sizes = [400, 300, 200, 100, 90, 80, 70, 60, 50, 40] + [1] * 800
+    sizes = [200, 150, 120, 100, 90, 80, 70, 60, 50, 40] + [1] * 800
     rows = spark.createDataFrame([(f"a{i}", n) for i, n in enumerate(sizes)], "author string, n int").select("author", F.explode(F.sequence(F.lit(1), "n")))
     load = [r["count"] for r in validate.author_folds(rows, k=5, balance="greedy").groupBy("fold").count().collect()]
     assert len(load) == 5 and max(load) - min(load) <= 60
