@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from firstdate.llm import decontaminate, jaccard, mixing, quality, spans
-from firstdate.llm.storage import made, release, stored
+from firstdate.sources.tables import made, release, stored
 
 #: Words of the shingles and percent of their similarity, for near duplicates.
 NEAR_WORDS, NEAR_PERCENT = 5, 80

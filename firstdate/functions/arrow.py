@@ -87,7 +87,7 @@ def compared(left: DataFrame, right: DataFrame, on: str, value: str) -> DataFram
     """Cogrouped map: the key, rows on either side and the sum of ``value`` on the right, for keys of bounded groups."""
 
     def both(key: tuple, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame({on: [key[0]], "n_left": [len(a)], "n_right": [len(b)], "total": [round(float(b[value].sum()), 4)]})
+        return pd.DataFrame({on: [key[0]], "n_left": [len(a)], "n_right": [len(b)], "total": [round(float(b[value].sum()), 4) if value in b else 0.0]})
 
     return left.groupBy(on).cogroup(right.groupBy(on)).applyInPandas(both, f"{on} {left.schema[on].dataType.simpleString()}, n_left long, n_right long, total double")
 

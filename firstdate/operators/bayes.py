@@ -21,6 +21,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.ship import Shared
+
 
 def prior(train: DataFrame, years: DataFrame, year: str = "epoch_year", add: float = 1.0) -> DataFrame:
     """year and log_prior over the whole label range."""
@@ -151,7 +153,7 @@ def predict_dense(df: DataFrame, counts: DataFrame, years: DataFrame, vocabulary
     terms = vocabulary.where("term is not null").select("term").toArrow()["term"].combine_chunks()
     table = counts.join(vocabulary.select("term"), "term", "left_semi").select("term", F.col("year").cast("int").alias("year"), F.col("cnt").cast("long").alias("cnt")).toArrow()
     model = Cells(table, terms if isinstance(terms, pa.Array) else pa.array([], pa.string()), grid["year"].to_numpy(), alpha, grid["log_prior"].to_numpy())
-    shared = df.sparkSession.sparkContext.broadcast(model)
+    shared = Shared(df.sparkSession, model)
     kind = df.schema[key].dataType.simpleString()
 
     def run(batches):

@@ -28,19 +28,44 @@ def scratch(spark: SparkSession) -> str:
         else:
             raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     path = f"{base.rstrip('/')}/firstdate-{uuid.uuid4().hex}"
-    jvm = spark.sparkContext._jvm
-    place = jvm.org.apache.hadoop.fs.Path(path)
-    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
+    place, files = _place(spark, path)
+    files.deleteOnExit(place)
     return path
 
 
-def stored(df: DataFrame) -> DataFrame:
+#: Folders of stored tables of this process, oldest first.
+_made: list[str] = []
+
+
+def stored(df: DataFrame, what: str = "table") -> DataFrame:
     """``df`` written once and read again: cuts lineage at a point that survives lost executors."""
-    path = scratch(df.sparkSession)
+    path = f"{scratch(df.sparkSession)}-{what}"
     df.write.parquet(path)
+    place, files = _place(df.sparkSession, path)
+    files.deleteOnExit(place)
+    _made.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def _place(spark: SparkSession, path: str):
+    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return place, place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def made() -> int:
+    """A mark for release()."""
+    return len(_made)
+
+
+def release(spark: SparkSession, since: int, last: bool = True) -> None:
+    """Deletes the tables stored after a mark, all but the last one unless ``last`` is false; nothing may read them later."""
+    end = len(_made) - 1 if last else len(_made)
+    for path in _made[since:end]:
+        place, files = _place(spark, path)
+        files.delete(place, True)
+    del _made[since:end]
+
+
 def write_partitioned(df: DataFrame, path: str, by: list[str], cluster: list[str] | None = None) -> None:
     """One folder for each value of ``by``; rows clustered by ``cluster`` inside, so that scans skip row groups."""
     out = df.repartition(*by, *(cluster or [])) if cluster else df.repartition(*by)
