@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.ship import Shared
 from . import kernel as K
 from .suffix import WordSuffixArray
 
@@ -126,7 +127,7 @@ def _probes(spark, benchmark: DataFrame, item: str, item_text: str, window: int)
     if not 0 < window < 64:
         raise ValueError("a window has 1 to 63 words")
     for texts, numbers, ids in _blocks(benchmark, item, item_text):
-        yield spark.sparkContext.broadcast(Probe(texts, numbers, window)), ids
+        yield Shared(spark, Probe(texts, numbers, window)), ids
 
 
 def _search(docs: DataFrame, key: str, text: str, benchmark: DataFrame, item: str, item_text: str, window: int):
@@ -168,7 +169,7 @@ def report(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str
     found, ids = _search(docs, key, text, benchmark, item, item_text, window)
     kind = docs.schema[key].dataType.simpleString()
     empty = hashlib.sha256(b"").hexdigest()
-    named = docs.sparkSession.sparkContext.broadcast(ids)
+    named = Shared(docs.sparkSession, ids)
 
     def run(batches):
         ids = named.value

@@ -20,14 +20,14 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.ship import Shared
+from ..operators.neardup import components
+from ..sources.tables import stored
 from . import kernel as K
-from .graph import components
 from .members import members
-from .storage import stored
 
 #: Least repeats of a heavy shingle, and most shingles that are told apart from light ones; it bounds what is broadcast.
 HEAVY = 8
@@ -105,7 +105,7 @@ def _order(docs: DataFrame, text: str, n: int) -> Order:
     return Order(table.column(0).to_numpy().view(np.uint64), table.column(1).to_numpy())
 
 
-def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order: Broadcast) -> DataFrame:
+def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order: Shared) -> DataFrame:
     """doc, cls (null without shingles), n, the prefix of each document, the place of its last shingle in the order, and the sizes of its cells."""
 
     def run(batches):
@@ -139,7 +139,7 @@ def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order:
     return docs.select(key, text).mapInArrow(K.tidy(run), f"doc {kind}, cls long, n long, prefix array<long>, last long, cells array<tinyint>")
 
 
-def _sets(docs: DataFrame, text: str, n: int, order: Broadcast, wanted: Broadcast) -> DataFrame:
+def _sets(docs: DataFrame, text: str, n: int, order: Shared, wanted: Shared) -> DataFrame:
     """cls, n and the shingles by fragment, of the classes that pass the filter; one row for each class and task."""
 
     def run(batches):
@@ -235,7 +235,7 @@ def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4, percent: int = 85) -> tuple[DataFrame, DataFrame]:
     """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
-    order = docs.sparkSession.sparkContext.broadcast(_order(docs, text, n))
+    order = Shared(docs.sparkSession, _order(docs, text, n))
     base = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
     posts = stored(_posts(base, percent), "postings")
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first

@@ -4,9 +4,9 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark import Broadcast
 from pyspark.sql import DataFrame
 
+from ..functions.ship import Shared
 from . import kernel as K
 
 #: Bits of a filter; beyond a few million keys it lets more rows through, which costs time and no result.
@@ -31,8 +31,8 @@ class Members:
         return (self.words[at] & bit) != 0
 
 
-def members(keys: DataFrame, bits: int = BITS) -> Broadcast:
-    """Broadcast filter of the first column of ``keys``, well-spread 64-bit values; tasks send only parts that have a bit."""
+def members(keys: DataFrame, bits: int = BITS) -> Shared:
+    """Shared filter of the first column of ``keys``, well-spread 64-bit values; tasks send only parts that have a bit."""
     size = bits // 64
 
     def partial(batches):
@@ -57,10 +57,10 @@ def members(keys: DataFrame, bits: int = BITS) -> Broadcast:
     for row in keys.coalesce(32).mapInArrow(K.tidy(partial), shape).repartition(16, "block").mapInArrow(K.tidy(merge), shape).collect():
         got = np.frombuffer(row[1], np.uint64)
         out[row[0] : row[0] + len(got)] = got
-    return keys.sparkSession.sparkContext.broadcast(Members(out))
+    return Shared(keys.sparkSession, Members(out))
 
 
-def kept(df: DataFrame, column: str, found: Broadcast, inside: bool = True) -> DataFrame:
+def kept(df: DataFrame, column: str, found: Shared, inside: bool = True) -> DataFrame:
     """Rows whose key may be a member, or those whose key is surely none."""
     at = df.columns.index(column)
 

@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from ..functions.ship import Shared
 from . import kernel as K
 
 CHUNK = 64
@@ -335,7 +336,7 @@ class Counter:
 def counts(docs: DataFrame, tables: Transducer, key: str = "doc_id", text: str = "text", limit: int = 1024) -> DataFrame:
     """key, n_bytes, n_tokens and over_limit of every row."""
     kind = docs.schema[key].dataType.simpleString()
-    shared = docs.sparkSession.sparkContext.broadcast(tables)
+    shared = Shared(docs.sparkSession, tables)
 
     def run(batches):
         counter = None
