@@ -98,9 +98,14 @@ def duplicates(df: DataFrame, key: str = "record_id", shingles: str = "shingles"
     """(verified pairs of leaders, members): records of equal signature are banded, compared and stored once."""
     from ..sources.tables import stored
 
-    sigs = stored(minhash(df, key, shingles, m))
-    group = stored(members(sigs, key))
-    lead = stored(sigs.join(group.where(F.col(key) == F.col("leader")).select(key), key, "left_semi"))
+    # equal sets are signed once, and equal signatures of different sets are one group too
+    sets = stored(df.select(key, shingles).where(F.size(shingles) > 0))
+    same = stored(members(sets, key, shingles))
+    own = same.where(F.col(key) == F.col("leader")).select(key).distinct()
+    sigs = stored(minhash(sets.join(own, key, "left_semi").dropDuplicates([key]), key, shingles, m))
+    alike = members(sigs, key).select(F.col(key).alias("leader"), F.col("leader").alias("_l"))
+    group = stored(same.join(alike, "leader").select(key, F.col("_l").alias("leader")))
+    lead = stored(sigs.join(group.where(F.col(key) == F.col("leader")).select(key).distinct(), key, "left_semi"))
     return stored(verify(candidates(bands(lead, key, m // rows, rows), key), lead, key, min_agree)), group
 
 
