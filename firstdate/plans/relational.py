@@ -169,11 +169,11 @@ def o20_semi(spark, sf_dir):
     return c.join(o.where("o_totalprice > 200000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey")
 
 
-@query("select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey and o_orderdate >= date '1998-01-01')")
+@query("select c_custkey from customer where not exists (select 1 from orders where o_custkey = c_custkey and o_orderdate >= date '2001-01-01')")
 def o21_anti(spark, sf_dir):
     """Customers without a late order."""
     c, o = _t(spark, sf_dir, "customer", "orders")
-    late = o.where(F.col("o_orderdate") >= F.lit("1998-01-01").cast("date"))
+    late = o.where(F.col("o_orderdate") >= F.lit("2001-01-01").cast("date"))
     return c.join(late, F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
 
 
