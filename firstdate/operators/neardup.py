@@ -99,7 +99,8 @@ def duplicates(df: DataFrame, key: str = "record_id", shingles: str = "shingles"
     from ..sources.tables import stored
 
     # equal sets are signed once, and equal signatures of different sets are one group too
-    sets = stored(df.select(key, shingles).where(F.size(shingles) > 0))
+    # written before they are filtered: a filter pushed below would make the sets again for each use
+    sets = stored(df.select(key, shingles)).where(F.size(shingles) > 0)
     same = stored(members(sets, key, shingles))
     own = same.where(F.col(key) == F.col("leader")).select(key).distinct()
     sigs = stored(minhash(sets.join(own, key, "left_semi").dropDuplicates([key]), key, shingles, m))

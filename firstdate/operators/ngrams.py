@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .textops import bound
+from .textops import bound, gram
 
 
 def build(df: DataFrame, year: str = "epoch_year", words: str = "tokens", n_max: int = 5, n_min: int = 1, dedupe: str | None = None) -> DataFrame:
@@ -24,7 +24,7 @@ def build(df: DataFrame, year: str = "epoch_year", words: str = "tokens", n_max:
 
     def of(n: int, w: Column) -> Column:
         starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(w))), lambda i: i + n - 1 <= F.size(w))
-        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), F.array_join(F.slice(w, i, n), " ").alias("ngram")))
+        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), gram(w, i, n).alias("ngram")))
 
     grams = bound(F.col(words), lambda w: F.flatten(F.array(*[of(n, w) for n in range(n_min, n_max + 1)])))
     return df.select(F.col(year).alias("year"), F.explode(grams).alias("g")).groupBy("g.n", "g.ngram", "year").agg(F.count("*").alias("cnt")).select("n", "ngram", "year", "cnt")
@@ -38,7 +38,7 @@ def sizes(df: DataFrame, year: str = "epoch_year", words: str = "tokens", n_max:
 
     def of(n: int, w: Column) -> Column:
         starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(w))), lambda i: i + n - 1 <= F.size(w))
-        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), F.xxhash64(F.array_join(F.slice(w, i, n), " ")).alias("g")))
+        return F.transform(starts, lambda i: F.struct(F.lit(n).alias("n"), F.xxhash64(gram(w, i, n)).alias("g")))
 
     grams = bound(F.col(words), lambda w: F.flatten(F.array(*[of(n, w) for n in range(1, n_max + 1)])))
     cnt = df.select(F.col(year).alias("year"), F.explode(grams).alias("g")).groupBy("g.n", "g.g", "year").agg(F.count("*").alias("c"))

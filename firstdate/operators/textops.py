@@ -23,7 +23,7 @@ def core_text(df: DataFrame, pages: str = "pages", head: float = 0.10, tail: flo
 def core_tokens(df: DataFrame, words: str = "tokens", page: int = 10, **limits) -> DataFrame:
     """df with the tokens of its core pages only; a page is a run of ``page`` tokens."""
     n = F.ceil(F.size(words) / page).cast("int")
-    cut = F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.slice(F.col(words), i * page + 1, page)))
+    cut = F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.transform(F.sequence(i * page, F.least(i * page + page, F.size(words)) - 1), lambda j: F.get(words, j))))
     paged = df.withColumn("_pages", F.coalesce(cut, F.array().cast("array<array<string>>")))
     return core_text(paged, "_pages", **limits).withColumn(words, F.flatten("_pages")).drop("_pages", "n_pages", "n_kept", "is_empty")
 
@@ -55,11 +55,16 @@ def bound(value: Column, use) -> Column:
     return F.get(F.transform(F.array(value), use), F.lit(0))
 
 
+def gram(words: Column, i: Column, n: int) -> Column:
+    """The n words from place i on, counted from 1; a slice would copy the whole array for each place."""
+    return F.concat_ws(" ", *[F.get(words, i + (k - 1)) for k in range(n)])
+
+
 def shingles(df: DataFrame, n: int = 3, words: str = "tokens", name: str = "shingles", digits: int = 7) -> DataFrame:
     """Set of hashed word n-grams, in-row."""
 
     def grams(w: Column) -> Column:
         starts = F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(w) - n + 1)), lambda i: i + n - 1 <= F.size(w))
-        return F.array_sort(F.array_distinct(F.transform(starts, lambda i: small_hash(F.array_join(F.slice(w, i, n), " "), digits))))
+        return F.sort_array(F.array_distinct(F.transform(starts, lambda i: small_hash(gram(w, i, n), digits))))
 
     return df.withColumn(name, bound(F.col(words), grams))

@@ -94,7 +94,8 @@ toks as (select doc_id, author, epoch_year, is_test, regexp_extract_all(lower(co
 
 def planted_editions(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Five editions of every document of 50 words or more, with known first year, changed titles, authors and texts."""
-    base = table(spark, sf_dir, "documents").repartition("doc_id").select("doc_id", F.col("source").alias("author"), F.col("lang").alias("form"), words_of("text").alias("tokens")).where(F.size("tokens") >= 50)
+    # so many tasks whatever the bytes: the editions and their shingles cost time, not space
+    base = table(spark, sf_dir, "documents").repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "doc_id").select("doc_id", F.col("source").alias("author"), F.col("lang").alias("form"), words_of("text").alias("tokens")).where(F.size("tokens") >= 50)
     year = (1750 + (7 * F.col("doc_id")) % 150).cast("int")
     title = F.concat_ws(" ", F.slice("tokens", 1, 8))
     notes = F.transform(F.filter(F.sequence(F.lit(0), F.lit(59)), lambda i: (i > 0) & (i <= F.col("doc_id") % 60)), lambda i: F.concat(F.lit("note"), F.element_at(F.split(F.lit("a b c d e f g h i j k l m n o p q r s t u v w x y z"), " "), 1 + i % 26), F.element_at(F.split(F.lit("x y z"), " "), (1 + i / 26).cast("int"))))
