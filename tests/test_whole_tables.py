@@ -32,6 +32,8 @@ def test_spines_read_the_orders(spark, tmp_path):
     years = dict(got(spark, tmp_path, "o09_year_spine"))
     want = [1700 + 222 * (datetime.date.fromisoformat(d) - datetime.date(1995, 1, 1)).days // 2405 for d in days]
     assert sorted(years) == list(range(1700, 1923)) and {y: n for y, n in years.items() if n} == {y: want.count(y) for y in want}
+    decades = {d: n for d, _, n in got(spark, tmp_path, "o53_cte")}
+    assert sorted(decades) == list(range(1700, 1930, 10)) and {d: n for d, n in decades.items() if n} == {d: sum(y // 10 * 10 == d for y in want) for d in {y // 10 * 10 for y in want}}
 
 
 def test_words_of_every_document(spark, tmp_path):
