@@ -27,8 +27,8 @@ END = "<|end|>\n"
 
 def escaped(c: Column, name: bool = False) -> Column:
     """One more backslash inside each `<|`; in names inside each `|>` too."""
-    out = F.regexp_replace(c, r"<(\\*)\|", r"<$1\\\\|")
-    return F.regexp_replace(out, r"\|(\\*)>", r"|$1\\\\>") if name else out
+    out = F.regexp_replace(c, r"<(\\*)\|", r"<$1\\|")
+    return F.regexp_replace(out, r"\|(\\*)>", r"|$1\\>") if name else out
 
 
 def _head(role: Column, perspective: Column) -> Column:
