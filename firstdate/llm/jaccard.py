@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from ..functions.ship import Shared
 from ..operators.neardup import components
-from ..sources.tables import stored
+from ..sources.tables import discard, stored
 from . import kernel as K
 from .members import members
 
@@ -236,12 +236,14 @@ def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4, percent: int = 85) -> tuple[DataFrame, DataFrame]:
     """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
     order = Shared(docs.sparkSession, _order(docs, text, n))
-    base = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
-    posts = stored(_posts(base, percent), "postings")
+    whole = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
+    posts = stored(_posts(whole, percent), "postings")
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
     met = stored(posts.groupBy("cls").agg((F.first("n") - F.count("*")).alias("own")), "met")
     posts = posts.join(met, "cls")
-    heads = stored(base.select("cls", "n", "prefix", "last", "cells").join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
+    heads = stored(whole.select("cls", "n", "prefix", "last", "cells").join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
+    base = stored(whole.select("doc", "cls", "n"), "marks")
+    discard(whole)
     # sizes that can reach the bound, and a shared shingle early enough to be the first shared one
     close = f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b) and {100 + percent} * least(n_a - i, n_b - j) >= {percent} * (n_a + n_b)"
     found = done = comps = None
@@ -269,7 +271,9 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
         done = pairs if done is None else done.unionByName(pairs)
         likely = stored(promising(pairs, heads, percent), "likely")
         sets = _sets(docs, text, n, order, members(likely.select(F.explode(F.array("a", "b"))), FILTER_BITS))
-        new = stored(overlaps(likely, stored(sets, "sets")).where(f"100 * shared >= {percent} * (n_a + n_b - shared)").select("a", "b"), "links")
+        sets = stored(sets, "sets")
+        new = stored(overlaps(likely, sets).where(f"100 * shared >= {percent} * (n_a + n_b - shared)").select("a", "b"), "links")
+        discard(likely, sets)
         found = new if found is None else found.unionByName(new)
         comps = components(found)
     return base.select("doc", "cls", "n"), comps
