@@ -6,7 +6,8 @@ With additive mass the score of a year splits into a part that no word touches a
     score(y | d) = log prior(y) + |d| log b(y) + sum over seen words tf log(1 + e(y, w) / b(y))
 
 where b is the mean mass of an unseen word over the window and e the mean of counts over totals.  predict() says that
-in joins; predict_dense() broadcasts the seen cells, whose number vocabulary times years bounds, and moves no text.
+in joins; predict_merged() joins documents by blocks and makes no row for a year; predict_dense() broadcasts the seen
+cells, whose number vocabulary times years bounds, and moves no text.
 
 Defined results: a document without a known word gets the year of the greatest prior and base; a document without any
 row in its bag is not predicted by predict(), and by predict_dense() like one without known words; ties go to the earlier
@@ -168,3 +169,117 @@ def predict_dense(df: DataFrame, counts: DataFrame, years: DataFrame, vocabulary
                     yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.full(batch.num_rows, k, np.int32)), pa.array(model.years[best].astype(np.int32)), pa.array(s[np.arange(len(best)), best])], [key, "kernel", "predicted_year", "score"])
 
     return df.select(key, words).mapInArrow(run, f"{key} {kind}, kernel int, predicted_year int, score double")
+
+
+#: Documents of a block, whose scores by year one task holds.
+BLOCK = 1 << 14
+
+
+class Windows:
+    """Base and gains of fit() for the cells of single terms; ``base`` are the years that have totals, ``years`` those of the prior."""
+
+    def __init__(self, years: np.ndarray, log_prior: np.ndarray, base: np.ndarray, d: np.ndarray, alpha: float, kernel: int, edge: str, share: float | None):
+        self.years, self.log_prior, self.at, self.d, self.alpha, self.share = years, log_prior, base, d, alpha, share
+        self.lo, self.hi = np.searchsorted(base, years - kernel // 2), np.searchsorted(base, years + kernel - 1 - kernel // 2, "right")
+        self.k = np.full(len(years), float(kernel)) if edge == "zero" else (self.hi - self.lo).astype(float)
+        c = np.concatenate(([0.0], np.cumsum(1 / d)))
+        self.g = (c[self.hi] - c[self.lo]) / self.k
+
+    def gains(self, years: pa.ListArray, counts: pa.ListArray) -> np.ndarray:
+        """Gains (terms by years) of the terms whose cells are given as lists."""
+        owner = np.repeat(np.arange(len(years)), np.diff(years.offsets.to_numpy()))
+        year, cnt = years.flatten().to_numpy(), counts.flatten().to_numpy().astype(float)
+        place = np.minimum(np.searchsorted(self.at, year), len(self.at) - 1)
+        inside = self.at[place] == year
+        part = np.zeros((len(years), len(self.at) + 1))
+        np.add.at(part, (owner[inside], place[inside] + 1), cnt[inside] / self.d[place[inside]])
+        total = np.cumsum(part, axis=1)
+        mass = self.alpha * self.g
+        if self.share is not None:
+            mass = self.share * np.bincount(owner, weights=cnt, minlength=len(years))[:, None] * self.g
+        return np.log1p((total[:, self.hi] - total[:, self.lo]) / self.k / mass)
+
+
+def predict_merged(bags: DataFrame, counts: DataFrame, years: DataFrame, vocabulary: DataFrame, priors: DataFrame, alpha: float = 0.01, kernel: int = 1, edge: str = "truncate", smoothing: str = "constant", key: str = "doc_id", blocks: int | None = None) -> DataFrame:
+    """key, predicted_year and score as predict() has them from the model that fit() makes of ``counts`` within the vocabulary (term, term_id).
+
+    Documents are dealt to blocks, so a hot term's rows are salted by their documents.  A block gets the cells of all
+    terms; sorted by term, each term's cells stream past its rows, and a task holds the scores of its documents only.
+    A repeated row of a bag adds up, and a null key is a document.
+    """
+    if alpha <= 0:
+        raise ValueError("the sparse form needs some mass for unseen words")
+    spark, kind = bags.sparkSession, bags.schema[key].dataType.simpleString()
+    size = vocabulary.count()
+    prior_ = years.join(priors, "year").orderBy("year").select(F.col("year").cast("int").alias("year"), "log_prior").toArrow()
+    label = np.array(sorted(r[0] for r in years.select(F.col("year").cast("int")).distinct().toLocalIterator()), np.int64)
+    seen = {r["year"]: r["n"] for r in counts.groupBy(F.col("year").cast("int").alias("year")).agg(F.sum("cnt").alias("n")).toLocalIterator()}
+    at = np.unique(np.concatenate((label, np.array(list(seen), np.int64)))) if edge == "extend" else label
+    d = np.array([seen.get(int(y), 0) for y in at]) + alpha * size
+    share = alpha * size / max(sum(seen.values()), 1) if smoothing == "background" else None
+    model = Shared(spark, Windows(prior_["year"].to_numpy().astype(np.int64), prior_["log_prior"].to_numpy(), at, d, alpha, kernel, edge, share))
+    if blocks is None:
+        blocks = -(-bags.select(key).distinct().count() // BLOCK)
+    blocks = max(blocks, 1)
+
+    ids = vocabulary.where("term is not null").select("term", "term_id")
+    rows = bags.join(ids, "term", "left").select(F.pmod(F.xxhash64(key), F.lit(blocks)).cast("int").alias("block"), F.coalesce("term_id", F.lit(-1)).alias("t"), F.lit(True).alias("own"), F.col(key).alias("k"), F.col("tf").cast("long").alias("tf"), F.lit(None).cast("array<int>").alias("years"), F.lit(None).cast("array<long>").alias("counts"))
+    cells = counts.join(ids, "term").groupBy("term_id").agg(F.collect_list(F.struct(F.col("year").cast("int").alias("y"), F.col("cnt").cast("long").alias("c"))).alias("s"))
+    cells = cells.select(F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), F.col("term_id").alias("t"), F.lit(False).alias("own"), F.lit(None).cast(kind).alias("k"), F.lit(0).cast("long").alias("tf"), F.col("s.y").alias("years"), F.col("s.c").alias("counts"))
+    merged = rows.unionByName(cells).repartition(blocks, "block").sortWithinPartitions("block", "t", "own")
+
+    def run(batches):
+        m = model.value
+        wide = len(m.years)
+        block, place, sums, length, last = None, {}, np.zeros((0, wide)), np.zeros(0), (None, None)
+
+        def best():
+            score = np.round(m.log_prior + length[: len(place), None] * np.log(m.alpha * m.g) + sums[: len(place)], 6)
+            top = score.argmax(axis=1)
+            return pa.RecordBatch.from_arrays([pa.array(list(place), types), pa.array(m.years[top].astype(np.int32)), pa.array(score[np.arange(len(top)), top])], [key, "predicted_year", "score"])
+
+        for whole in batches:
+            types, of = whole.column(3).type, whole.column(0).to_numpy()
+            cut = [0, *(np.flatnonzero(np.diff(of)) + 1).tolist(), len(of)]
+            for i, j in zip(cut[:-1], cut[1:], strict=True):
+                batch = whole.slice(i, j - i)
+                if not batch.num_rows:
+                    continue
+                if of[i] != block:
+                    if place and wide:
+                        yield best()
+                    block, place, last = of[i], {}, (None, None)
+                    sums, length = np.zeros((0, wide)), np.zeros(0)
+                t, own = batch.column(1).to_numpy(), batch.column(2).to_numpy(zero_copy_only=False)
+                mine, theirs = np.flatnonzero(own), np.flatnonzero(~own)
+                named = batch.column(3).take(pa.array(mine)).dictionary_encode("encode")
+                index = np.array([place.setdefault(k, len(place)) for k in named.dictionary.to_pylist()], np.int64)
+                doc, tf = index[named.indices.to_numpy()] if len(mine) else np.empty(0, np.int64), batch.column(4).to_numpy()[mine]
+                if len(place) > len(length):
+                    more = max(len(place), 2 * len(length), 1024) - len(length)
+                    sums, length = np.concatenate((sums, np.zeros((more, wide)))), np.concatenate((length, np.zeros(more)))
+                np.add.at(length, doc[t[mine] >= 0], tf[t[mine] >= 0])
+                # a row's cells are the nearest above it, or those left by the batch before
+                near = np.searchsorted(theirs, mine) - 1
+                met = near >= 0
+                met[met] = t[theirs[near[met]]] == t[mine[met]]
+                kept = np.append(np.unique(near[met]), [len(theirs) - 1] if len(theirs) else []).astype(np.int64)
+                kept = np.unique(kept)
+                at_ = pa.array(theirs[kept])
+                gain = m.gains(batch.column(5).take(at_), batch.column(6).take(at_)) if len(kept) else np.zeros((0, wide))
+                which = np.full(len(mine), -1)
+                which[met] = np.searchsorted(kept, near[met])
+                if last[0] is not None:
+                    gain = np.concatenate((gain, last[1][None]))
+                    which[(near < 0) & (t[mine] == last[0])] = len(gain) - 1
+                rows_ = np.flatnonzero(which >= 0)
+                rows_ = rows_[np.argsort(doc[rows_], kind="stable")]
+                for r in (rows_[a : a + STEP] for a in range(0, len(rows_), STEP)):
+                    begin = np.flatnonzero(np.append(True, doc[r][1:] != doc[r][:-1]))
+                    sums[doc[r][begin]] += np.add.reduceat(gain[which[r]] * tf[r, None], begin, axis=0)
+                if len(theirs):
+                    last = (t[theirs[-1]], gain[len(kept) - 1].copy())
+        if place and wide:
+            yield best()
+
+    return merged.mapInArrow(run, f"{key} {kind}, predicted_year int, score double")
