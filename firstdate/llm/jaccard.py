@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from ..functions.ship import Shared
 from ..operators.neardup import components
-from ..sources.tables import discard, stored
+from ..sources.tables import discard, stored, sweep
 from . import kernel as K
 from .members import members
 
@@ -244,6 +244,7 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
     heads = stored(whole.select("cls", "n", "prefix", "last", "cells").join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
     base = stored(whole.select("doc", "cls", "n"), "marks")
     discard(whole)
+    sweep(docs.sparkSession, now=True)
     # sizes that can reach the bound, and a shared shingle early enough to be the first shared one
     close = f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b) and {100 + percent} * least(n_a - i, n_b - j) >= {percent} * (n_a + n_b)"
     found = done = comps = None
@@ -270,10 +271,13 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
         pairs = stored(pairs, "pairs")
         done = pairs if done is None else done.unionByName(pairs)
         likely = stored(promising(pairs, heads, percent), "likely")
+        sweep(docs.sparkSession, now=True)
         sets = _sets(docs, text, n, order, members(likely.select(F.explode(F.array("a", "b"))), FILTER_BITS))
         sets = stored(sets, "sets")
+        sweep(docs.sparkSession, now=True)  # the shuffle of the sets would stay while they are shuffled again
         new = stored(overlaps(likely, sets).where(f"100 * shared >= {percent} * (n_a + n_b - shared)").select("a", "b"), "links")
         discard(likely, sets)
+        sweep(docs.sparkSession, now=True)
         found = new if found is None else found.unionByName(new)
         comps = components(found)
     return base.select("doc", "cls", "n"), comps
