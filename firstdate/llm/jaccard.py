@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from ..functions.ship import Shared
 from ..operators.neardup import components
-from ..sources.tables import discard, stored, sweep
+from ..sources.tables import BATCH_BYTES, discard, stored, sweep
 from . import kernel as K
 from .members import members
 
@@ -35,6 +35,8 @@ HEAVY_MOST = 1 << 20
 #: Fragments of the order, and the finer cells whose sizes bound the overlap of two sets.
 FRAGMENTS = 8
 CELLS = 256
+#: Bytes of texts whose shingles are made at once.
+SLAB = 1 << 18
 #: Bits of the filter that spares most documents without candidates from sending their sets; the later join is exact.
 FILTER_BITS = 1 << 24
 #: Rounds in which pivots are compared, before all pairs of different components are.
@@ -87,7 +89,7 @@ def _order(docs: DataFrame, text: str, n: int) -> Order:
     def run(batches):
         for batch in batches:
             data, off = _lower(batch.column(0))
-            found = [K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)[0] for i, j in K.slabs(off)]
+            found = [K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)[0] for i, j in K.slabs(off, SLAB)]
             if not found:
                 continue
             h, m = np.unique(np.concatenate(found), return_counts=True)
@@ -113,7 +115,7 @@ def _prefixes(docs: DataFrame, key: str, text: str, n: int, percent: int, order:
         for batch in batches:
             data, off = _lower(batch.column(1))
             ids, sizes, heads, head_sizes, lasts, cells = [], [], [], [], [], []
-            for i, j in K.slabs(off):
+            for i, j in K.slabs(off, SLAB):
                 h, before, _ = K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)
                 m = np.diff(before)
                 ids.append(_digests(h, before))
@@ -147,7 +149,7 @@ def _sets(docs: DataFrame, text: str, n: int, order: Shared, wanted: Shared) ->
         level_of, known = order.value, wanted.value
         for batch in batches:
             data, off = _lower(batch.column(0))
-            for i, j in K.slabs(off):
+            for i, j in K.slabs(off, SLAB):
                 h, before, _ = K.distinct_grams(data[off[i] : off[j]], off[i : j + 1] - off[i], K.VISIBLE, n)
                 cls, m = _digests(h, before), np.diff(before)
                 pick = np.flatnonzero((m > 0) & known.of(cls))
@@ -236,7 +238,7 @@ def overlaps(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4, percent: int = 85) -> tuple[DataFrame, DataFrame]:
     """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
     order = Shared(docs.sparkSession, _order(docs, text, n))
-    whole = stored(_prefixes(docs, key, text, n, percent, order), "prefixes")
+    whole = stored(_prefixes(docs, key, text, n, percent, order), "prefixes", BATCH_BYTES)
     posts = stored(_posts(whole, percent), "postings")
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
     met = stored(posts.groupBy("cls").agg((F.first("n") - F.count("*")).alias("own")), "met")
@@ -273,7 +275,7 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
         likely = stored(promising(pairs, heads, percent), "likely")
         sweep(docs.sparkSession, now=True)
         sets = _sets(docs, text, n, order, members(likely.select(F.explode(F.array("a", "b"))), FILTER_BITS))
-        sets = stored(sets, "sets")
+        sets = stored(sets, "sets", BATCH_BYTES)
         sweep(docs.sparkSession, now=True)  # the shuffle of the sets would stay while they are shuffled again
         new = stored(overlaps(likely, sets).where(f"100 * shared >= {percent} * (n_a + n_b - shared)").select("a", "b"), "links")
         discard(likely, sets)

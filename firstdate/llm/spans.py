@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.tables import stored
+from ..sources.tables import BATCH_BYTES, stored
 from . import kernel as K
 from .members import kept, members
 from .suffix import longest_previous_factors, prefix_ranks
@@ -41,10 +41,10 @@ SEED = 64
 HOT = 4_000
 #: Bytes of pieces in one suffix array.
 ARRAY_BYTES = 1 << 19
-#: Windows of a long text that are handled at once.
-PART = 1 << 22
+#: Windows of a long text that are handled at once; work arrays have about 80 bytes for each.
+PART = 1 << 20
 #: Bytes of short texts that are handled at once.
-SLAB = K.SLAB_BYTES
+SLAB = 1 << 18
 _POS = np.uint64((1 << 30) - 1)
 
 
@@ -280,7 +280,7 @@ def copies(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int
     """id, key (digest of id and text) and the list of window runs to remove."""
     kind, first = docs.schema[key].dataType.simpleString(), keep == "first"
     keyed = _keyed(docs, key, text)
-    cut = stored(_pieces_of(keyed, kind, length, seed, first), "pieces")
+    cut = stored(_pieces_of(keyed, kind, length, seed, first), "pieces", BATCH_BYTES)
     settled = stored(_settle(cut.where("kind = 0").repartition("h", "c").sortWithinPartitions("h", "c", "id", "key", "lo"), kind, first), "settled")
     found = cut.where("kind = 1").unionByName(settled.where("kind = 1")).select("id", "key", "lo", "n")
     # groups of several contents; their sizes are counted before the shuffle
@@ -290,7 +290,7 @@ def copies(docs: DataFrame, key: str = "doc_id", text: str = "text", length: int
     hot = groups.where(F.col("m") > HOT)
     if not hot.isEmpty():
         found = found.unionByName(_digest_matches(_fetch(keyed, several.where(F.col("m") > HOT), kind, length), kind, length, first))
-    return stored(found.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "n")).alias("runs")), "runs")
+    return stored(found.groupBy("id", "key").agg(F.collect_list(F.struct("lo", "n")).alias("runs")), "runs", BATCH_BYTES)
 
 
 def _kept(raw: np.ndarray, runs, length: int) -> tuple[np.ndarray, int]:
