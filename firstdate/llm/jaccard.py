@@ -43,6 +43,8 @@ FILTER_BITS = 1 << 24
 PIVOT_ROUNDS = 1
 #: Members of a posting that one task compares with the classes outside its largest component.
 TILE = 512
+#: Turns in which the prefixes, by shingle and then by class, are shuffled; the files of each go before the next.
+TURNS = 3
 #: Parts of the documents of a large component when they meet its smallest id.
 SALTS = 16
 
@@ -174,13 +176,14 @@ def _sets(docs: DataFrame, text: str, n: int, order: Shared, wanted: Shared) ->
     return docs.select(text).mapInArrow(K.tidy(run), "cls long, n long, parts array<array<long>>").dropDuplicates(["cls"])
 
 
-def _posts(base: DataFrame, percent: int) -> DataFrame:
-    """tok, cls, n and place of every shingle that stands in the prefixes of two classes or more; copies are one member.
+def _posts(base: DataFrame, percent: int, turn: int = 0) -> DataFrame:
+    """tok, cls, n and place of every shingle of a turn that stands in the prefixes of two classes or more; copies are one member.
 
     Rows sorted by shingle and class stream through with one row of memory.  A posting of just two classes
     whose sizes or places cannot belong to a link is left out at once.
     """
     rows = base.where("cls is not null").select(F.posexplode("prefix").alias("pos", "tok"), "cls", F.col("n").cast("int").alias("n")).select("tok", "cls", "n", "pos")
+    rows = rows.where(F.pmod("tok", F.lit(TURNS)) == turn)
 
     def run(batches):
         pending, sent = None, False
@@ -239,11 +242,20 @@ def links(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = 4,
     """(members, comps): doc, cls and n of each document; node and comp of each class that has a link."""
     order = Shared(docs.sparkSession, _order(docs, text, n))
     whole = stored(_prefixes(docs, key, text, n, percent, order), "prefixes", BATCH_BYTES)
-    posts = stored(_posts(whole, percent), "postings")
+    posts = None
+    for turn in range(TURNS):
+        part = stored(_posts(whole, percent, turn), "postings")
+        posts = part if posts is None else posts.unionByName(part)
+        sweep(docs.sparkSession, now=True)
     # the fewer shingles of its own a class has, the likelier it is the origin of copies; it is a pivot first
     met = stored(posts.groupBy("cls").agg((F.first("n") - F.count("*")).alias("own")), "met")
     posts = posts.join(met, "cls")
-    heads = stored(whole.select("cls", "n", "prefix", "last", "cells").join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
+    heads = None
+    for turn in range(TURNS):
+        own = whole.where(F.pmod("cls", F.lit(TURNS)) == turn).select("cls", "n", "prefix", "last", "cells")
+        part = stored(own.join(met.select("cls"), "cls").dropDuplicates(["cls"]), "heads")
+        heads = part if heads is None else heads.unionByName(part)
+        sweep(docs.sparkSession, now=True)
     base = stored(whole.select("doc", "cls", "n"), "marks")
     discard(whole)
     sweep(docs.sparkSession, now=True)
